@@ -18,7 +18,11 @@ from .common import drop_shuffle_files, load, shared_folder, text_or_empty, writ
 #: The white space that comparison ignores.
 IGNORED = " \t\n\x0b\x0c\r"
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
-PROVIDER = "spark.sql.streaming.stateStore.providerClass"
+STREAM_CONF = {
+    "spark.sql.streaming.stateStore.providerClass": ROCKSDB,
+    # Each store would otherwise reserve 4 MB of disk for its manifest, however little it holds.
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
+}
 
 
 def normalised(text: Column) -> Column:
@@ -45,8 +49,9 @@ def run_stream(digests: DataFrame, path: str, folder: str, max_bytes_per_trigger
     A restart with the same folder goes on from the stream's checkpoint; a repeated batch overwrites its own files.
     """
     spark = digests.sparkSession
-    was = spark.conf.get(PROVIDER)
-    spark.conf.set(PROVIDER, ROCKSDB)
+    was = {k: spark.conf.get(k, None) for k in STREAM_CONF}
+    for k, v in STREAM_CONF.items():
+        spark.conf.set(k, v)
     try:
         source = spark.readStream.schema(digests.schema)
         if max_bytes_per_trigger:
@@ -69,7 +74,8 @@ def run_stream(digests: DataFrame, path: str, folder: str, max_bytes_per_trigger
         )
         query.awaitTermination()
     finally:
-        spark.conf.set(PROVIDER, was)
+        for k, v in was.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     schema = keyed.schema.add("batch", "long")
     updates = spark.read.schema(schema).parquet(f"{folder}/state") if query.lastProgress and _exists(spark, f"{folder}/state") else spark.createDataFrame([], schema)
     latest = updates.groupBy("text_sha256").agg(F.max(F.struct("batch", "group_size", "stay")).alias("u"))
@@ -115,9 +121,12 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     decided = deduplicate(docs)
     stay = decided.filter("kept").select("doc_id", "text_sha256")
     key = F.sha2(normalised(text_or_empty()), 256)
-    rows = docs.withColumn("text_sha256", key).alias("d").join(stay.alias("s"), F.expr("d.doc_id <=> s.doc_id AND d.text_sha256 = s.text_sha256"), "left_semi").drop("text_sha256")
+    rows = docs.withColumn("_sha", key).alias("d").join(stay.alias("s"), F.expr("d.doc_id <=> s.doc_id AND d._sha = s.text_sha256"), "left_semi")
     repeated = decided.groupBy("doc_id", "text_sha256").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    return rows if repeated.isEmpty() else rows.dropDuplicates(["doc_id"])
+    if not repeated.isEmpty():  # rows with one id and one normalised text: the longest stays
+        rank = F.row_number().over(Window.partitionBy("doc_id", "_sha").orderBy(F.char_length(text_or_empty()).desc()))
+        rows = rows.withColumn("_rank", rank).filter("_rank = 1").drop("_rank")
+    return rows.drop("_sha")
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
