@@ -11,6 +11,7 @@ from __future__ import annotations
 import bisect
 import struct
 import zlib
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -147,7 +148,7 @@ class ShardReader:
 class Encoder:
     """Byte-level BPE with a bounded memory of the ids of chunks between which no token can stand."""
 
-    def __init__(self, name: str, most: int = 400_000):
+    def __init__(self, name: str, most: int = 800_000):
         import re
 
         self.tk, self.most, self.known, self.chunks = tokenizer(name), most, {}, re.compile(CHUNKS).findall
@@ -157,14 +158,14 @@ class Encoder:
         """Ids of each text as little-endian 32-bit numbers."""
         whole = [any(s in x for s in self.special) for x in texts]
         parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
-        new = list({c for p in parts for c in p}.difference(self.known))
+        here = set().union(*parts)
+        new = list(here.difference(self.known))
         if len(self.known) + len(new) > self.most:
-            self.known.clear()
-            new = list({c for p in parts for c in p})
+            self.known = {c: self.known[c] for c in here.difference(new)}
         for low in range(0, len(new), 20_000):
             some = new[low : low + 20_000]
             for c, e in zip(some, self.tk.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                self.known[c] = np.array(e.ids, "<u4").tobytes()
+                self.known[c] = array("I", e.ids).tobytes()
         of = self.known.__getitem__
         return [np.array(self.tk.encode(x, add_special_tokens=False).ids, "<u4").tobytes() if w else b"".join(map(of, p)) for x, w, p in zip(texts, whole, parts, strict=True)]
 
