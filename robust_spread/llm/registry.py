@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, secrets, token_counts, token_shards, warc
+from . import exact_dedup, jaccard_join, secrets, token_counts, token_shards, warc
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op5_secret_scan": secrets.op5_secret_scan,
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
         "op8_token_shards": token_shards.op8_token_shards,
+        "op10_jaccard_join": jaccard_join.op10_jaccard_join,
     }
 
 
