@@ -8,15 +8,21 @@ Where an overlap has no such place it is widened, in the end to the whole text b
 
 from __future__ import annotations
 
+import re
+from array import array
 from collections.abc import Iterable
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import load, sliced
 
 CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
+#: White space as the pre-tokeniser of byte-level BPE knows it.
+SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+CHUNKS = rf" ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
@@ -34,6 +40,34 @@ def tokenizer(name: str):
     return found
 
 
+class Encoder:
+    """BPE with a bounded memory of the ids of chunks: no token, and nothing that a normaliser does, spans two of them."""
+
+    def __init__(self, name: str, most: int = 800_000):
+        self.tk, self.most, self.known, self.chunks = tokenizer(name), most, {}, re.compile(CHUNKS).findall
+        self.special = [t.content for t in self.tk.get_added_tokens_decoder().values()]
+
+    def __call__(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text as little-endian 32-bit numbers."""
+        whole = [any(s in x for s in self.special) for x in texts]
+        parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
+        here = set().union(*parts)
+        new = list(here.difference(self.known))
+        if len(self.known) + len(new) > self.most:
+            self.known = {c: self.known[c] for c in here.difference(new)}
+        for low in range(0, len(new), 20_000):
+            some = new[low : low + 20_000]
+            for c, e in zip(some, self.tk.encode_batch_fast(some, add_special_tokens=False), strict=True):
+                self.known[c] = array("I", e.ids).tobytes()
+        of = self.known.__getitem__
+        return [np.array(self.tk.encode(x, add_special_tokens=False).ids, "<u4").tobytes() if w else b"".join(map(of, p)) for x, w, p in zip(texts, whole, parts, strict=True)]
+
+
+@lru_cache(maxsize=4)
+def encoder(name: str) -> Encoder:
+    return Encoder(name)
+
+
 def _placed(tk, text: str, low: int, high: int) -> tuple[list[int], list[int], list[int]]:
     e = tk.encode(text[low:high], add_special_tokens=False)
     offsets = e.offsets
@@ -85,13 +119,13 @@ def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> li
 
 
 def count_batches(batches: Iterable[pa.RecordBatch], name: str, chunk: int, overlap: int, limit: int) -> Iterable[pa.RecordBatch]:
-    tk = tokenizer(name)
+    tk, encode = tokenizer(name), encoder(name)
     for batch in sliced(batches, "text", BATCH_BYTES):
         texts = [x or "" for x in batch.column("text").to_pylist()]
         n = [0] * len(texts)
         short = [i for i, x in enumerate(texts) if len(x) <= chunk]
-        for i, e in zip(short, tk.encode_batch_fast([texts[i] for i in short], add_special_tokens=False), strict=True):
-            n[i] = len(e)
+        for i, ids in zip(short, encode([texts[i] for i in short]), strict=True):
+            n[i] = len(ids) // 4
         for i, x in enumerate(texts):
             if len(x) > chunk:
                 n[i] = len(encode_huge(tk, x, chunk, overlap))

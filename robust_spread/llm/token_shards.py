@@ -11,7 +11,6 @@ from __future__ import annotations
 import bisect
 import struct
 import zlib
-from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -22,16 +21,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import drop_shuffle_files, filesystem, load, n_partitions, shared_folder, sliced, text_or_empty, written
-from .token_counts import tokenizer
+from .token_counts import encoder
 
 #: File mark, footer layout (index place and length, filter place and length, entries, ids, mark).
 MARK = b"RSSST\x01\r\n"
 FOOTER = struct.Struct("<QQQQQQ8s")
 ENTRY, PLACE = struct.Struct("<BBI"), struct.Struct("<BQI")
 BLOCK_BYTES, BITS_PER_KEY, PROBES, BATCH_BYTES, END_ID = 1 << 18, 10, 7, 4 << 20, 0
-#: White space as the pre-tokeniser of byte-level BPE knows it.
-SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
-CHUNKS = rf" ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
 SHARDS = "shard int, path string, n_docs long, n_ids long"
 ROWS = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
@@ -145,36 +141,8 @@ class ShardReader:
         return found
 
 
-class Encoder:
-    """Byte-level BPE with a bounded memory of the ids of chunks between which no token can stand."""
-
-    def __init__(self, name: str, most: int = 800_000):
-        import re
-
-        self.tk, self.most, self.known, self.chunks = tokenizer(name), most, {}, re.compile(CHUNKS).findall
-        self.special = [t.content for t in self.tk.get_added_tokens_decoder().values()]
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian 32-bit numbers."""
-        whole = [any(s in x for s in self.special) for x in texts]
-        parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
-        here = set().union(*parts)
-        new = list(here.difference(self.known))
-        if len(self.known) + len(new) > self.most:
-            self.known = {c: self.known[c] for c in here.difference(new)}
-        for low in range(0, len(new), 20_000):
-            some = new[low : low + 20_000]
-            for c, e in zip(some, self.tk.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                self.known[c] = array("I", e.ids).tobytes()
-        of = self.known.__getitem__
-        return [np.array(self.tk.encode(x, add_special_tokens=False).ids, "<u4").tobytes() if w else b"".join(map(of, p)) for x, w, p in zip(texts, whole, parts, strict=True)]
-
-
-ENCODERS: dict[str, Encoder] = {}
-
-
 def _write_shard(batches: Iterable[pa.RecordBatch], folder: str, name: str, block_bytes: int) -> Iterator[pa.RecordBatch]:
-    encode = ENCODERS.get(name) or ENCODERS.setdefault(name, Encoder(name))
+    encode = encoder(name)
     task = TaskContext.get()
     uri = f"{folder}/shard-{task.partitionId():06d}-{task.taskAttemptId()}.sst"
     files, path = filesystem(uri)
