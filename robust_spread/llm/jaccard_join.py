@@ -16,6 +16,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,11 +30,12 @@ BATCH_BYTES = 2 << 20
 WINDOW, LEAST_LOCAL, LEAST_FREQUENT = 4_000_000, 3, 16
 #: Bound on frequent shingles that tasks are sent: 16 bytes each.
 MOST_FREQUENT = 1 << 20
-MOST_L, VERIFY_COST = 8, 20.0
+#: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
+VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
 BUCKET_ROWS = 1 << 20
 FILTER_BITS = 24
 MOST_CLASHES = 100_000
-ROUNDS = 3
+ROUNDS = 2
 
 SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int"
 GROUPS = "g long, cls long, n int, l int, times int"
@@ -122,14 +124,15 @@ class Order:
 
 
 def prefix_and_l(n: int, frequency: np.ndarray) -> tuple[int, int]:
-    """(length of the prefix, l) of a set of n whose ascending frequencies are given."""
+    """(length of the prefix, l) of a set of n whose ascending frequencies are given: the cheapest l.
+
+    The l-prefix costs its rows and the candidates that its shingles bring, of which one in l comes to verification.
+    """
     need = int(least_overlap(np.int64(n)))
     base = n - need + 1
-    most = min(MOST_L, need)
-    if most == 1 or not frequency[base - 1]:
-        return base, 1
-    rows = np.cumsum(frequency)[base - 1 : base - 1 + most].astype(float)
-    l = int(np.argmin(rows + VERIFY_COST * rows / np.arange(1, most + 1))) + 1
+    rows = np.arange(base, n + 1)
+    brought = np.cumsum(np.maximum(frequency, RARE_CANDIDATES))[base - 1 :] if frequency[-1] else RARE_CANDIDATES * rows
+    l = int(np.argmin(rows + VERIFY_COST * brought / np.arange(1, need + 1))) + 1
     return base + l - 1, l
 
 
@@ -144,7 +147,8 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
         often = df > 0
         if often.any():
             k = int(often.sum())
-            yield pa.RecordBatch.from_arrays([pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often])], names)
+            lane = -1 - (cls[often] % np.uint64(n_buckets)).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array(lane), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often])], names)
         token, cls, n, l = (x[~often] for x in (token, cls, n, l))
         bucket = (token >> shift).astype(np.int32) if n_buckets > 1 else np.zeros(len(token), np.int32)
         at = np.argsort(token)
@@ -231,9 +235,13 @@ def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
 
 
 def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Blobs come sorted by bucket; one bucket at a time is in memory."""
+    """Blobs come sorted by bucket; one bucket at a time is in memory. Rows of frequent shingles pass as they are."""
     held, bucket = [], None
     for batch in batches:
+        plain = batch.filter(pc.is_null(batch.column("blob")))
+        if plain.num_rows:
+            yield pa.RecordBatch.from_arrays([*[plain.column(c) for c in ("g", "cls", "n", "l")], pa.array(np.zeros(plain.num_rows, np.int32))], ["g", "cls", "n", "l", "times"])
+        batch = batch.filter(pc.is_valid(batch.column("blob")))
         for b, blob in zip(batch.column("bucket").to_pylist(), batch.column("blob"), strict=True):
             if b != bucket and held:
                 if (found := _group(held)) is not None:
@@ -311,20 +319,23 @@ class Join:
     def groups(self) -> DataFrame:
         """g, cls, n, l, times: classes that share the shingles which g stands for, so many times."""
         order, n_buckets = self.spark.sparkContext.broadcast(self.order), self.n_buckets
-        made = written(self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int"), self.folder, "prefixes")
+        made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int")
         parts = max(n_partitions(self.spark), n_buckets)
-        rare = made.filter("bucket IS NOT NULL").select("bucket", "blob").repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_groups, GROUPS)
-        often = made.filter("bucket IS NULL").select("g", "cls", "n", "l", F.lit(1).alias("times")).distinct()
-        return written(rare.unionByName(often), self.folder, "groups")
+        found = made.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_groups, GROUPS)
+        # a frequent shingle comes with times 0 from each task that met the class; equal groups of several buckets add up
+        once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"))
+        return written(once, self.folder, "groups")
 
     def sets(self, classes: DataFrame, name: str) -> DataFrame:
+        """cls, shingles of classes, and of a few others that fall on the same bits of the filter."""
         wanted, order = self.spark.sparkContext.broadcast(_bitmap(classes)), self.spark.sparkContext.broadcast(self.order)
-        return written(self.docs.mapInArrow(lambda b: _wanted_sets(b, order.value, wanted.value), "cls long, shingles binary"), self.folder, name)
+        found = self.docs.mapInArrow(lambda b: _wanted_sets(b, order.value, wanted.value), "cls long, shingles binary")
+        return written(found.groupBy("cls").agg(F.first("shingles").alias("shingles")), self.folder, name)
 
     def links(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
-        """Those of pairs (a, b) that link. Sets may repeat: each task that met a class may give it once."""
-        one = sets.groupBy("cls").agg(F.first("shingles").alias("s"))
-        full = pairs.join(one.select(F.col("cls").alias("a"), F.col("s").alias("x")), "a").join(one.select(F.col("cls").alias("b"), F.col("s").alias("y")), "b")
+        """Those of pairs (a, b) that link."""
+        side = lambda key, out: sets.select(F.col("cls").alias(key), F.col("shingles").alias(out))
+        full = pairs.join(side("a", "x"), "a").join(side("b", "y"), "b")
         return written(full.select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long"), self.folder, name)
 
     def components(self) -> DataFrame:
@@ -333,9 +344,8 @@ class Join:
         groups = self.groups()
         drop_shuffle_files(self.spark)
         members = written(groups.select("cls").distinct(), self.folder, "members")
-        sets = self.sets(members, "sets")
         labels = members.select(F.col("cls").alias("node"), F.col("cls").alias("comp"))
-        tried = None
+        tried = sets = None
         for turn in range(ROUNDS + 1):
             pairs = self._best(groups, labels, tried) if turn < ROUNDS else self._rest(groups, labels, tried)
             pairs = written(pairs, self.folder, f"pairs{turn}")
@@ -343,6 +353,12 @@ class Join:
                 if turn == ROUNDS:
                     break
                 continue
+            ends = pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
+            new = ends if sets is None else ends.join(sets.select("cls"), "cls", "left_anti")
+            if sets is None or not new.isEmpty():
+                more = self.sets(new, f"sets{turn}")
+                sets = more if sets is None else sets.unionByName(more.join(sets.select("cls"), "cls", "left_anti"))
+                drop_shuffle_files(self.spark)
             links = self.links(pairs, sets, f"links{turn}")
             labels = merge_components(labels, links, self.folder, f"merge{turn}")
             tried = pairs if tried is None else tried.unionByName(pairs)
@@ -354,14 +370,17 @@ class Join:
         return rows.join(by_class, "cls", "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
     def _best(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
-        """For each class the candidate in another component that shares most, of the two least classes of each group."""
+        """For each class the candidate in another component that shares most, of the two least classes of each group.
+
+        What counts here is shared in groups where the candidate comes first: a pair left out for that comes in the last round.
+        """
         placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        heads = placed.groupBy("g", "comp").agg(F.min("cls").alias("head"))
+        heads = placed.groupBy("g", "comp").agg(F.min(F.struct("cls", "n", "l")).alias("head"))
         first = heads.groupBy("g").agg(F.min(F.struct("head", "comp")).alias("one"), F.count(F.lit(1)).alias("k")).filter("k > 1")
         second = heads.join(first, "g").filter("comp <> one.comp").groupBy("g").agg(F.first("one").alias("one"), F.min(F.struct("head", "comp")).alias("two"))
         to = F.when(F.col("comp") == F.col("one.comp"), F.col("two.head")).otherwise(F.col("one.head"))
-        shared = placed.join(second, "g").groupBy("cls", to.alias("to")).agg(F.sum("times").alias("shared"))
-        pairs = shared.groupBy("cls").agg(F.max(F.struct("shared", "to")).alias("m")).select(F.least("cls", "m.to").alias("a"), F.greatest("cls", "m.to").alias("b")).distinct()
+        shared = placed.join(second, "g").withColumn("to", to).groupBy("cls", F.col("to.cls").alias("other")).agg(F.sum("times").alias("shared"), F.first(F.least("l", "to.l")).alias("need"), F.first(SHARE * F.greatest("n", "to.n") <= 100 * F.least("n", "to.n")).alias("fits"))
+        pairs = shared.filter("fits AND shared >= need").groupBy("cls").agg(F.max(F.struct("shared", "other")).alias("m")).select(F.least("cls", "m.other").alias("a"), F.greatest("cls", "m.other").alias("b")).distinct()
         return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
 
     def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
