@@ -12,6 +12,7 @@ import re
 from array import array
 from collections.abc import Iterable
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -23,6 +24,7 @@ CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
 #: White space as the pre-tokeniser of byte-level BPE knows it.
 SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 CHUNKS = rf" ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
+WHITE = frozenset("\t\n\x0b\x0c\r \x85\xa0\u1680\u2028\u2029\u202f\u205f\u3000") | {chr(x) for x in range(0x2000, 0x200B)}
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
@@ -41,26 +43,67 @@ def tokenizer(name: str):
 
 
 class Encoder:
-    """BPE with a bounded memory of the ids of chunks: no token, and nothing that a normaliser does, spans two of them."""
+    """BPE with a bounded memory of the ids of chunks: no token, and nothing that a normaliser does, spans two of them.
 
-    def __init__(self, name: str, most: int = 800_000):
-        self.tk, self.most, self.known, self.chunks = tokenizer(name), most, {}, re.compile(CHUNKS).findall
+    Chunks seen once are young and soon forgotten; those seen again are kept longer.
+    """
+
+    def __init__(self, name: str, most_young: int = 300_000, most_old: int = 500_000):
+        self.tk, self.most_young, self.most_old, self.young, self.old = tokenizer(name), most_young, most_old, {}, {}
+        self.chunks = re.compile(CHUNKS).findall
         self.special = [t.content for t in self.tk.get_added_tokens_decoder().values()]
+        line = self.tk.encode("a\nb", add_special_tokens=False).ids
+        self.line = line[1] if len(line) == 3 and self.tk.encode("\n", add_special_tokens=False).ids == line[1:2] else None
+
+    def _new(self, chunks: list[str]) -> list[bytes]:
+        """Ids of distinct chunks. Where a line feed is a token, many chunks are encoded as lines of one text."""
+        if self.line is None:
+            return [array("I", e.ids).tobytes() for e in self.tk.encode_batch_fast(chunks, add_special_tokens=False)]
+        out: list[bytes] = []
+        for low in range(0, len(chunks), 1000):
+            some = chunks[low : low + 1000]
+            ids = np.array(self.tk.encode_batch_fast(["\n".join(some)], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.append(np.flatnonzero(ids == self.line), len(ids))
+            if len(ends) != len(some):
+                raise AssertionError("a line feed merged with its neighbours")
+            data, starts = ids.tobytes(), [0, *(4 * ends[:-1] + 4).tolist()]
+            out += [data[a:b] for a, b in zip(starts, (4 * ends).tolist(), strict=True)]
+        return out
+
+    def _learn(self, missing: set[str]) -> None:
+        if len(self.old) + len(missing) > self.most_old:
+            self.old = {}
+        if len(self.young) > self.most_young:
+            self.young = {}
+        again = missing.intersection(self.young)
+        for c in again:
+            self.old[c] = self.young.pop(c)
+        new = list(missing.difference(again))
+        blank = [c for c in new if c[-1] in WHITE]
+        plain = list(set(new).difference(blank)) if blank else new
+        self.young.update(zip(plain, self._new(plain), strict=True))
+        for c in blank:
+            self.old[c] = array("I", self.tk.encode(c, add_special_tokens=False).ids).tobytes()
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian 32-bit numbers."""
         whole = [any(s in x for s in self.special) for x in texts]
         parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
-        here = set().union(*parts)
-        new = list(here.difference(self.known))
-        if len(self.known) + len(new) > self.most:
-            self.known = {c: self.known[c] for c in here.difference(new)}
-        for low in range(0, len(new), 20_000):
-            some = new[low : low + 20_000]
-            for c, e in zip(some, self.tk.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                self.known[c] = array("I", e.ids).tobytes()
-        of = self.known.__getitem__
-        return [np.array(self.tk.encode(x, add_special_tokens=False).ids, "<u4").tobytes() if w else b"".join(map(of, p)) for x, w, p in zip(texts, whole, parts, strict=True)]
+        flat = list(chain.from_iterable(parts))
+        got = list(map(self.old.get, flat))
+        missing = [i for i, x in enumerate(got) if x is None]
+        if missing:
+            names = [flat[i] for i in missing]
+            self._learn(set(names))
+            old, young = self.old, self.young
+            for i, c in zip(missing, names, strict=True):
+                x = old.get(c)
+                got[i] = young[c] if x is None else x
+        out, at = [], 0
+        for x, w, p in zip(texts, whole, parts, strict=True):
+            out.append(array("I", self.tk.encode(x, add_special_tokens=False).ids).tobytes() if w else b"".join(got[at : at + len(p)]))
+            at += len(p)
+        return out
 
 
 @lru_cache(maxsize=4)
