@@ -32,7 +32,7 @@ WINDOW, LEAST_LOCAL, LEAST_FREQUENT = 4_000_000, 3, 16
 MOST_FREQUENT = 1 << 20
 #: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
 VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
-BUCKET_ROWS = 1 << 20
+FLUSH_ROWS, BUCKET_ROWS = 1 << 20, 1 << 19
 FILTER_BITS = 24
 MOST_CLASHES = 100_000
 ROUNDS = 2
@@ -127,12 +127,16 @@ def prefix_and_l(n: int, frequency: np.ndarray) -> tuple[int, int]:
     """(length of the prefix, l) of a set of n whose ascending frequencies are given: the cheapest l.
 
     The l-prefix costs its rows and the candidates that its shingles bring, of which one in l comes to verification.
+    A set with more rare shingles than a partner may lack has none but rare ones in its shortest prefix, so that every
+    partner shares one of those; its l grows only while that stays so, and it never meets others at a frequent shingle.
     """
     need = int(least_overlap(np.int64(n)))
     base = n - need + 1
-    rows = np.arange(base, n + 1)
-    brought = np.cumsum(np.maximum(frequency, RARE_CANDIDATES))[base - 1 :] if frequency[-1] else RARE_CANDIDATES * rows
-    l = int(np.argmin(rows + VERIFY_COST * brought / np.arange(1, need + 1))) + 1
+    rare = int(np.searchsorted(frequency, 1)) if frequency[-1] else n
+    last = min(n, rare) if rare >= base else n
+    rows = np.arange(base, last + 1)
+    brought = RARE_CANDIDATES * rows if rare >= base else np.cumsum(np.maximum(frequency, RARE_CANDIDATES))[base - 1 :]
+    l = int(np.argmin(rows + VERIFY_COST * brought / np.arange(1, len(rows) + 1))) + 1
     return base + l - 1, l
 
 
@@ -178,7 +182,7 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
             p, l = prefix_and_l(n, f)
             held.append((v[:p], np.full(p, c, np.uint64), np.full(p, n, np.int32), np.full(p, l, np.int32), f[:p]))
             size += p
-        if size >= BUCKET_ROWS:
+        if size >= FLUSH_ROWS:
             yield from flush()
             held, size, seen = [], 0, set()
     if held:
@@ -186,21 +190,23 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
 
 
 def _pack(token: np.ndarray, cls: np.ndarray, n: np.ndarray, l: np.ndarray) -> bytes:
-    """Rows as columns: count, 48 bits of each token, class of each row, then n and l of each distinct class."""
+    """Rows as columns: counts, 48 bits of each token, number of each row's class; then name, n and l of each class."""
     low = (token & np.uint64((1 << 48) - 1)).view(np.uint8).reshape(-1, 8)[:, :6]
-    names, first = np.unique(cls, return_index=True)
-    return b"".join((np.array([len(token), len(names)], "<u8").tobytes(), low.tobytes(), cls.tobytes(), names.tobytes(), n[first].astype("<i4").tobytes(), l[first].astype("<i4").tobytes()))
+    names, first, number = np.unique(cls, return_index=True, return_inverse=True)
+    width = "<u2" if len(names) < 1 << 16 else "<u4"
+    return b"".join((np.array([len(token), len(names)], "<u8").tobytes(), low.tobytes(), number.astype(width).tobytes(), names.tobytes(), n[first].astype("<i4").tobytes(), l[first].astype("<i4").tobytes()))
 
 
 def _unpack(blob: bytes) -> tuple[np.ndarray, ...]:
     k, m = np.frombuffer(blob, "<u8", 2).tolist()
     low = np.zeros((k, 8), np.uint8)
     low[:, :6] = np.frombuffer(blob, np.uint8, 6 * k, 16).reshape(k, 6)
-    at = 16 + 6 * k
-    cls = np.frombuffer(blob, "<u8", k, at)
-    names = np.frombuffer(blob, "<u8", m, at + 8 * k)
-    at += 8 * (k + m)
-    return low.view("<u8").ravel(), cls, names, np.frombuffer(blob, "<i4", m, at), np.frombuffer(blob, "<i4", m, at + 4 * m)
+    width, at = (2 if m < 1 << 16 else 4), 16 + 6 * k
+    number = np.frombuffer(blob, f"<u{width}", k, at)
+    at += width * k
+    names = np.frombuffer(blob, "<u8", m, at)
+    at += 8 * m
+    return low.view("<u8").ravel(), names[number], names, np.frombuffer(blob, "<i4", m, at), np.frombuffer(blob, "<i4", m, at + 4 * m)
 
 
 def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
@@ -370,18 +376,23 @@ class Join:
         return rows.join(by_class, "cls", "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
     def _best(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
-        """For each class the candidate in another component that shares most, of the two least classes of each group.
+        """For each class a candidate in another component: of the heads of its groups the one that heads most of them.
 
-        What counts here is shared in groups where the candidate comes first: a pair left out for that comes in the last round.
+        A head is the least class of a group, or the least outside the component of that. Pairs then count all that they
+        share, and those below l go.
         """
         placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        heads = placed.groupBy("g", "comp").agg(F.min(F.struct("cls", "n", "l")).alias("head"))
+        heads = placed.groupBy("g", "comp").agg(F.min("cls").alias("head"))
         first = heads.groupBy("g").agg(F.min(F.struct("head", "comp")).alias("one"), F.count(F.lit(1)).alias("k")).filter("k > 1")
         second = heads.join(first, "g").filter("comp <> one.comp").groupBy("g").agg(F.first("one").alias("one"), F.min(F.struct("head", "comp")).alias("two"))
         to = F.when(F.col("comp") == F.col("one.comp"), F.col("two.head")).otherwise(F.col("one.head"))
-        shared = placed.join(second, "g").withColumn("to", to).groupBy("cls", F.col("to.cls").alias("other")).agg(F.sum("times").alias("shared"), F.first(F.least("l", "to.l")).alias("need"), F.first(SHARE * F.greatest("n", "to.n") <= 100 * F.least("n", "to.n")).alias("fits"))
-        pairs = shared.filter("fits AND shared >= need").groupBy("cls").agg(F.max(F.struct("shared", "other")).alias("m")).select(F.least("cls", "m.other").alias("a"), F.greatest("cls", "m.other").alias("b")).distinct()
-        return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
+        headed = placed.join(second, "g").groupBy("cls", to.alias("other")).agg(F.sum("times").alias("times"))
+        pairs = headed.groupBy("cls").agg(F.max(F.struct("times", "other")).alias("m")).select(F.least("cls", "m.other").alias("a"), F.greatest("cls", "m.other").alias("b")).distinct()
+        pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
+        side = lambda key, tag: groups.select("g", F.col("cls").alias(key), F.col("n").alias(f"n{tag}"), F.col("l").alias(f"l{tag}"), F.col("times").alias(f"t{tag}"))
+        both = pairs.join(side("a", "x"), "a").join(side("b", "y"), ["g", "b"])
+        counted = both.groupBy("a", "b").agg(F.sum("tx").alias("shared"), F.first(F.least("lx", "ly")).alias("need"), F.first(F.least("nx", "ny")).alias("small"), F.first(F.greatest("nx", "ny")).alias("large"))
+        return counted.filter(f"shared >= need AND 100 * small >= {SHARE} * large").select("a", "b")
 
     def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
         """Every candidate pair between two components that shares l shingles and whose sizes allow a link."""
