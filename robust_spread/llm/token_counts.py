@@ -23,7 +23,9 @@ from .common import load, sliced
 CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
 #: White space as the pre-tokeniser of byte-level BPE knows it.
 SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
-CHUNKS = rf" ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
+#: Letters of this range before white space or one of these marks are a chunk, so that a mark makes no other word of them.
+LATIN, MARKS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u02af", ".,!?;:|*$%&#"
+CHUNKS = rf" ?[{LATIN}]+(?=[{SPACE}{MARKS}]|\Z)| ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
 WHITE = frozenset("\t\n\x0b\x0c\r \x85\xa0\u1680\u2028\u2029\u202f\u205f\u3000") | {chr(x) for x in range(0x2000, 0x200B)}
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
