@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
-import tempfile
-import uuid
 from collections.abc import Iterable
 
 import numpy as np
@@ -13,40 +12,14 @@ import pyarrow.fs as pafs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{table}.parquet")
+from ..sources.shared import shared_folder, written
+from ..sources.tables import load
 
 
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 
 
-def shared_folder(spark: SparkSession, purpose: str) -> str:
-    """A new folder under spark.checkpoint.dir, which driver and executors share.
-
-    Only where the setting is absent and the master is local is a temporary folder taken.
-    """
-    root = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getConf().get("spark.checkpoint.dir", "")
-    if not root:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
-        root = "file://" + tempfile.gettempdir() + "/robust_spread_shared"
-    if "://" not in root and not root.startswith("file:"):
-        root = "file://" + root
-    return f"{root.rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, folder: str, name: str, partition_by: Iterable[str] = ()) -> DataFrame:
-    """Writes df below folder and reads it back: lineage ends in files that outlive any executor."""
-    spark, path = df.sparkSession, f"{folder}/{name}"
-    writer = df.write.mode("overwrite")
-    if partition_by:
-        writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path) if not partition_by else spark.read.parquet(path)
-
-
 def drop_shuffle_files(spark: SparkSession) -> None:
     """Lets Spark's cleaner remove shuffle files of plans that are done; their results are in files by now."""
     gc.collect()
@@ -89,3 +62,12 @@ def sliced(batches: Iterable[pa.RecordBatch], column: str, most_bytes: int) -> I
             high = max(low + 1, int(np.searchsorted(at, at[low] + most_bytes, side="right")) - 1)
             yield batch.slice(low, high - low)
             low = high
+
+
+def release_memory() -> None:
+    """Gives a worker's freed memory back to the system; workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
