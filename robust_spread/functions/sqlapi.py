@@ -9,7 +9,7 @@ from pyspark.sql import types as T
 
 from . import kernel
 
-RESULT = "struct<n: bigint, mad: double, bound: double>"
+RESULT = T.StructType([T.StructField("n", T.LongType()), T.StructField("mad", T.DoubleType()), T.StructField("bound", T.DoubleType())])
 SCALARS = (
     "mad_ln_gamma(alpha DOUBLE) RETURNS DOUBLE RETURN ln((1 + alpha) / (1 - alpha))",
     "bucket_sign(v DOUBLE) RETURNS INT RETURN CAST(signum(v) AS INT)",
@@ -50,7 +50,7 @@ def mad_from_values(values: pd.Series, alpha: pd.Series) -> pd.DataFrame:
     return pd.DataFrame(out, columns=["n", "mad", "bound"]).astype({"n": "Int64", "mad": "float64", "bound": "float64"})
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def mad_agg(v: pd.Series) -> float:
     """Two-scan deviation within 0.01 as an aggregate for small groups: all rows of a group go to one task."""
     v = v.dropna()
