@@ -27,7 +27,7 @@ from .shingles import WORDS, mix, shingle_sets
 SHARE = 75
 BATCH_BYTES = 1 << 20
 #: Shingles counted before local counts are handed on; least local count handed on; least estimate that counts as frequent.
-WINDOW, LEAST_LOCAL, LEAST_FREQUENT = 2_000_000, 3, 16
+WINDOW, LEAST_LOCAL, LEAST_FREQUENT = 4_000_000, 2, 16
 #: Bound on frequent shingles that tasks are sent: 16 bytes each.
 MOST_FREQUENT = 1 << 20
 #: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
@@ -399,12 +399,10 @@ class Join:
     def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
         """Every candidate pair between two components that shares l shingles and whose sizes allow a link."""
         placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        heads = placed.select("g", "comp").distinct()
-        meet = heads.alias("h").join(heads.alias("i"), F.expr("h.g = i.g AND h.comp < i.comp")).select("h.g", F.col("h.comp").alias("cx"), F.col("i.comp").alias("cy"))
-        x = placed.select("g", F.col("comp").alias("cx"), F.struct("cls", "n", "l", "times").alias("x"))
-        y = placed.select("g", F.col("comp").alias("cy"), F.struct("cls", "n", "l", "times").alias("y"))
-        both = meet.join(x, ["g", "cx"]).join(y, ["g", "cy"]).filter(f"100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)")
-        pairs = both.groupBy(F.least("x.cls", "y.cls").alias("a"), F.greatest("x.cls", "y.cls").alias("b")).agg(F.sum("x.times").alias("shared"), F.first(F.least("x.l", "y.l")).alias("need")).filter("shared >= need").select("a", "b")
+        mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high").select("g")
+        placed = placed.join(mixed, "g", "left_semi")
+        both = placed.alias("x").join(placed.alias("y"), F.expr(f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND 100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)"))
+        pairs = both.groupBy(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).agg(F.sum("x.times").alias("shared"), F.first(F.least("x.l", "y.l")).alias("need")).filter("shared >= need").select("a", "b")
         return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
 
 
