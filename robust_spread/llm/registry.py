@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, jaccard_join, secrets, token_counts, token_shards, warc
+from . import exact_dedup, jaccard_join, ngram_quality, piece_nbest, secrets, token_counts, token_shards, warc
 
 
 def queries() -> dict:
     return {
         "op1_warc_derivatives": warc.op1_warc_derivatives,
         "op3_token_counts": token_counts.op3_token_counts,
+        "op4_piece_nbest": piece_nbest.op4_piece_nbest,
         "op5_secret_scan": secrets.op5_secret_scan,
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
         "op8_token_shards": token_shards.op8_token_shards,
+        "op9_ngram_quality": ngram_quality.op9_ngram_quality,
         "op10_jaccard_join": jaccard_join.op10_jaccard_join,
     }
 
