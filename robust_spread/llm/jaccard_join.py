@@ -5,7 +5,7 @@ overlap enough, then for every l up to that overlap their l-prefixes (the first
 l shingles or more. Each class takes the l whose prefix promises the least work: a longer prefix costs more rows, but a
 candidate must then share l shingles before it is verified. A pair needs the smaller l of its two classes.
 
-Components need a spanning set of links, not all of them. So rounds verify, for each class, its best candidate outside
+Components need a spanning set of links, not all of them. So rounds verify, for each class, some likely candidates outside
 its component and merge components; a last round verifies every remaining candidate pair between two components. A link
 between two components cannot be lost that way, and a large group of near copies costs a few pairs per member.
 """
@@ -17,7 +17,7 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, written
@@ -35,9 +35,14 @@ VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
 FLUSH_ROWS, BUCKET_ROWS = 1 << 19, 1 << 19
 FILTER_BITS = 24
 MOST_CLASHES = 100_000
-ROUNDS = 2
+ROUNDS, HEADS = 3, 8
 
-SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int"
+#: 64-bit words of a set's bitmap. Every bit that one set has and the other lacks is a shingle that they do not share.
+BITMAP = 8
+#: Groups of more classes compare bitmaps before a pair is made.
+LARGE = 12
+
+SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int, " + ", ".join(f"b{i} long" for i in range(BITMAP))
 GROUPS = "g long, cls long, n int, l int, times int"
 
 
@@ -46,6 +51,26 @@ def least_overlap(n: np.ndarray) -> np.ndarray:
     return (n * SHARE + 99) // 100
 
 
+def _overlap_needed(x: str, y: str) -> str:
+    """SQL: least intersection of two sets that link, and of their prefixes, as far as the longer rest may hide it."""
+    both = f"({SHARE} * ({x}.n + {y}.n) + {SHARE + 99}) DIV {SHARE + 100}"
+    rest = lambda s: f"(({SHARE} * {s}.n + 99) DIV 100 - {s}.l)"
+    return f"({both} - greatest({rest(x)}, {rest(y)}))"
+
+
+def _bitmaps(values: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
+    bit = values >> np.uint64(55)
+    word, one = bit >> np.uint64(6), np.uint64(1) << (bit & np.uint64(63))
+    some = np.diff(bounds) > 0
+    out = []
+    for w in range(BITMAP):
+        of = np.zeros(len(some), np.uint64)
+        if some.any():
+            of[some] = np.bitwise_or.reduceat(np.where(word == w, one, np.uint64(0)), bounds[:-1][some])
+        out.append(of)
+    return out
+
+
 def _as_long(x: np.ndarray) -> np.ndarray:
     return x.view(np.int64)
 
@@ -80,12 +105,12 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = df >= LEAST_LOCAL
         token, df = token[often], df[often]
         none = pa.nulls(len(token), pa.int64())
-        return pa.RecordBatch.from_arrays([none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32))], names)
+        return pa.RecordBatch.from_arrays([none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32)), *[none] * BITMAP], names)
 
     for batch, values, bounds, one, two in _sets(batches):
         n = np.diff(bounds)
         none = pa.nulls(len(n), pa.int64())
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32())], names)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32()), *[pa.array(_as_long(b)) for b in _bitmaps(values, bounds)]], names)
         for i, c in enumerate(one.tolist()):
             if n[i] and c not in seen:
                 seen.add(c)
@@ -311,7 +336,7 @@ class Join:
     def classes(self) -> DataFrame:
         """doc_id, cls (null without words), n per row; sets up the order of shingles."""
         scan = written(self.docs.mapInArrow(_scan, SCAN), self.folder, "scan")
-        rows = scan.filter("token IS NULL").select("doc_id", "cls", "check", "n", "prefix")
+        rows = scan.filter("token IS NULL").select("doc_id", "cls", "check", "n", "prefix", *[f"b{i}" for i in range(BITMAP)])
         clash = [r.cls for r in rows.filter("n > 0").groupBy("cls").agg(F.min("check").alias("a"), F.max("check").alias("b")).filter("a <> b").select("cls").limit(MOST_CLASHES + 1).collect()]
         if len(clash) > MOST_CLASHES:
             raise ValueError("more clashing classes than 64-bit hashes can give")
@@ -322,7 +347,7 @@ class Join:
         as_unsigned = lambda c: often.column(c).combine_chunks().to_numpy(zero_copy_only=False).astype(np.int64)
         self.order = Order(as_unsigned("token").view(np.uint64), as_unsigned("df"), np.array(clash, np.int64).view(np.uint64))
         cls = F.when(F.col("cls").isin(clash), F.col("check")).otherwise(F.col("cls")) if clash else F.col("cls")
-        return rows.select("doc_id", F.when(F.col("n") > 0, cls).alias("cls"), "n")
+        return rows.select("doc_id", F.when(F.col("n") > 0, cls).alias("cls"), "n", *[f"b{i}" for i in range(BITMAP)])
 
     def groups(self) -> DataFrame:
         """g, cls, n, l, times: classes that share the shingles which g stands for, so many times."""
@@ -355,7 +380,7 @@ class Join:
         labels = members.select(F.col("cls").alias("node"), F.col("cls").alias("comp"))
         tried = sets = None
         for turn in range(ROUNDS + 1):
-            pairs = self._best(groups, labels, tried) if turn < ROUNDS else self._rest(groups, labels, tried)
+            pairs = self._candidates(groups, labels, tried, turn) if turn < ROUNDS else self._rest(groups, labels, tried, rows)
             pairs = written(pairs, self.folder, f"pairs{turn}")
             if pairs.isEmpty():
                 if turn == ROUNDS:
@@ -377,33 +402,46 @@ class Join:
         by_class = written(named.join(ids, "comp").select("cls", "component_id"), self.folder, "by_class")
         return rows.join(by_class, "cls", "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
-    def _best(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
-        """For each class a candidate in another component: of the heads of its groups the one that heads most of them.
+    def _candidates(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None, turn: int) -> DataFrame:
+        """For each class some candidates in other components: of the heads of its groups those that head most of them.
 
-        A head is the least class of a group, or the least outside the component of that. Pairs then count all that they
-        share, and those below l go.
+        A group has HEADS heads, the least classes by as many hash orders, other ones each round. Pairs then count all that
+        they share, and those below l go. Large groups so give each member a few candidates, small ones every pair.
         """
         placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        heads = placed.groupBy("g", "comp").agg(F.min("cls").alias("head"))
-        first = heads.groupBy("g").agg(F.min(F.struct("head", "comp")).alias("one"), F.count(F.lit(1)).alias("k")).filter("k > 1")
-        second = heads.join(first, "g").filter("comp <> one.comp").groupBy("g").agg(F.first("one").alias("one"), F.min(F.struct("head", "comp")).alias("two"))
-        to = F.when(F.col("comp") == F.col("one.comp"), F.col("two.head")).otherwise(F.col("one.head"))
-        headed = placed.join(second, "g").groupBy("cls", to.alias("other")).agg(F.sum("times").alias("times"))
-        pairs = headed.groupBy("cls").agg(F.max(F.struct("times", "other")).alias("m")).select(F.least("cls", "m.other").alias("a"), F.greatest("cls", "m.other").alias("b")).distinct()
+        orders = [F.min_by(F.struct("cls", "comp"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
+        heads = placed.groupBy("g").agg(F.array_distinct(F.array(*orders)).alias("heads"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high")
+        others = F.filter("heads", lambda h: h["comp"] != F.col("comp"))
+        headed = placed.join(heads, "g").select("cls", "times", F.explode(others).alias("h")).groupBy("cls", F.col("h.cls").alias("other")).agg(F.sum("times").alias("times"))
+        rank = F.row_number().over(Window.partitionBy("cls").orderBy(F.col("times").desc(), "other"))
+        pairs = headed.withColumn("r", rank).filter(F.col("r") <= HEADS).select(F.least("cls", "other").alias("a"), F.greatest("cls", "other").alias("b")).distinct()
         pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
-        side = lambda key, tag: groups.select("g", F.col("cls").alias(key), F.col("n").alias(f"n{tag}"), F.col("l").alias(f"l{tag}"), F.col("times").alias(f"t{tag}"))
-        both = pairs.join(side("a", "x"), "a").join(side("b", "y"), ["g", "b"])
-        counted = both.groupBy("a", "b").agg(F.sum("tx").alias("shared"), F.first(F.least("lx", "ly")).alias("need"), F.first(F.least("nx", "ny")).alias("small"), F.first(F.greatest("nx", "ny")).alias("large"))
+        return self._counted(pairs, groups)
+
+    def _counted(self, pairs: DataFrame, groups: DataFrame) -> DataFrame:
+        """Those of pairs that share in their prefixes what a link needs."""
+        x, y = (groups.select("g", F.col("cls").alias(key), F.struct("n", "l", "times").alias(tag)) for key, tag in (("a", "x"), ("b", "y")))
+        both = pairs.join(x, "a").join(y, ["g", "b"])
+        counted = both.groupBy("a", "b").agg(F.sum("x.times").alias("shared"), F.first(F.expr(_overlap_needed("x", "y"))).alias("need"), F.first(F.expr("least(x.n, y.n)")).alias("small"), F.first(F.expr("greatest(x.n, y.n)")).alias("large"))
         return counted.filter(f"shared >= need AND 100 * small >= {SHARE} * large").select("a", "b")
 
-    def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None) -> DataFrame:
-        """Every candidate pair between two components that shares l shingles and whose sizes allow a link."""
+    def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None, rows: DataFrame) -> DataFrame:
+        """Every candidate pair between two components; in large groups only pairs whose bitmaps leave room for a link."""
         placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high").select("g")
-        placed = placed.join(mixed, "g", "left_semi")
-        both = placed.alias("x").join(placed.alias("y"), F.expr(f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND 100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)"))
-        pairs = both.groupBy(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).agg(F.sum("x.times").alias("shared"), F.first(F.least("x.l", "y.l")).alias("need")).filter("shared >= need").select("a", "b")
-        return pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
+        mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count(F.lit(1)).alias("d")).filter("low <> high").select("g", "d")
+        placed = written(placed.join(mixed, "g").select("g", "cls", "n", "comp", "d"), self.folder, "mixed")
+        apart = f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND 100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)"
+        few = placed.filter(F.col("d") <= LARGE)
+        pairs = few.alias("x").join(few.alias("y"), F.expr(apart)).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))
+        bits = [f"b{i}" for i in range(BITMAP)]
+        many = placed.filter(F.col("d") > LARGE)
+        maps = rows.join(many.select("cls").distinct(), "cls", "left_semi").groupBy("cls").agg(*[F.first(b).alias(b) for b in bits])
+        many = many.join(maps, "cls")
+        lost = lambda s, t: " + ".join(f"bit_count({s}.{b} & ~{t}.{b})" for b in bits)
+        room = f"100 * (x.n - ({lost('x', 'y')})) >= {SHARE} * (y.n + ({lost('x', 'y')})) AND 100 * (y.n - ({lost('y', 'x')})) >= {SHARE} * (x.n + ({lost('y', 'x')}))"
+        pairs = pairs.unionByName(many.alias("x").join(many.alias("y"), F.expr(f"{apart} AND {room}")).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))).distinct()
+        pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
+        return self._counted(written(pairs, self.folder, "rest"), groups)
 
 
 def near_duplicates(docs: DataFrame, folder: str | None = None) -> DataFrame:
