@@ -38,12 +38,12 @@ MOST_CLASHES = 100_000
 ROUNDS, HEADS = 3, 8
 
 #: 64-bit words of a set's bitmap. Every bit that one set has and the other lacks is a shingle that they do not share.
-BITMAP = 8
+BITMAP = 16
 #: Groups of more classes compare bitmaps before a pair is made.
 LARGE = 12
 
 SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int, " + ", ".join(f"b{i} long" for i in range(BITMAP))
-GROUPS = "g long, cls long, n int, l int, times int"
+GROUPS = "g long, cls long, n int, l int, times int, base boolean"
 
 
 def least_overlap(n: np.ndarray) -> np.ndarray:
@@ -59,7 +59,7 @@ def _overlap_needed(x: str, y: str) -> str:
 
 
 def _bitmaps(values: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
-    bit = values >> np.uint64(55)
+    bit = values >> np.uint64(54)
     word, one = bit >> np.uint64(6), np.uint64(1) << (bit & np.uint64(63))
     some = np.diff(bounds) > 0
     out = []
@@ -168,30 +168,30 @@ def prefix_and_l(n: int, frequency: np.ndarray) -> tuple[int, int]:
 
 def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -> Iterator[pa.RecordBatch]:
     """Prefix shingles as sorted blobs per bucket; those known to be frequent as rows of their own."""
-    shift = np.uint64(64 - n_buckets.bit_length() + 1)
+    shift, spare = np.uint64(64 - n_buckets.bit_length() + 1), np.uint64(n_buckets.bit_length() - 1)
     held, size, seen = [], 0, set()
-    names = ["bucket", "blob", "g", "cls", "n", "l"]
+    names = ["bucket", "blob", "g", "cls", "n", "l", "base"]
 
     def flush() -> Iterator[pa.RecordBatch]:
-        token, cls, n, l, df = (np.concatenate(x) for x in zip(*held, strict=True))
+        token, cls, n, l, df, base = (np.concatenate(x) for x in zip(*held, strict=True))
         often = df > 0
         if often.any():
             k = int(often.sum())
             lane = -1 - (cls[often] % np.uint64(n_buckets)).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([pa.array(lane), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often])], names)
-        token, cls, n, l = (x[~often] for x in (token, cls, n, l))
+            yield pa.RecordBatch.from_arrays([pa.array(lane), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often]), pa.array(base[often])], names)
+        token, cls, n, l, base = (x[~often] for x in (token, cls, n, l, base))
         bucket = (token >> shift).astype(np.int32) if n_buckets > 1 else np.zeros(len(token), np.int32)
         at = np.argsort(token)
-        token, cls, n, l, bucket = token[at], cls[at], n[at], l[at], bucket[at]
+        token, cls, n, l, base, bucket = token[at], cls[at], n[at], l[at], base[at], bucket[at]
         # n and l go once per class and bucket, tokens without the bits that the bucket has
         cut = np.searchsorted(bucket, np.arange(n_buckets + 1))
         rows = []
         for b in np.unique(bucket).tolist():
             s = slice(cut[b], cut[b + 1])
-            rows.append((b, _pack(token[s], cls[s], n[s], l[s])))
+            rows.append((b, _pack((token[s] << spare) >> np.uint64(17), cls[s], n[s], l[s], base[s])))
         k = len(rows)
         if k:
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(k, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32())]], names)
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(k, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_())]], names)
 
     for _, values, bounds, one, two in _sets(batches):
         cls, df = order.name(one, two), order.frequency(values)
@@ -206,7 +206,7 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
                 at = np.argsort(f, kind="stable")
                 v, f = v[at], f[at]
             p, l = prefix_and_l(n, f)
-            held.append((v[:p], np.full(p, c, np.uint64), np.full(p, n, np.int32), np.full(p, l, np.int32), f[:p]))
+            held.append((v[:p], np.full(p, c, np.uint64), np.full(p, n, np.int32), np.full(p, l, np.int32), f[:p], np.arange(p) <= p - l))
             size += p
         if size >= FLUSH_ROWS:
             yield from flush()
@@ -215,9 +215,10 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
         yield from flush()
 
 
-def _pack(token: np.ndarray, cls: np.ndarray, n: np.ndarray, l: np.ndarray) -> bytes:
-    """Rows as columns: counts, 48 bits of each token, number of each row's class; then name, n and l of each class."""
-    low = (token & np.uint64((1 << 48) - 1)).view(np.uint8).reshape(-1, 8)[:, :6]
+def _pack(token: np.ndarray, cls: np.ndarray, n: np.ndarray, l: np.ndarray, base: np.ndarray) -> bytes:
+    """Rows as columns: counts, 47 bits of each token, in its order, above a bit for base, number of each row's class; then name, n and l
+    of each class."""
+    low = (token << np.uint64(1) | base).view(np.uint8).reshape(-1, 8)[:, :6]
     names, first, number = np.unique(cls, return_index=True, return_inverse=True)
     width = "<u2" if len(names) < 1 << 16 else "<u4"
     return b"".join((np.array([len(token), len(names)], "<u8").tobytes(), low.tobytes(), number.astype(width).tobytes(), names.tobytes(), n[first].astype("<i4").tobytes(), l[first].astype("<i4").tobytes()))
@@ -239,17 +240,17 @@ def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
     """Groups of classes that share shingles of one bucket; groups of the same classes are one, with how often it came."""
     token, cls, names, n, l = (np.concatenate(x) for x in zip(*map(_unpack, blobs), strict=True))
     at = np.argsort(token, kind="stable")
-    token, cls = token[at], cls[at]
+    base, token, cls = (token[at] & np.uint64(1)).astype(bool), token[at] >> np.uint64(1), cls[at]
     new = np.concatenate(([True], token[1:] != token[:-1]))
     run = np.cumsum(new) - 1
     many = np.bincount(run)[run] > 1
-    token, cls = token[many], cls[many]
+    token, cls, base = token[many], cls[many], base[many]
     if not len(token):
         return None
     at = np.lexsort((cls, token))
-    token, cls = token[at], cls[at]
+    token, cls, base = token[at], cls[at], base[at]
     own = np.concatenate(([True], (token[1:] != token[:-1]) | (cls[1:] != cls[:-1])))
-    token, cls = token[own], cls[own]
+    token, cls, base = token[own], cls[own], base[own]
     start = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
     size = np.diff(np.append(start, len(token)))
     with np.errstate(over="ignore"):
@@ -263,7 +264,7 @@ def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
     names, where = np.unique(names, return_index=True)
     c = cls[rows]
     of = where[np.searchsorted(names, c)]
-    return pa.RecordBatch.from_arrays([pa.array(_as_long(np.repeat(g, size))), pa.array(_as_long(c)), pa.array(n[of]), pa.array(l[of]), pa.array(np.repeat(times, size).astype(np.int32))], ["g", "cls", "n", "l", "times"])
+    return pa.RecordBatch.from_arrays([pa.array(_as_long(np.repeat(g, size))), pa.array(_as_long(c)), pa.array(n[of]), pa.array(l[of]), pa.array(np.repeat(times, size).astype(np.int32)), pa.array(base[rows])], ["g", "cls", "n", "l", "times", "base"])
 
 
 def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -272,7 +273,7 @@ def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         plain = batch.filter(pc.is_null(batch.column("blob")))
         if plain.num_rows:
-            yield pa.RecordBatch.from_arrays([*[plain.column(c) for c in ("g", "cls", "n", "l")], pa.array(np.zeros(plain.num_rows, np.int32))], ["g", "cls", "n", "l", "times"])
+            yield pa.RecordBatch.from_arrays([*[plain.column(c) for c in ("g", "cls", "n", "l")], pa.array(np.zeros(plain.num_rows, np.int32)), plain.column("base")], ["g", "cls", "n", "l", "times", "base"])
         batch = batch.filter(pc.is_valid(batch.column("blob")))
         for b, blob in zip(batch.column("bucket").to_pylist(), batch.column("blob"), strict=True):
             if b != bucket and held:
@@ -350,13 +351,17 @@ class Join:
         return rows.select("doc_id", F.when(F.col("n") > 0, cls).alias("cls"), "n", *[f"b{i}" for i in range(BITMAP)])
 
     def groups(self) -> DataFrame:
-        """g, cls, n, l, times: classes that share the shingles which g stands for, so many times."""
+        """g, cls, n, l, times, base: classes that share the shingles which g stands for, so many times.
+
+        base tells whether the first of them is in the class's prefix for l = 1. Two sets that link share such a shingle, so
+        pairs are made at those alone and counted at all.
+        """
         order, n_buckets = self.spark.sparkContext.broadcast(self.order), self.n_buckets
-        made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int")
+        made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int, base boolean")
         parts = max(n_partitions(self.spark), n_buckets)
         found = made.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_groups, GROUPS)
         # a frequent shingle comes with times 0 from each task that met the class; equal groups of several buckets add up
-        once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"))
+        once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"), F.max("base").alias("base"))
         return written(once, self.folder, "groups")
 
     def sets(self, classes: DataFrame, name: str) -> DataFrame:
@@ -408,7 +413,7 @@ class Join:
         A group has HEADS heads, the least classes by as many hash orders, other ones each round. Pairs then count all that
         they share, and those below l go. Large groups so give each member a few candidates, small ones every pair.
         """
-        placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
+        placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
         orders = [F.min_by(F.struct("cls", "comp"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
         heads = placed.groupBy("g").agg(F.array_distinct(F.array(*orders)).alias("heads"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high")
         others = F.filter("heads", lambda h: h["comp"] != F.col("comp"))
@@ -427,7 +432,7 @@ class Join:
 
     def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None, rows: DataFrame) -> DataFrame:
         """Every candidate pair between two components; in large groups only pairs whose bitmaps leave room for a link."""
-        placed = groups.join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
+        placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
         mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count(F.lit(1)).alias("d")).filter("low <> high").select("g", "d")
         placed = written(placed.join(mixed, "g").select("g", "cls", "n", "comp", "d"), self.folder, "mixed")
         apart = f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND 100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)"
