@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, jaccard_join, ngram_quality, piece_nbest, secrets, token_counts, token_shards, warc
+from . import exact_dedup, jaccard_join, latent_leaks, ngram_quality, piece_nbest, secrets, token_counts, token_shards, warc
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op4_piece_nbest": piece_nbest.op4_piece_nbest,
         "op5_secret_scan": secrets.op5_secret_scan,
         "op6_exact_dedup": exact_dedup.op6_exact_dedup,
+        "op7_latent_leaks": latent_leaks.op7_latent_leaks,
         "op8_token_shards": token_shards.op8_token_shards,
         "op9_ngram_quality": ngram_quality.op9_ngram_quality,
         "op10_jaccard_join": jaccard_join.op10_jaccard_join,
