@@ -41,12 +41,12 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def word_places(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(start, end, first): byte places of words [^\\x20\\x09-\\x0D]+, and the number of each text's first word."""
+def word_places(data: np.ndarray, offsets: np.ndarray, between: np.ndarray = IS_SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(start, end, first): byte places of words, runs of bytes not in between, and the number of each text's first word."""
     n = len(data)
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(offsets), np.int64)
-    space = IS_SPACE[data]
+    space = between[data]
     cut = np.zeros(n + 1, bool)
     cut[offsets] = True
     inside = ~space
