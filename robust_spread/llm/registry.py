@@ -6,7 +6,10 @@ from . import exact_dedup, jaccard_join, latent_leaks, ngram_quality, piece_nbes
 
 
 def queries() -> dict:
+    import corpus_pipeline
+
     return {
+        "pipeline": corpus_pipeline.run,
         "op1_warc_derivatives": warc.op1_warc_derivatives,
         "op3_token_counts": token_counts.op3_token_counts,
         "op4_piece_nbest": piece_nbest.op4_piece_nbest,
