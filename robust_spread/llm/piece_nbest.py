@@ -45,6 +45,9 @@ class Pieces:
 
         model = sentencepiece.SentencePieceProcessor(model_file=name if os.path.isabs(name) else _tokenizer_assets.path(name))
         n = model.get_piece_size()
+        #: A character without a piece goes as its UTF-8 bytes at the cost of one piece beyond the vocabulary; the model
+        #: file's placeholder scores of pieces that are only space marks count as much.
+        self.unknown = -float(n)
         self.score: dict[str, float] = {}
         self.id: dict[str, int] = {}
         self.text: list[bytes] = [b""] * n
@@ -55,10 +58,8 @@ class Pieces:
                 self.byte[int(p[3:5], 16)] = i
                 self.text[i] = bytes([int(p[3:5], 16)])
             elif not (model.is_control(i) or model.is_unknown(i) or model.is_unused(i)):
-                self.score[p], self.id[p] = model.get_score(i), i
+                self.score[p], self.id[p] = max(model.get_score(i), self.unknown), i
                 self.text[i] = p.replace(SPACE, " ").encode()
-        #: A character without a piece goes as its UTF-8 bytes at the cost of one piece beyond the vocabulary.
-        self.unknown = -float(n)
         for b in range(128):  # of one byte: a piece like others
             if chr(b) not in self.id:
                 self.id[chr(b)], self.score[chr(b)] = self.byte[b], self.unknown

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, jaccard_join, latent_leaks, ngram_quality, piece_nbest, secrets, token_counts, token_shards, warc
+from . import exact_dedup, jaccard_join, latent_leaks, ngram_quality, piece_nbest, repeat_removal, secrets, token_counts, token_shards, warc
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
     return {
         "pipeline": corpus_pipeline.run,
         "op1_warc_derivatives": warc.op1_warc_derivatives,
+        "op2_repeat_removal": repeat_removal.op2_repeat_removal,
         "op3_token_counts": token_counts.op3_token_counts,
         "op4_piece_nbest": piece_nbest.op4_piece_nbest,
         "op5_secret_scan": secrets.op5_secret_scan,
