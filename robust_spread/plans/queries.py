@@ -129,31 +129,39 @@ def q_histogram(spark, d):
 
 
 # --- one scan and two scans, every column and every grouping ---------------------------------------------------------
-ONE = ["n", r("mad"), r("bound", 6), r("mad_lo"), r("mad_hi"), "p_sgn", "p_idx", "q_sgn", "q_idx", "buckets"]
+def one_scan_columns() -> list:
+    return ["n", r("mad"), r("bound", 6), r("mad_lo"), r("mad_hi"), "p_sgn", "p_idx", "q_sgn", "q_idx", "buckets"]
+
+
+
 ONE_SQL = "n, round(mad, 4) AS mad, round(bound, 6) AS bound, round(mad_lo, 4) AS mad_lo, round(mad_hi, 4) AS mad_hi, p_sgn, p_idx, q_sgn, q_idx, buckets"
-TWO = ["n", r("mad"), r("bound", 6), "branch", "buckets"]
+def two_scan_columns() -> list:
+    return ["n", r("mad"), r("bound", 6), "branch", "buckets"]
+
+
+
 TWO_SQL = "n, round(mad, 4) AS mad, round(bound, 6) AS bound, branch, buckets"
 
 for _name, (_, _, _eps) in COLUMNS.items():
 
     @query(f"q_one_scan_{_name}", f"WITH {S.one_scan_ctes(rows_of(_name), [], _eps, 'x')} SELECT {ONE_SQL} FROM x")
     def _one(spark, d, name=_name, eps=_eps):
-        return scan.mad_one_scan(column(spark, d, name), "v", eps).select(*ONE)
+        return scan.mad_one_scan(column(spark, d, name), "v", eps).select(*one_scan_columns())
 
     @query(f"q_two_scan_{_name}", f"WITH {S.two_scan_ctes(rows_of(_name), [], _eps, 'x')} SELECT {TWO_SQL} FROM x")
     def _two(spark, d, name=_name, eps=_eps):
-        return two_scan.mad_two_scan(column(spark, d, name), "v", eps).select(*TWO)
+        return two_scan.mad_two_scan(column(spark, d, name), "v", eps).select(*two_scan_columns())
 
 
 for _name, (_t, _v, _by, _eps) in GROUPED.items():
 
     @query(f"q_one_scan_{_name}", f"WITH {S.one_scan_ctes(S.table_of(_t, _by, v=_v), _by, _eps, 'x')} SELECT {S.named_keys(_by)}{ONE_SQL} FROM x")
     def _one_by(spark, d, t=_t, v=_v, by=_by, eps=_eps):
-        return scan.mad_one_scan(load(spark, d, t).selectExpr(*by, f"CAST({v} AS DOUBLE) AS v"), "v", eps, by).select(*by, *ONE)
+        return scan.mad_one_scan(load(spark, d, t).selectExpr(*by, f"CAST({v} AS DOUBLE) AS v"), "v", eps, by).select(*by, *one_scan_columns())
 
     @query(f"q_two_scan_{_name}", f"WITH {S.two_scan_ctes(S.table_of(_t, _by, v=_v), _by, _eps, 'x')} SELECT {S.named_keys(_by)}{TWO_SQL} FROM x")
     def _two_by(spark, d, t=_t, v=_v, by=_by, eps=_eps):
-        return two_scan.mad_two_scan(load(spark, d, t).selectExpr(*by, f"CAST({v} AS DOUBLE) AS v"), "v", eps, by).select(*by, *TWO)
+        return two_scan.mad_two_scan(load(spark, d, t).selectExpr(*by, f"CAST({v} AS DOUBLE) AS v"), "v", eps, by).select(*by, *two_scan_columns())
 
 
 _EMB = "SELECT 1 AS k0, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings"
@@ -161,12 +169,12 @@ _EMB = "SELECT 1 AS k0, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings"
 
 @query("q_one_scan_embeddings", f"WITH {S.one_scan_ctes(_EMB, [], 0.01, 'x')} SELECT {ONE_SQL} FROM x")
 def q_one_scan_embeddings(spark, d):
-    return scan.mad_one_scan(load(spark, d, "embeddings").select(F.explode("embedding").alias("v")), "v", 0.01).select(*ONE)
+    return scan.mad_one_scan(load(spark, d, "embeddings").select(F.explode("embedding").alias("v")), "v", 0.01).select(*one_scan_columns())
 
 
 @query("q_two_scan_embeddings", f"WITH {S.two_scan_ctes(_EMB, [], 0.01, 'x')} SELECT {TWO_SQL} FROM x")
 def q_two_scan_embeddings(spark, d):
-    return two_scan.mad_two_scan(load(spark, d, "embeddings").select(F.explode("embedding").alias("v")), "v", 0.01).select(*TWO)
+    return two_scan.mad_two_scan(load(spark, d, "embeddings").select(F.explode("embedding").alias("v")), "v", 0.01).select(*two_scan_columns())
 
 
 @query("q_one_scan_bracket", f"WITH {S.one_scan_ctes(rows_of('value'), [], 0.01, 'x')}, {S.exact_ctes(rows_of('value'), [], 'e')} SELECT round(mad_lo, 4) AS mad_lo, round(mad_hi, 4) AS mad_hi, round(e.mad, 4) AS exact_mad, e.mad BETWEEN mad_lo AND mad_hi AS inside FROM x, e")
@@ -178,7 +186,7 @@ def q_one_scan_bracket(spark, d):
 
 @query("q_two_scan_noprune", f"WITH {S.two_scan_ctes(rows_of('price'), [], 0.01, 'x', False)} SELECT {TWO_SQL} FROM x")
 def q_two_scan_noprune(spark, d):
-    return two_scan.mad_two_scan(load(spark, d, "lineitem"), "l_extendedprice", 0.01, prune=False).select(*TWO)
+    return two_scan.mad_two_scan(load(spark, d, "lineitem"), "l_extendedprice", 0.01, prune=False).select(*two_scan_columns())
 
 
 @query("q_prune_effect", " UNION ALL ".join(f"SELECT '{n}' AS data, {p} AS pruned, buckets, 40 + 12 * buckets AS bytes, round(mad, 4) AS mad FROM (WITH {S.two_scan_ctes(rows_of(n), [], COLUMNS[n][2], 'x', p)} SELECT * FROM x)" for n in ("price", "pareto", "norm") for p in (True, False)))
@@ -211,7 +219,7 @@ _CN = "customer JOIN nation ON c_nationkey = n_nationkey"
 @query("q_two_scan_by_nation", f"WITH {S.two_scan_ctes(S.table_of(_CN, ['n_name'], v='c_acctbal'), ['n_name'], 0.01, 'x')} SELECT k0 AS n_name, {TWO_SQL} FROM x")
 def q_two_scan_by_nation(spark, d):
     joined = load(spark, d, "customer").join(F.broadcast(load(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
-    return two_scan.mad_two_scan(joined, "c_acctbal", 0.01, ["n_name"]).select("n_name", *TWO)
+    return two_scan.mad_two_scan(joined, "c_acctbal", 0.01, ["n_name"]).select("n_name", *two_scan_columns())
 
 
 _SETS = {"rollup": [[], [0], [0, 1]], "cube": [[], [0], [1], [0, 1]], "sets": [[0], [1]]}
@@ -221,7 +229,7 @@ for _kind, _sets in _SETS.items():
 
     @query({"rollup": "q_mad_rollup", "cube": "q_mad_cube", "sets": "q_mad_grouping_sets"}[_kind], f"WITH {S.one_scan_ctes(_src, _names + ['level'], 0.01, 'x')} SELECT k0 AS l_returnflag, k1 AS l_linestatus, k2 AS level, {ONE_SQL} FROM x")
     def _grouping(spark, d, kind=_kind, sets=_sets, names=tuple(_names)):
-        return scan.mad_rollup(load(spark, d, "lineitem"), "l_extendedprice", 0.01, list(names), kind, [[names[i] for i in s] for s in sets]).select(*names, "level", *ONE)
+        return scan.mad_rollup(load(spark, d, "lineitem"), "l_extendedprice", 0.01, list(names), kind, [[names[i] for i in s] for s in sets]).select(*names, "level", *one_scan_columns())
 
 
 # --- baselines and comparison ----------------------------------------------------------------------------------------
@@ -460,7 +468,7 @@ _ROLL = "SELECT d.day AS k0, e.value AS v FROM (SELECT DISTINCT CAST(ts AS DATE)
 @query("q_rolling_mad", f"WITH {S.one_scan_ctes(_ROLL, ['day'], 0.01, 'x')} SELECT strftime(k0, '%Y-%m-%d') AS day, {ONE_SQL} FROM x")
 def q_rolling_mad(spark, d):
     daily = windows.daily_sketch(tb.events(spark, d), "value", "ts", 0.01)
-    return windows.rolling_mad(daily, 0.01).select(F.date_format("day", "yyyy-MM-dd").alias("day"), *ONE)
+    return windows.rolling_mad(daily, 0.01).select(F.date_format("day", "yyyy-MM-dd").alias("day"), *one_scan_columns())
 
 
 @query("q_sketch_store", f"WITH {S.one_scan_ctes(rows_of('value'), [], 0.01, 'x')} SELECT {ONE_SQL} FROM x")
@@ -468,7 +476,7 @@ def q_sketch_store(spark, d):
     """The whole column's answer from stored daily sketches."""
     path = shared_folder(spark, "store") + "/daily"
     tb.save_sketch(windows.daily_sketch(tb.events(spark, d), "value", "ts", 0.01), path)
-    return scan.mad_from_sketch(sketch.coarsen(tb.stored_sketch(spark, path), []), 0.01).select(*ONE)
+    return scan.mad_from_sketch(sketch.coarsen(tb.stored_sketch(spark, path), []), 0.01).select(*one_scan_columns())
 
 
 @query("q_session_mad", f"WITH s AS (SELECT user_id, value, sum(new_) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM (SELECT *, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts)) <= 1800 * 1000000 THEN 0 ELSE 1 END AS new_ FROM events)), {S.one_scan_ctes(S.table_of('s', ['user_id', 'session'], v='value'), ['user_id', 'session'], 0.01, 'x')} SELECT k0 AS user_id, count(*) AS sessions, sum(n) AS n, round(max(mad), 4) AS most FROM x GROUP BY k0")
@@ -493,7 +501,7 @@ def q_asof_limits(spark, d):
 def _simple(name: str, table: str, v: str, by: list[str], spark_v: str | None = None, where: str = "true", spark_where: str | None = None) -> None:
     @query(name, f"WITH {S.one_scan_ctes(S.table_of(table, by, where, v), by, 0.01, 'x')} SELECT {S.named_keys(by)}{ONE_SQL} FROM x")
     def _run(spark, d):
-        return scan.mad_one_scan(load(spark, d, table).filter(spark_where or where).selectExpr(*by, f"CAST({spark_v or v} AS DOUBLE) AS v"), "v", 0.01, by).select(*by, *ONE)
+        return scan.mad_one_scan(load(spark, d, table).filter(spark_where or where).selectExpr(*by, f"CAST({spark_v or v} AS DOUBLE) AS v"), "v", 0.01, by).select(*by, *one_scan_columns())
 
 
 _simple("q_mad_json", "events", "CAST(json_extract_string(props, '$.k') AS DOUBLE)", ["event_type"], "CAST(get_json_object(props, '$.k') AS DOUBLE)")
@@ -506,12 +514,12 @@ _simple("q_like_filter", "part", "p_size", ["p_brand"], where="p_type LIKE '%A%'
 
 @query("q_mad_array", f"WITH {S.one_scan_ctes('SELECT label AS k0, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings', ['label'], 0.01, 'x')} SELECT k0 AS label, {ONE_SQL} FROM x")
 def q_mad_array(spark, d):
-    return scan.mad_one_scan(load(spark, d, "embeddings").select("label", F.explode("embedding").alias("v")), "v", 0.01, ["label"]).select("label", *ONE)
+    return scan.mad_one_scan(load(spark, d, "embeddings").select("label", F.explode("embedding").alias("v")), "v", 0.01, ["label"]).select("label", *one_scan_columns())
 
 
 @query("q_mad_distinct", f"WITH {S.one_scan_ctes('SELECT DISTINCT l_returnflag AS k0, l_quantity AS v FROM lineitem', ['l_returnflag'], 0.01, 'x')} SELECT k0 AS l_returnflag, {ONE_SQL} FROM x")
 def q_mad_distinct(spark, d):
-    return scan.mad_one_scan(load(spark, d, "lineitem").select("l_returnflag", "l_quantity").distinct(), "l_quantity", 0.01, ["l_returnflag"]).select("l_returnflag", *ONE)
+    return scan.mad_one_scan(load(spark, d, "lineitem").select("l_returnflag", "l_quantity").distinct(), "l_quantity", 0.01, ["l_returnflag"]).select("l_returnflag", *one_scan_columns())
 
 
 _NEG = "o_custkey {} (SELECT c_custkey FROM customer WHERE c_acctbal < 0)"
@@ -522,7 +530,7 @@ def q_semi_anti(spark, d):
     orders, out = load(spark, d, "orders"), None
     broke = load(spark, d, "customer").filter("c_acctbal < 0").select(F.col("c_custkey").alias("o_custkey"))
     for side, how in (("with", "left_semi"), ("without", "left_anti")):
-        one = scan.mad_one_scan(orders.join(broke, "o_custkey", how), "o_totalprice", 0.01).select(F.lit(side).alias("side"), *ONE)
+        one = scan.mad_one_scan(orders.join(broke, "o_custkey", how), "o_totalprice", 0.01).select(F.lit(side).alias("side"), *one_scan_columns())
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -559,13 +567,13 @@ def q_concentration(spark, d):
 @query("q_mad_shipping_interval", f"WITH {S.one_scan_ctes(S.table_of('lineitem JOIN orders ON l_orderkey = o_orderkey', ['o_orderpriority'], v='CAST(l_shipdate AS DATE) - CAST(o_orderdate AS DATE)'), ['o_orderpriority'], 0.01, 'x')} SELECT k0 AS o_orderpriority, {ONE_SQL} FROM x")
 def q_mad_shipping_interval(spark, d):
     joined = load(spark, d, "lineitem").join(load(spark, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey"))
-    return scan.mad_one_scan(joined.select("o_orderpriority", F.datediff("l_shipdate", "o_orderdate").alias("v")), "v", 0.01, ["o_orderpriority"]).select("o_orderpriority", *ONE)
+    return scan.mad_one_scan(joined.select("o_orderpriority", F.datediff("l_shipdate", "o_orderdate").alias("v")), "v", 0.01, ["o_orderpriority"]).select("o_orderpriority", *one_scan_columns())
 
 
 @query("q_mad_timestamp", f"WITH {S.one_scan_ctes(S.table_of('events', ['event_type'], v='''(epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01')) / 1e6'''), ['event_type'], 0.01, 'x')} SELECT k0 AS event_type, {ONE_SQL} FROM x")
 def q_mad_timestamp(spark, d):
     e = tb.events(spark, d)
-    return scan.mad_one_scan(e.withColumn("v", tb.as_double(e, "ts", "2024-01-01")), "v", 0.01, ["event_type"]).select("event_type", *ONE)
+    return scan.mad_one_scan(e.withColumn("v", tb.as_double(e, "ts", "2024-01-01")), "v", 0.01, ["event_type"]).select("event_type", *one_scan_columns())
 
 
 _EXAMPLE = (1.0, 3.0, 3.0, 5.0, 5.0, 6.0, 9.0, 9.0, 10.0)
@@ -619,7 +627,7 @@ def q_sql_table_function(spark, d):
 # --- streams ---------------------------------------------------------------------------------------------------------
 @query("q_stream_running", f"WITH {S.one_scan_ctes(S.table_of('events', ['event_type'], v='value'), ['event_type'], 0.01, 'x')} SELECT k0 AS event_type, {ONE_SQL} FROM x")
 def q_stream_running(spark, d):
-    return running.running_mad(running.read_events(spark, d), "value", 0.01, shared_folder(spark, "stream"), ["event_type"]).select("event_type", *ONE)
+    return running.running_mad(running.read_events(spark, d), "value", 0.01, shared_folder(spark, "stream"), ["event_type"]).select("event_type", *one_scan_columns())
 
 
 @query("q_stream_tumbling", f"WITH {S.one_scan_ctes('SELECT CAST(ts AS DATE) AS k0, value AS v FROM events WHERE CAST(ts AS DATE) < (SELECT max(CAST(ts AS DATE)) FROM events)', ['day'], 0.01, 'x')} SELECT strftime(k0, '%Y-%m-%d') AS day, n, round(mad, 4) AS mad, round(bound, 6) AS bound FROM x")
