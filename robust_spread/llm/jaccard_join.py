@@ -35,10 +35,10 @@ VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
 FLUSH_ROWS, BUCKET_ROWS = 1 << 19, 1 << 19
 FILTER_BITS = 24
 MOST_CLASHES = 100_000
-ROUNDS, HEADS = 3, 8
+ROUNDS, HEADS = 3, 6
 
 #: 64-bit words of a set's bitmap. Every bit that one set has and the other lacks is a shingle that they do not share.
-BITMAP = 16
+BITMAP = 32
 #: Groups of more classes compare bitmaps before a pair is made.
 LARGE = 12
 
@@ -58,16 +58,16 @@ def _overlap_needed(x: str, y: str) -> str:
     return f"({both} - greatest({rest(x)}, {rest(y)}))"
 
 
-def _bitmaps(values: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
-    bit = values >> np.uint64(54)
-    word, one = bit >> np.uint64(6), np.uint64(1) << (bit & np.uint64(63))
-    some = np.diff(bounds) > 0
-    out = []
-    for w in range(BITMAP):
-        of = np.zeros(len(some), np.uint64)
-        if some.any():
-            of[some] = np.bitwise_or.reduceat(np.where(word == w, one, np.uint64(0)), bounds[:-1][some])
-        out.append(of)
+def _bitmaps(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """(sets, BITMAP) words; shingles ascend within a set and bits with them, so each word is one run."""
+    n = np.diff(bounds)
+    out = np.zeros((len(n), BITMAP), np.uint64)
+    if len(values):
+        bit = values >> np.uint64(64 - (64 * BITMAP).bit_length() + 1)
+        word = (bit >> np.uint64(6)).astype(np.int64)
+        of = np.repeat(np.arange(len(n)), n) * BITMAP + word
+        start = np.flatnonzero(np.concatenate(([True], of[1:] != of[:-1])))
+        out.ravel()[of[start]] = np.bitwise_or.reduceat(np.uint64(1) << (bit & np.uint64(63)), start)
     return out
 
 
@@ -110,7 +110,7 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch, values, bounds, one, two in _sets(batches):
         n = np.diff(bounds)
         none = pa.nulls(len(n), pa.int64())
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32()), *[pa.array(_as_long(b)) for b in _bitmaps(values, bounds)]], names)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32()), *[pa.array(_as_long(np.ascontiguousarray(b))) for b in _bitmaps(values, bounds).T]], names)
         for i, c in enumerate(one.tolist()):
             if n[i] and c not in seen:
                 seen.add(c)
@@ -414,9 +414,9 @@ class Join:
         they share, and those below l go. Large groups so give each member a few candidates, small ones every pair.
         """
         placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        orders = [F.min_by(F.struct("cls", "comp"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
+        orders = [F.min_by(F.struct("cls", "comp", "n"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
         heads = placed.groupBy("g").agg(F.array_distinct(F.array(*orders)).alias("heads"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high")
-        others = F.filter("heads", lambda h: h["comp"] != F.col("comp"))
+        others = F.filter("heads", lambda h: (h["comp"] != F.col("comp")) & (100 * F.least(h["n"], F.col("n")) >= SHARE * F.greatest(h["n"], F.col("n"))))
         headed = placed.join(heads, "g").select("cls", "times", F.explode(others).alias("h")).groupBy("cls", F.col("h.cls").alias("other")).agg(F.sum("times").alias("times"))
         rank = F.row_number().over(Window.partitionBy("cls").orderBy(F.col("times").desc(), "other"))
         pairs = headed.withColumn("r", rank).filter(F.col("r") <= HEADS).select(F.least("cls", "other").alias("a"), F.greatest("cls", "other").alias("b")).distinct()
@@ -440,10 +440,12 @@ class Join:
         pairs = few.alias("x").join(few.alias("y"), F.expr(apart)).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))
         bits = [f"b{i}" for i in range(BITMAP)]
         many = placed.filter(F.col("d") > LARGE)
-        maps = rows.join(many.select("cls").distinct(), "cls", "left_semi").groupBy("cls").agg(*[F.first(b).alias(b) for b in bits])
+        maps = rows.join(many.select("cls").distinct(), "cls", "left_semi").groupBy("cls").agg(*[F.first(b).alias(b) for b in bits]).withColumn("bits", F.expr(" + ".join(f"bit_count({b})" for b in bits)))
         many = many.join(maps, "cls")
-        lost = lambda s, t: " + ".join(f"bit_count({s}.{b} & ~{t}.{b})" for b in bits)
-        room = f"100 * (x.n - ({lost('x', 'y')})) >= {SHARE} * (y.n + ({lost('x', 'y')})) AND 100 * (y.n - ({lost('y', 'x')})) >= {SHARE} * (x.n + ({lost('y', 'x')}))"
+        # of a set's n shingles those whose bit the other lacks are lost: at most n - bits + common bits are shared
+        common = " + ".join(f"bit_count(x.{b} & y.{b})" for b in bits)
+        least = lambda s, t: f"{SHARE} * {t}.n - 100 * {s}.n + {SHARE + 100} * {s}.bits"
+        room = f"{SHARE + 100} * ({common}) >= greatest({least('x', 'y')}, {least('y', 'x')})"
         pairs = pairs.unionByName(many.alias("x").join(many.alias("y"), F.expr(f"{apart} AND {room}")).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))).distinct()
         pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
         return self._counted(written(pairs, self.folder, "rest"), groups)
