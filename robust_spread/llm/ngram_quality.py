@@ -22,7 +22,10 @@ SYMBOLS, GRAMS = 1 << BITS, 1 << (BITS * ORDER)
 BATCH_BYTES = 2 << 20
 #: Trusted texts the model is fitted on at most: their ids are broadcast, 8 bytes each.
 MOST_TRUSTED = 200_000
-QUANTILE, SLACK = 0.995, 1.02
+QUANTILE, SLACK = 0.995, 1.03
+#: Of the trusted texts one in HELD is not fitted on but sets thresholds: texts that a model has seen score too well. A
+#: language with fewer such texts than ENOUGH takes its own median, but the tail above it from all languages.
+HELD, ENOUGH = 5, 200
 #: Punctuation that has a class of its own.
 MARKS = "., ;:!?'\"-()/|*$%&#+=_@<>".replace(" ", "")
 
@@ -164,22 +167,26 @@ def trusted_ids(labels: DataFrame) -> DataFrame:
 
 
 def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, slack: float) -> tuple[np.ndarray, DataFrame, dict, float | None]:
-    """(table, scores of all docs, threshold by language, threshold of all)."""
-    ids = written(trusted_ids(labels), folder, "trusted")
-    table = train(docs.join(F.broadcast(ids), "doc_id", "left_semi"), folder)
+    """(table, scores of all docs, threshold by language, threshold of other languages)."""
+    ids = written(trusted_ids(labels).withColumn("held", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(HELD)) == 0), folder, "trusted")
+    table = train(docs.join(F.broadcast(ids.filter("NOT held").select("doc_id")), "doc_id", "left_semi"), folder)
     scores = written(score(docs, table), folder, "scores")
     drop_shuffle_files(docs.sparkSession)
-    known = scores.join(F.broadcast(ids), "doc_id", "left_semi").filter("perplexity IS NOT NULL")
-    cut = F.percentile_approx("perplexity", quantile, 10_000) * slack
-    limits = {r.lang: r.t for r in known.groupBy("lang").agg(cut.alias("t")).collect()}  # a row per language
-    return table, scores, limits, known.agg(cut.alias("t")).first().t
+    known = scores.filter("perplexity IS NOT NULL").join(F.broadcast(ids.filter("held").select("doc_id")), "doc_id", "left_semi")
+    tail = lambda c: F.percentile_approx(c, quantile, 10_000)
+    own = known.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.percentile_approx("perplexity", 0.5, 10_000).alias("median"), tail("perplexity").alias("own"))
+    own = written(own, folder, "by_language")  # a row per language
+    ratio = known.alias("k").join(F.broadcast(own).alias("o"), F.expr("k.lang <=> o.lang")).agg(tail(F.col("perplexity") / F.col("median")).alias("r")).first().r
+    limits = {r.lang: slack * (r.own if r.n >= ENOUGH else r.median * ratio) for r in own.collect()}
+    of_all = known.agg(tail("perplexity").alias("t")).first().t
+    return table, scores, limits, None if of_all is None else of_all * slack
 
 
 def classify(docs: DataFrame, labels: DataFrame, folder: str | None = None, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
     """doc_id, lang, n_symbols, perplexity, threshold, kept of each row of docs (doc_id, lang, text).
 
-    The threshold of a language is slack times the quantile of its trusted texts' perplexities; a language without any, and
-    a null language that has none, take that of all. Null and empty texts have no perplexity and are kept, as is everything
+    The threshold of a language is slack times the quantile of its held trusted texts' perplexities; a language without any,
+    and a null language that has none, take that of all. Null and empty texts have no perplexity and are kept, as is everything
     if nothing is trusted. Rows that repeat are scored alike; other columns are not read.
     """
     spark = docs.sparkSession
