@@ -12,6 +12,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -65,20 +66,23 @@ def grams(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def _count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(GRAMS, np.uint32)
-    some = False
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def merged() -> tuple[np.ndarray, np.ndarray]:
+        at, where = np.unique(np.concatenate([h[0] for h in held]), return_inverse=True)
+        return at, np.bincount(where, weights=np.concatenate([h[1] for h in held])).astype(np.int64)
+
     for batch in sliced(batches, "text", BATCH_BYTES):
         data, offsets = string_buffers(batch.column("text"))
         if len(data):
-            at, n = np.unique(grams(data, offsets), return_counts=True)
-            total[at] += n.astype(np.uint32)
-            some = True
-    if some:
-        at = np.flatnonzero(total)
+            held.append(np.unique(grams(data, offsets), return_counts=True))
+            if sum(len(h[0]) for h in held) > 2_000_000:
+                held = [merged()]
+    if held:
+        at, n = merged()
         for low in range(0, len(at), 500_000):
-            a = at[low : low + 500_000]
-            yield pa.RecordBatch.from_arrays([pa.array(a.astype(np.int32)), pa.array(total[a].astype(np.int64))], ["g", "c"])
-    del total
+            yield pa.RecordBatch.from_arrays([pa.array(at[low : low + 500_000].astype(np.int32)), pa.array(n[low : low + 500_000])], ["g", "c"])
+    held = []
     release_memory()
 
 
@@ -153,9 +157,13 @@ def _score(batches: Iterable[pa.RecordBatch], table: np.ndarray) -> Iterator[pa.
     release_memory()
 
 
-def score(docs: DataFrame, table: np.ndarray) -> DataFrame:
+def sent_table(spark: SparkSession, table: np.ndarray) -> Broadcast:
+    """The table as half-precision numbers: 32 MB for every task."""
+    return spark.sparkContext.broadcast(table.astype(np.float16))
+
+
+def score(docs: DataFrame, sent: Broadcast) -> DataFrame:
     """doc_id, lang, n_symbols, perplexity (null for an empty text)."""
-    sent = docs.sparkSession.sparkContext.broadcast(table)
     rows = docs.select("doc_id", "lang", "text").mapInArrow(lambda b: _score(b, sent.value), "doc_id long, lang string, n_symbols long, nll double")
     return rows.select("doc_id", "lang", "n_symbols", F.exp(F.col("nll") / F.nullif("n_symbols", F.lit(0))).alias("perplexity"))
 
@@ -166,10 +174,11 @@ def trusted_ids(labels: DataFrame) -> DataFrame:
     return good.orderBy(F.xxhash64("doc_id"), "doc_id").limit(MOST_TRUSTED)
 
 
-def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, slack: float) -> tuple[np.ndarray, DataFrame, dict, float | None]:
-    """(table, scores of all docs, threshold by language, threshold of other languages)."""
+def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, slack: float) -> tuple[Broadcast, DataFrame, dict, float | None]:
+    """(sent table, scores of all docs, threshold by language, threshold of other languages)."""
     ids = written(trusted_ids(labels).withColumn("held", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(HELD)) == 0), folder, "trusted")
     table = train(docs.join(F.broadcast(ids.filter("NOT held").select("doc_id")), "doc_id", "left_semi"), folder)
+    table = sent_table(docs.sparkSession, table)
     scores = written(score(docs, table), folder, "scores")
     drop_shuffle_files(docs.sparkSession)
     known = scores.filter("perplexity IS NOT NULL").join(F.broadcast(ids.filter("held").select("doc_id")), "doc_id", "left_semi")
@@ -190,7 +199,8 @@ def classify(docs: DataFrame, labels: DataFrame, folder: str | None = None, quan
     if nothing is trusted. Rows that repeat are scored alike; other columns are not read.
     """
     spark = docs.sparkSession
-    _, scores, limits, of_all = fit(docs, labels, folder or shared_folder(spark, "ngram_quality"), quantile, slack)
+    sent, scores, limits, of_all = fit(docs, labels, folder or shared_folder(spark, "ngram_quality"), quantile, slack)
+    sent.unpersist()  # the scores are in files
     by_lang = spark.createDataFrame(list(limits.items()), "lang string, own double")
     rows = scores.alias("s").join(F.broadcast(by_lang).alias("l"), F.expr("s.lang <=> l.lang"), "left")
     limit = F.coalesce("l.own", F.lit(of_all).cast("double"))
@@ -207,8 +217,7 @@ def _keep(batches: Iterable[pa.RecordBatch], table: np.ndarray, limits: dict, of
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: the rows that the classifier keeps, dropped where they are scored, without a join."""
-    table, _, limits, of_all = fit(docs, load(spark, sf_dir, "labels"), shared_folder(spark, "ngram_quality"), QUANTILE, SLACK)
-    sent = spark.sparkContext.broadcast(table)
+    sent, _, limits, of_all = fit(docs, load(spark, sf_dir, "labels"), shared_folder(spark, "ngram_quality"), QUANTILE, SLACK)
     return docs.mapInArrow(lambda b: _keep(b, sent.value, limits, of_all), docs.schema)
 
 
