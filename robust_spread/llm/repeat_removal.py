@@ -23,8 +23,10 @@ from .common import drop_shuffle_files, load, n_partitions, release_memory, shar
 from .shingles import _powers, mix
 
 LENGTH, GRAM, QGRAM = 200, 32, 8
-BATCH_BYTES, FLUSH_ROWS, BUCKET_BYTES = 1 << 20, 1 << 18, 64 << 20
+BATCH_BYTES, FLUSH_ROWS, BUCKET_BYTES = 1 << 20, 1 << 18, 32 << 20
 SORT_BYTES = 4 << 20
+#: Rows that need no bucket are dealt out over so many.
+LANES = 4096
 PLACE_BITS = np.uint64(28)
 NULL_ID = -(1 << 63)
 _BYTE = np.random.default_rng(5).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
@@ -111,7 +113,7 @@ def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.Reco
         first = np.concatenate(([True], group[1:] != group[:-1]))
         cover = order[many]
         if len(cover):  # equal stretches of one task: repeated as a whole, and one of them stands for all
-            lane = -1 - (np.arange(len(cover)) % n_buckets)
+            lane = -1 - (np.arange(len(cover)) % LANES)
             yield pa.RecordBatch.from_arrays([pa.array(lane.astype(np.int32)), pa.nulls(len(cover), pa.binary()), pa.array(di[doc[cover]]), pa.array(dt[doc[cover]]), pa.array(lo[cover].astype(np.int32)), pa.array((lo[cover] + n[cover] + LENGTH).astype(np.int32))], names)
         keep = order[first]
         rows = {"g": g[keep], "x": x[keep], "lo": lo[keep], "n": n[keep], "whole": many[first], "doc": doc[keep]}
@@ -303,9 +305,9 @@ def repeated_spans(docs: DataFrame, folder: str) -> DataFrame:
     found = written(found, folder, "found")
     drop_shuffle_files(spark)
     asks = found.filter("g IS NOT NULL").groupBy("id", "t").agg(F.collect_list(F.struct("g", "lo", "hi", "whole")).alias("asks"))
-    # a row that repeats is asked once: its repeats are repeated as a whole
+    # rows that repeat are cut alike; what they hold is repeated as a whole, so that their number changes nothing
     texts = rows.select("id", "t", "text").join(asks, ["id", "t"])
-    cut = texts.mapInArrow(_cut, "g long, id long, t long, lo int, whole boolean, data binary").dropDuplicates(["g", "id", "t", "lo"])
+    cut = texts.mapInArrow(_cut, "g long, id long, t long, lo int, whole boolean, data binary")
     sorted_ = written(cut.repartition(parts, "g").sortWithinPartitions("g").mapInArrow(_sort, "id long, t long, lo int, hi int"), folder, "sorted")
     drop_shuffle_files(spark)
     return found.filter("g IS NULL").select("id", "t", "lo", "hi").unionByName(sorted_)
