@@ -266,12 +266,15 @@ class Segmenter:
                 options = self._list(p[i], n)
                 grown = [(loss + options[0][0] - s, (*c, (i, ids)) if j else c) for loss, c in kept for j, (s, ids) in enumerate(options)]
                 kept = heapq.nsmallest(n, grown, key=lambda x: x[0])
-            total, paths = float(scores[at:end].sum()), []
+            total, paths, data = float(scores[at:end].sum()), [], b"".join(best)
+            size = np.fromiter(map(len, best), np.int64, len(best))
+            begin = np.cumsum(size) - size
             for loss, choice in kept:
-                ids = best.copy()
-                for i, x in choice:
-                    ids[i] = x
-                paths.append((total - loss, b"".join(ids)))
+                parts, done = [], 0
+                for i, x in sorted(choice):
+                    parts += [data[done : begin[i]], x]
+                    done = begin[i] + size[i]
+                paths.append((total - loss, b"".join([*parts, data[done:]])))
             out.append(paths)
             at = end
         return out
