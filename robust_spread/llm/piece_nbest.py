@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import load, release_memory, sliced
+from .common import load, no_cycle_search, release_memory, sliced
 from .shingles import mix
 
 SPACE, N_BEST, BATCH_BYTES = "▁", 4, 2 << 20
@@ -240,6 +240,10 @@ class Segmenter:
 
     def __call__(self, texts: list[str], n: int = N_BEST) -> list[list[tuple[float, bytes]]]:
         """The n best paths of each text: (score, ids as little-endian 16-bit numbers); one empty path for an empty text."""
+        with no_cycle_search():
+            return self._paths(texts, n)
+
+    def _paths(self, texts: list[str], n: int) -> list[list[tuple[float, bytes]]]:
         parts = [WORDS(marked(x)) for x in texts]
         flat = [w for p in parts for w in p]
         got = list(map(self.old.get, flat))

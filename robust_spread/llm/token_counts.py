@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import load, sliced
+from .common import load, no_cycle_search, sliced
 
 CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
 #: White space as the pre-tokeniser of byte-level BPE knows it.
@@ -89,6 +89,10 @@ class Encoder:
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian 32-bit numbers."""
+        with no_cycle_search():
+            return self._ids(texts)
+
+    def _ids(self, texts: list[str]) -> list[bytes]:
         whole = [any(s in x for s in self.special) for x in texts]
         parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
         flat = list(chain.from_iterable(parts))
