@@ -18,4 +18,7 @@ def spark(tmp_path_factory):
         .getOrCreate()
     )
     s.sparkContext.setLogLevel("ERROR")
+    from robust_spread.sources.shared import ship
+
+    ship(s)
     return s
