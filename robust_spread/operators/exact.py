@@ -66,3 +66,18 @@ def _by_rank(rows: DataFrame) -> DataFrame:
         return spark.createDataFrame([], "n long, median double, mad double")
     _, mad = element_of_rank(rows.select(F.abs(F.col("v") - F.lit(median)).alias("v")), folder, "deviations")
     return spark.createDataFrame([(n, median, mad)], "n long, median double, mad double")
+
+
+def exact_small_groups(df: DataFrame, col: str, by: Sequence[str], most: int = 10_000) -> DataFrame:
+    """Per group of at most most values: n, median, mad, from the group's sorted array; larger groups are left out.
+
+    For very many tiny groups, where a sketch has no fewer rows than the data. The bound keeps every array small.
+    """
+    rows = normalise(df, col, by)
+    ks = keys(rows)
+    small = rows.groupBy(*ks).agg(F.count("v").alias("n")).filter(F.col("n") <= most)
+    on = " AND ".join(f"r.{k} <=> s.{k}" for k in ks)
+    held = rows.alias("r").join(small.alias("s"), F.expr(on)).groupBy(*[F.col(f"r.{k}").alias(k) for k in ks]).agg(F.sort_array(F.collect_list("v")).alias("a"))
+    middle = lambda a: F.element_at(a, F.floor((F.size(a) + 1) / 2).cast("int"))
+    held = held.withColumn("median", middle(F.col("a"))).withColumn("d", F.sort_array(F.transform("a", lambda x: F.abs(x - F.col("median")))))
+    return named(held.select(*ks, F.size("a").cast("long").alias("n"), "median", middle(F.col("d")).alias("mad")), by)

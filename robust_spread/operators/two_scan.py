@@ -12,6 +12,7 @@ from ..functions.columns import bucket_high, bucket_index, bucket_low, bucket_si
 from ..functions.kernel import alpha_of, ln_gamma
 from ..sources.shared import shared_folder, written
 from ..sources.tables import normalise
+from .exact import exact_small_groups
 from .scan import RESULT, finish, named
 from .sketch import bucket_counts, collapse, keys, merge_sketches, nested
 
@@ -168,3 +169,11 @@ def _second(found: DataFrame, plan: DataFrame, eps: float, scans: int) -> DataFr
     else:
         rows = found.crossJoin(F.broadcast(rest))
     return rows.withColumn("scans", F.lit(scans)).withColumn("guaranteed", F.col("bound") <= eps * (1 + 1e-9)).select(*by, *OUT)
+
+
+def mad_mixed(df: DataFrame, col: str, eps: float, by: Sequence[str], small: int = 1_000) -> DataFrame:
+    """Keys, n, mad, bound, branch: exact (bound 0, branch 'x') for groups of at most small values, two scans for others."""
+    exact = exact_small_groups(df, col, by, small).select(*by, "n", "mad", F.lit(0.0).alias("bound"), F.lit("x").alias("branch"))
+    held = exact.select(*[F.col(k).alias(f"h_{k}") for k in by])
+    rest = df.join(held, F.expr(" AND ".join(f"{k} <=> h_{k}" for k in by)), "left_anti")
+    return mad_two_scan(rest, col, eps, by).select(*by, "n", "mad", "bound", "branch").unionByName(exact)

@@ -70,6 +70,20 @@ def q_exact_mad_rank(spark, d):
     return exact.exact_mad(load(spark, d, "lineitem"), "l_extendedprice", engine="rank").select("n", r("median"), r("mad"))
 
 
+@query("q_exact_small_groups", f"WITH {S.exact_ctes(S.table_of('orders', ['o_custkey'], v='o_totalprice'), ['o_custkey'], 'x')} SELECT k0 AS o_custkey, n, round(median, 4) AS median, round(mad, 4) AS mad FROM x WHERE n <= 12")
+def q_exact_small_groups(spark, d):
+    return exact.exact_small_groups(load(spark, d, "orders"), "o_totalprice", ["o_custkey"], 12).select("o_custkey", "n", r("median"), r("mad"))
+
+
+_MIXED = S.table_of("part", ["p_type", "p_brand"], v="p_size")
+
+
+@query("q_mad_mixed", f"WITH {S.exact_ctes(_MIXED, ['p_type', 'p_brand'], 'e')}, {S.two_scan_ctes(_MIXED, ['p_type', 'p_brand'], 0.05, 't')} SELECT e.k0 AS p_type, e.k1 AS p_brand, e.n, round(CASE WHEN e.n <= 12 THEN e.mad ELSE t.mad END, 4) AS mad, round(CASE WHEN e.n <= 12 THEN 0.0 ELSE t.bound END, 6) AS bound, CASE WHEN e.n <= 12 THEN 'x' ELSE t.branch END AS branch FROM e JOIN t ON {S.same(['p_type', 'p_brand'], 'e', 't')}")
+def q_mad_mixed(spark, d):
+    found = two_scan.mad_mixed(load(spark, d, "part"), "p_size", 0.05, ["p_type", "p_brand"], 12)
+    return found.select("p_type", "p_brand", "n", r("mad"), r("bound", 6), "branch")
+
+
 _FLAG = S.table_of("lineitem", ["l_returnflag"], v="l_extendedprice")
 _SKETCH = S.sketch_sql(f"({_FLAG})", ["l_returnflag"], repr(ln_gamma(0.01)))
 

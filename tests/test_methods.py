@@ -196,3 +196,12 @@ def test_types(spark):
     df = spark.sql("SELECT DATE'2024-01-02' AS d, CAST(3.5 AS DECIMAL(9,2)) AS m, INTERVAL '1 02:00:00' DAY TO SECOND AS i, 7 AS n")
     row = df.select(tables.as_double(df, "d", "2024-01-01").alias("d"), tables.as_double(df, "m").alias("m"), tables.as_double(df, "i").alias("i"), tables.as_double(df, "n").alias("n")).first()
     assert tuple(row) == (86400.0, 3.5, 93600.0, 7.0)
+
+
+@pytest.mark.parametrize("kind", ["csv", "json", "orc", "parquet"])
+def test_files_of_other_kinds(spark, tmp_path, kind):
+    e = tables.events(spark, SF).select("event_id", "value")
+    path = f"{tmp_path}/{kind}"
+    e.write.format(kind).options(**({"header": "true"} if kind == "csv" else {})).save(path)
+    back = tables.read_any(spark, path, kind, "event_id long, value double", **({"header": "true"} if kind == "csv" else {}))
+    assert one(scan.mad_one_scan(back, "value", 0.01)) == one(scan.mad_one_scan(e, "value", 0.01))
