@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import ctypes
 import gc
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from contextlib import contextmanager
 
 import numpy as np
@@ -84,3 +84,18 @@ def no_cycle_search() -> Iterator[None]:
     finally:
         if was:
             gc.enable()
+
+
+_HELD: dict[str, Callable[[], None]] = {}
+
+
+def claim_memory(owner: str, clear: Callable[[], None] | None = None) -> None:
+    """Called at the start of a task: drops what tasks of other owners have left in this worker's memory, such as word
+    tables, and says how to drop what this one will leave. Workers serve one operator after another."""
+    others = [k for k in _HELD if k != owner]
+    for k in others:
+        _HELD.pop(k)()
+    if others:
+        release_memory()
+    if clear:
+        _HELD[owner] = clear

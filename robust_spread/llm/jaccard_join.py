@@ -20,9 +20,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, written
+from .common import claim_memory, drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, written
 from .components import merge_components
-from .shingles import WORDS, mix, shingle_sets
+from .shingles import WORDS, _powers, mix, shingle_sets
 
 SHARE = 75
 BATCH_BYTES = 1 << 20
@@ -89,6 +89,7 @@ def _classes(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.nda
 
 
 def _sets(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple]:
+    claim_memory("shingles", _powers.cache_clear)
     for batch in sliced(batches, "text", BATCH_BYTES):
         values, bounds = shingle_sets(*string_buffers(batch.column("text")), WORDS)
         yield batch, values, bounds, *_classes(values, bounds)

@@ -16,7 +16,7 @@ from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import drop_shuffle_files, load, release_memory, shared_folder, sliced, string_buffers, written
+from .common import claim_memory, drop_shuffle_files, load, release_memory, shared_folder, sliced, string_buffers, written
 
 ORDER, BITS = 4, 6
 SYMBOLS, GRAMS = 1 << BITS, 1 << (BITS * ORDER)
@@ -66,6 +66,7 @@ def grams(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def _count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    claim_memory("quality")
     held: list[tuple[np.ndarray, np.ndarray]] = []
 
     def merged() -> tuple[np.ndarray, np.ndarray]:
@@ -146,6 +147,7 @@ def train(trusted: DataFrame, folder: str) -> np.ndarray:
 
 
 def _score(batches: Iterable[pa.RecordBatch], table: np.ndarray) -> Iterator[pa.RecordBatch]:
+    claim_memory("quality")
     for batch in sliced(batches, "text", BATCH_BYTES):
         data, offsets = string_buffers(batch.column("text"))
         n = np.diff(offsets)

@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import load, no_cycle_search, release_memory, sliced
+from .common import claim_memory, load, no_cycle_search, release_memory, sliced
 from .shingles import mix
 
 SPACE, N_BEST, BATCH_BYTES = "▁", 4, 2 << 20
@@ -213,7 +213,7 @@ def pieces(name: str) -> Pieces:
 class Segmenter:
     """Segments texts with a bounded memory of words: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 200_000, most_old: int = 300_000):
+    def __init__(self, name: str, most_young: int = 150_000, most_old: int = 250_000):
         self.pieces, self.most_young, self.most_old = pieces(name), most_young, most_old
         self.young: dict = {}
         self.old: dict = {}
@@ -289,7 +289,13 @@ def segmenter(name: str) -> Segmenter:
     return Segmenter(name)
 
 
+def _forget() -> None:
+    segmenter.cache_clear()
+    pieces.cache_clear()
+
+
 def _digest(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa.RecordBatch]:
+    claim_memory("words", _forget)
     seg = segmenter(name)
     for batch in sliced(batches, "text", BATCH_BYTES):
         texts = [x or "" for x in batch.column("text").to_pylist()]
@@ -315,6 +321,7 @@ def segment(docs: DataFrame, name: str = "piece_bpe_32k.model", n: int = N_BEST)
 
 
 def _encode(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa.RecordBatch]:
+    claim_memory("words", _forget)
     seg = segmenter(name)
     for batch in sliced(batches, "text", BATCH_BYTES):
         paths = seg([x or "" for x in batch.column("text").to_pylist()], n)

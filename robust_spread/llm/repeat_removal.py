@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, text_or_empty, written
+from .common import claim_memory, drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, text_or_empty, written
 from .shingles import _powers, mix
 
 LENGTH, GRAM, QGRAM = 200, 32, 8
@@ -103,6 +103,7 @@ def _repeated(g: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.RecordBatch]:
     names = [c.split()[0] for c in STRETCHES.split(", ")]
     shift = np.uint64(65 - n_buckets.bit_length())
+    claim_memory("shingles", _powers.cache_clear)
     held, ids, ts, size, docs = [], [], [], 0, 0
 
     def flush() -> Iterator[pa.RecordBatch]:

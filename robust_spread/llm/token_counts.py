@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import load, no_cycle_search, sliced
+from .common import claim_memory, load, no_cycle_search, sliced
 
 CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
 #: White space as the pre-tokeniser of byte-level BPE knows it.
@@ -168,6 +168,7 @@ def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> li
 
 
 def count_batches(batches: Iterable[pa.RecordBatch], name: str, chunk: int, overlap: int, limit: int) -> Iterable[pa.RecordBatch]:
+    claim_memory("chunks", encoder.cache_clear)
     tk, encode = tokenizer(name), encoder(name)
     for batch in sliced(batches, "text", BATCH_BYTES):
         texts = [x or "" for x in batch.column("text").to_pylist()]

@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import drop_shuffle_files, filesystem, load, n_partitions, shared_folder, sliced, text_or_empty, written
+from .common import claim_memory, drop_shuffle_files, filesystem, load, n_partitions, shared_folder, sliced, text_or_empty, written
 from .token_counts import encoder
 
 #: File mark, footer layout (index place and length, filter place and length, entries, ids, mark).
@@ -142,6 +142,7 @@ class ShardReader:
 
 
 def _write_shard(batches: Iterable[pa.RecordBatch], folder: str, name: str, block_bytes: int) -> Iterator[pa.RecordBatch]:
+    claim_memory("chunks", encoder.cache_clear)
     encode = encoder(name)
     task = TaskContext.get()
     uri = f"{folder}/shard-{task.partitionId():06d}-{task.taskAttemptId()}.sst"
