@@ -123,8 +123,8 @@ class Pieces:
         """(best score, gap to the second best, ids of the best) of each word, short ones all at once."""
         out: list = [None] * len(words)
         order = sorted((i for i, w in enumerate(words) if len(w) <= LONG and w), key=lambda i: -len(words[i]))
-        for low in range(0, len(order), 10_000):
-            some = order[low : low + 10_000]
+        for low in range(0, len(order), 3_000):
+            some = order[low : low + 3_000]
             for i, x in zip(some, self._short([words[i] for i in some]), strict=True):
                 out[i] = x
         for i, w in enumerate(words):
@@ -213,7 +213,7 @@ def pieces(name: str) -> Pieces:
 class Segmenter:
     """Segments texts with a bounded memory of words: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 150_000, most_old: int = 250_000):
+    def __init__(self, name: str, most_young: int = 120_000, most_old: int = 200_000):
         self.pieces, self.most_young, self.most_old = pieces(name), most_young, most_old
         self.young: dict = {}
         self.old: dict = {}
