@@ -21,12 +21,10 @@ from .common import claim_memory, drop_shuffle_files, load, release_memory, shar
 ORDER, BITS = 4, 6
 SYMBOLS, GRAMS = 1 << BITS, 1 << (BITS * ORDER)
 BATCH_BYTES = 2 << 20
-#: Trusted texts the model is fitted on at most: their ids are broadcast, 8 bytes each.
-MOST_TRUSTED = 200_000
 QUANTILE, SLACK = 0.995, 1.03
-#: Of the trusted texts one in HELD is not fitted on but sets thresholds: texts that a model has seen score too well. A
-#: language with fewer such texts than ENOUGH takes its own median, but the tail above it from all languages.
-HELD, ENOUGH = 5, 200
+#: Of the trusted texts one in HELD is not fitted on but sets thresholds: texts that a model has seen score too well. The
+#: tail above a language's median is a mean of its own and that of all languages, which counts as PRIOR texts.
+HELD, PRIOR = 5, 200
 #: Punctuation that has a class of its own.
 MARKS = "., ;:!?'\"-()/|*$%&#+=_@<>".replace(" ", "")
 
@@ -171,24 +169,29 @@ def score(docs: DataFrame, sent: Broadcast) -> DataFrame:
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
-    """doc_id of trusted texts: labelled good and not toxic, and of these the MOST_TRUSTED with the least hash of their id."""
-    good = labels.filter("quality = 1 AND coalesce(toxic, 0) = 0 AND doc_id IS NOT NULL").select("doc_id").distinct()
-    return good.orderBy(F.xxhash64("doc_id"), "doc_id").limit(MOST_TRUSTED)
+    """doc_id of all trusted texts: labelled good and not toxic."""
+    return labels.filter("quality = 1 AND coalesce(toxic, 0) = 0 AND doc_id IS NOT NULL").select("doc_id").distinct()
+
+
+def limit_of(n: int, median: float, own: float, ratio: float) -> float:
+    """The quantile of a language with n held texts: its median times the geometric mean of its tail and the common one."""
+    return median * (own / median) ** (n / (n + PRIOR)) * ratio ** (PRIOR / (n + PRIOR))
 
 
 def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, slack: float) -> tuple[Broadcast, DataFrame, dict, float | None]:
     """(sent table, scores of all docs, threshold by language, threshold of other languages)."""
     ids = written(trusted_ids(labels).withColumn("held", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(HELD)) == 0), folder, "trusted")
-    table = train(docs.join(F.broadcast(ids.filter("NOT held").select("doc_id")), "doc_id", "left_semi"), folder)
+    # the list of ids grows with the input, so it is joined by shuffle
+    table = train(docs.select("doc_id", "text").join(ids.filter("NOT held").select("doc_id").hint("merge"), "doc_id", "left_semi"), folder)
     table = sent_table(docs.sparkSession, table)
     scores = written(score(docs, table), folder, "scores")
     drop_shuffle_files(docs.sparkSession)
-    known = scores.filter("perplexity IS NOT NULL").join(F.broadcast(ids.filter("held").select("doc_id")), "doc_id", "left_semi")
+    known = scores.filter("perplexity IS NOT NULL").join(ids.filter("held").select("doc_id").hint("merge"), "doc_id", "left_semi")
     tail = lambda c: F.percentile_approx(c, quantile, 10_000)
     own = known.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.percentile_approx("perplexity", 0.5, 10_000).alias("median"), tail("perplexity").alias("own"))
     own = written(own, folder, "by_language")  # a row per language
     ratio = known.alias("k").join(F.broadcast(own).alias("o"), F.expr("k.lang <=> o.lang")).agg(tail(F.col("perplexity") / F.col("median")).alias("r")).first().r
-    limits = {r.lang: slack * (r.own if r.n >= ENOUGH else r.median * ratio) for r in own.collect()}
+    limits = {r.lang: slack * limit_of(r.n, r.median, r.own, ratio) for r in own.collect()}
     of_all = known.agg(tail("perplexity").alias("t")).first().t
     return table, scores, limits, None if of_all is None else of_all * slack
 
@@ -196,7 +199,7 @@ def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, slack:
 def classify(docs: DataFrame, labels: DataFrame, folder: str | None = None, quantile: float = QUANTILE, slack: float = SLACK) -> DataFrame:
     """doc_id, lang, n_symbols, perplexity, threshold, kept of each row of docs (doc_id, lang, text).
 
-    The threshold of a language is slack times the quantile of its held trusted texts' perplexities; a language without any,
+    The threshold of a language is slack times the quantile of its held trusted texts' perplexities (limit_of); a language without any,
     and a null language that has none, take that of all. Null and empty texts have no perplexity and are kept, as is everything
     if nothing is trusted. Rows that repeat are scored alike; other columns are not read.
     """

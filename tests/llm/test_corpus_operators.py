@@ -227,6 +227,23 @@ def test_classifier_edges(spark):
     assert rows(ngram_quality.classify(docs.filter("false"), some)) == []
 
 
+def test_all_trusted_texts_count(spark, monkeypatch):
+    monkeypatch.setattr(ngram_quality, "MOST_TRUSTED", 3, raising=False)
+    labels = spark.createDataFrame([(k, 1, 0) for k in range(40)] + [(7, 1, 0), (50, 0, 0), (51, 1, 1), (None, 1, 0)], "doc_id long, quality int, toxic int")
+    assert sorted(r["doc_id"] for r in rows(ngram_quality.trusted_ids(labels))) == list(range(40))
+    folder = shared_folder(spark, "t")
+    ngram_quality.classify(documents(spark, [f"text {k} of some words" for k in range(40)]).withColumn("lang", F.lit("en")), labels, folder)
+    fitted = [k for k in range(40) if (k,) in {(r["doc_id"],) for r in rows(spark.read.parquet(f"{folder}/trusted").filter("NOT held"))}]
+    n = sum(len(f"text {k} of some words") for k in fitted)
+    assert 20 < len(fitted) < 40 and spark.read.parquet(f"{folder}/counts").agg(F.sum("c")).first()[0] == n
+
+
+def test_threshold_has_one_rule_at_every_size():
+    at = [ngram_quality.limit_of(n, 4.0, 6.0, 1.2) for n in (1, 2, 50, 199, 200, 201, 10_000_000)]
+    assert at == sorted(at) and at[0] < 4.0 * 1.21 and abs(at[-1] - 6.0) < 1e-3
+    assert max(b / a for a, b in zip(at[3:5], at[4:6], strict=True)) < 1.001
+
+
 # --- op10 ------------------------------------------------------------------------------------------------------------
 def brute_components(docs):
     sets, parent = {}, {}
