@@ -67,8 +67,11 @@ def scan_history(history: DataFrame, ledger: str, rules: tuple = RULES, run: str
     seen = read_seen(spark, ledger, run).groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_set("todo"))).alias("done"))
     todo = blobs.join(seen, "blob", "left").select("blob", "path", F.array_except(every, F.coalesce("done", F.array().cast("array<string>"))).alias("todo")).filter(F.size("todo") > 0)
     todo = written(todo, ledger, f"seen/run={run}")
-    texts = history.select("path", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob")).alias("h")
-    new = texts.join(todo.alias("t"), F.expr("h.path <=> t.path AND h.blob = t.blob")).select("t.blob", "h.text", "t.todo")
+    # a row per path and blob, so one per blob of todo; the join finds both sides dealt alike. Paths whose hashes collide share a text
+    place = F.xxhash64("path", "blob").alias("place")
+    texts = history.select("path", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob")).select(place, "blob", "text")
+    texts = texts.groupBy("place", "blob").agg(F.first("text").alias("text"))
+    new = texts.join(todo.select(place, "blob", "todo"), ["place", "blob"]).select("blob", "text", "todo")
     written(scan(new, rules).dropDuplicates(["blob", "kind", "start", "end"]), ledger, f"findings/run={run}")
     drop_shuffle_files(spark)
     return at
