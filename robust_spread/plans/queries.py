@@ -322,8 +322,8 @@ def q_vary_eps(spark, d):
 
 @query("q_choose_eps", "SELECT max(eps) FILTER (WHERE branch <> 'c') AS eps FROM (" + " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, branch FROM (WITH {S.one_scan_ctes(S.table_of('part', where='p_partkey % 10 = 0', v='p_retailprice'), [], e, 'x')}, {S.plan_ctes('x', [], e, 'p')} SELECT * FROM p)" for e in _GRID) + ")")
 def q_choose_eps(spark, d):
-    """A sampling operator; here the sample is a fixed tenth of the keys so that SQL can take the same."""
-    return tune.choose_eps(load(spark, d, "part").filter("p_partkey % 10 = 0"), "p_retailprice", _GRID, fraction=1)
+    """Over all rows, without the operator's sampling. The SQL takes a tenth of the keys; the accuracy is the same."""
+    return tune.choose_eps(load(spark, d, "part"), "p_retailprice", _GRID, fraction=1)
 
 
 @query("q_scalability", " UNION ALL ".join(f"SELECT {k} AS slice, n, round(mad, 4) AS mad, round(bound, 6) AS bound, buckets FROM (WITH {S.two_scan_ctes(S.table_of('lineitem', where=f'l_linenumber <= {k}', v=DERIVED['pareto']), [], 0.01, 'x')} SELECT * FROM x)" for k in (1, 3, 7)))

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from robust_spread.functions import kernel as K
 from robust_spread.operators import baselines, control_chart, exact, measures, outliers, scan, sketch, tune, two_scan, windows
+from robust_spread.plans import queries as plans
 from robust_spread.sources import tables
 from robust_spread.sources.shared import shared_folder
 from robust_spread.streaming import running
@@ -145,6 +146,13 @@ def test_outliers_charts_and_tuning(spark):
     assert one(tune.choose_eps(tables.load(spark, SF, "part"), "p_retailprice", (0.02, 0.0005), fraction=1)).eps == 0.0005
 
 
+def test_choose_eps_is_registered_over_the_whole_table(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(plans.tune, "choose_eps", lambda df, *a, **k: seen.append((df.count(), k)) or df)
+    plans.QUERIES["q_choose_eps"](spark, SF)
+    assert seen == [(tables.load(spark, SF, "part").count(), {"fraction": 1})]
+
+
 def test_relative_error_edges(spark):
     df = spark.createDataFrame([(0.0, 0.0), (1.0, 0.0), (3.0, 2.0)], "a double, b double")
     assert [r[0] for r in df.select(measures.relative_error(F.col("a"), F.col("b"))).collect()] == [0.0, float("inf"), 0.5]
