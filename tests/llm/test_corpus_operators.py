@@ -166,6 +166,26 @@ def test_leaks_without_rows(spark):
     assert rows(latent_leaks.find_leaks(documents(spark, ["a b c"]), load(spark, SF, "benchmark").filter("false"))) == []
 
 
+def test_basis_is_fitted_on_all_windows(spark, monkeypatch):
+    monkeypatch.setattr(latent_leaks, "MOST_FIT", 2, raising=False)
+    rng = random.Random(6)
+    texts = [" ".join(f"t{k % 8}x{rng.randrange(6)}" for _ in range(60)) for k in range(64)]
+    df = documents(spark, texts)
+    idf = latent_leaks.idf_of(df, shared_folder(spark, "t"))
+    weighted = latent_leaks.basis(df, idf, shared_folder(spark, "t"))
+    latent = weighted[:, : latent_leaks.RANK] / np.where(idf == 0, 1, idf)[:, None]
+    x = []
+    for t in texts:
+        data = np.frombuffer(t.encode(), np.uint8)
+        ids = latent_leaks.word_ids(data, np.array([0, len(data)]))[0]
+        for at in range(0, len(ids), latent_leaks.STEP):
+            v = np.bincount(ids[at : at + latent_leaks.PIECE], minlength=latent_leaks.DIM) * idf
+            x.append(v / np.linalg.norm(v))
+    x = np.array(x)
+    most = (np.linalg.svd(x, compute_uv=False)[: latent_leaks.RANK] ** 2).sum()
+    assert ((x @ latent) ** 2).sum() > 0.9 * most
+
+
 # --- op9 -------------------------------------------------------------------------------------------------------------
 def test_model_sums_to_one_and_equals_a_dictionary_form(spark):
     texts = ["abab abc", "ab ba.\nabc", "Abc 12", None, ""]
