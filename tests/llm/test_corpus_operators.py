@@ -166,6 +166,45 @@ def test_leaks_without_rows(spark):
     assert rows(latent_leaks.find_leaks(documents(spark, ["a b c"]), load(spark, SF, "benchmark").filter("false"))) == []
 
 
+def brute_leaks(docs, items):
+    """Every window of every text: longest common subsequence with the words around it, and the answer's words."""
+    out = set()
+    for d, text in docs:
+        w = text.lower().split()
+        for at in range(0, len(w), latent_leaks.STEP):
+            for i, item in items:
+                a = item.lower().split()
+                n = len(a)
+                b = w[max(0, at - n) : at + latent_leaks.PIECE + n]
+                if len(set(a) & set(b)) >= 0.5 * len(set(a)) and sum(x in b for x in a[-5:]) >= 0.6 * len(a[-5:]):
+                    row = [0] * (len(b) + 1)
+                    for x in a:
+                        new = [0]
+                        for k, v in enumerate(b):
+                            new.append(row[k] + 1 if x == v else max(row[k + 1], new[k]))
+                        row = new
+                    if row[-1] >= 0.8 * n:
+                        out.add((d, i))
+    return out
+
+
+def test_short_items_equal_brute_force(spark):
+    rng = random.Random(5)
+    words = [f"w{k}" for k in range(400)]
+    items = [(n * 10 + k, " ".join(rng.choice(words) for _ in range(n))) for n in range(3, 16) for k in range(2)] + [(1, "w1 w1 w1 w1 w2 w1 w1 w1 w1 w3")]
+    texts = []
+    for _, item in items:
+        for cut in (0, 1):
+            a, body = item.split(), [rng.choice(words) for _ in range(rng.randint(10, 80))]
+            if cut:
+                a.pop(rng.randrange(len(a)))
+            at = rng.randint(0, len(body))
+            texts.append(" ".join(body[:at] + a + body[at:]))
+    benchmark = spark.createDataFrame(items, "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in rows(latent_leaks.find_leaks(documents(spark, texts), benchmark))}
+    assert got == brute_leaks(list(enumerate(texts)), items) and all((2 * k, i) in got for k, (i, _) in enumerate(items))
+
+
 def test_basis_is_fitted_on_all_windows(spark, monkeypatch):
     monkeypatch.setattr(latent_leaks, "MOST_FIT", 2, raising=False)
     rng = random.Random(6)
