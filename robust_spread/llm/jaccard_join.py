@@ -462,9 +462,16 @@ def near_duplicates(docs: DataFrame, folder: str | None = None) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each component the row with the least id stays, and every row without words."""
-    stay = near_duplicates(docs).filter("doc_id IS NULL OR doc_id = component_id").select("doc_id").distinct()
-    return docs.alias("d").join(stay.alias("s"), F.expr("d.doc_id <=> s.doc_id"), "left_semi")
+    """Pipeline stage: of each component one row stays, and every row without words.
+
+    The row that stays has the least id; null ids come last, and of rows with one id the least hash of the text comes first.
+    """
+    folder = shared_folder(spark, "near_dedup")
+    keyed = written(docs.withColumn("row_key", F.monotonically_increasing_id()), folder, "keyed")
+    found = near_duplicates(keyed.select(F.col("row_key").alias("doc_id"), "text")).select(F.col("doc_id").alias("row_key"), F.col("component_id").alias("comp"))
+    ranks = keyed.select("row_key", F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", F.xxhash64("text").alias("h"), "row_key").alias("r"))
+    stay = found.join(ranks, "row_key").groupBy("comp").agg(F.min("r").alias("r")).select("r.row_key")
+    return keyed.join(stay, "row_key", "left_semi").select(*docs.columns)
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

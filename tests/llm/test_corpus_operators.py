@@ -350,6 +350,14 @@ def test_components_edges(spark):
     assert rows(jaccard_join.near_duplicates(documents(spark, ["a"]).filter("false"))) == []
 
 
+def test_near_dedup_stage_keeps_one_row_per_component(spark):
+    copy, other = "a b c d e f g h", "q r s t u v w"
+    docs = documents(spark, [copy, copy, other, other, copy + " i", None, " ", "", "k l m n o p", "z y x w v"], [None, None, None, 4, None, None, 9, 9, 5, 5])
+    got = sorted((str(r["doc_id"]), str(r["text"])) for r in rows(jaccard_join.stage(spark, docs, SF)))
+    kept = [x for x in got if x[1] in (copy, copy + " i")]
+    assert len(kept) == 1 and [x for x in got if x not in kept] == [("4", other), ("5", "k l m n o p"), ("5", "z y x w v"), ("9", ""), ("9", " "), ("None", "None")]
+
+
 def test_merging_components(spark):
     labels = spark.createDataFrame([(i, i) for i in range(40)], "node long, comp long")
     links = spark.createDataFrame([(i, i + 1) for i in range(0, 18)] + [(30, 25), (25, 39)], "a long, b long")
