@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .common import claim_memory, drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, written
 from .components import merge_components
-from .shingles import WORDS, _powers, mix, shingle_sets
+from .shingles import WORDS, mix, shingle_sets
 
 SHARE = 75
 BATCH_BYTES = 1 << 20
@@ -43,7 +43,8 @@ BITMAP = 32
 LARGE = 12
 
 SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int, " + ", ".join(f"b{i} long" for i in range(BITMAP))
-GROUPS = "g long, cls long, n int, l int, times int, base boolean"
+GROUPS = "g long, cls long, n int, l int, times int, base boolean, pos int"
+GROUP_NAMES = [x.split()[0] for x in GROUPS.split(", ")]
 
 
 def least_overlap(n: np.ndarray) -> np.ndarray:
@@ -58,6 +59,11 @@ def _overlap_needed(x: str, y: str) -> str:
     return f"({both} - greatest({rest(x)}, {rest(y)}))"
 
 
+def _may_link(x: str, y: str) -> str:
+    """SQL: whether the first shingle that two sets share may be this one: all they share then lies from its places on."""
+    return f"{SHARE} * ({x}n + {y}n) <= {SHARE + 100} * least({x}n - {x}pos, {y}n - {y}pos)"
+
+
 def _bitmaps(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     """(sets, BITMAP) words; shingles ascend within a set and bits with them, so each word is one run."""
     n = np.diff(bounds)
@@ -89,7 +95,7 @@ def _classes(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.nda
 
 
 def _sets(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple]:
-    claim_memory("shingles", _powers.cache_clear)
+    claim_memory("shingles")
     for batch in sliced(batches, "text", BATCH_BYTES):
         values, bounds = shingle_sets(*string_buffers(batch.column("text")), WORDS)
         yield batch, values, bounds, *_classes(values, bounds)
@@ -169,30 +175,31 @@ def prefix_and_l(n: int, frequency: np.ndarray) -> tuple[int, int]:
 
 def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -> Iterator[pa.RecordBatch]:
     """Prefix shingles as sorted blobs per bucket; those known to be frequent as rows of their own."""
-    shift, spare = np.uint64(64 - n_buckets.bit_length() + 1), np.uint64(n_buckets.bit_length() - 1)
+    # prefixes hold the least hashes of their sets, so buckets are dealt by low bits
+    spare = np.uint64(n_buckets.bit_length() - 1)
     held, size, seen = [], 0, set()
-    names = ["bucket", "blob", "g", "cls", "n", "l", "base"]
+    names = ["bucket", "blob", "g", "cls", "n", "l", "base", "pos"]
 
     def flush() -> Iterator[pa.RecordBatch]:
-        token, cls, n, l, df, base = (np.concatenate(x) for x in zip(*held, strict=True))
+        token, cls, n, l, df, base, pos = (np.concatenate(x) for x in zip(*held, strict=True))
         often = df > 0
         if often.any():
             k = int(often.sum())
             lane = -1 - (cls[often] % np.uint64(n_buckets)).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([pa.array(lane), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often]), pa.array(base[often])], names)
-        token, cls, n, l, base = (x[~often] for x in (token, cls, n, l, base))
-        bucket = (token >> shift).astype(np.int32) if n_buckets > 1 else np.zeros(len(token), np.int32)
-        at = np.argsort(token)
-        token, cls, n, l, base, bucket = token[at], cls[at], n[at], l[at], base[at], bucket[at]
+            yield pa.RecordBatch.from_arrays([pa.array(lane), pa.nulls(k, pa.binary()), pa.array(_as_long(token[often])), pa.array(_as_long(cls[often])), pa.array(n[often]), pa.array(l[often]), pa.array(base[often]), pa.array(pos[often])], names)
+        token, cls, n, l, base, pos = (x[~often] for x in (token, cls, n, l, base, pos))
+        bucket = (token & np.uint64(n_buckets - 1)).astype(np.int32)
+        at = np.lexsort((token, bucket))
+        token, cls, n, l, base, pos, bucket = token[at], cls[at], n[at], l[at], base[at], pos[at], bucket[at]
         # n and l go once per class and bucket, tokens without the bits that the bucket has
         cut = np.searchsorted(bucket, np.arange(n_buckets + 1))
         rows = []
         for b in np.unique(bucket).tolist():
             s = slice(cut[b], cut[b + 1])
-            rows.append((b, _pack((token[s] << spare) >> np.uint64(17), cls[s], n[s], l[s], base[s])))
+            rows.append((b, _pack((token[s] >> spare) & np.uint64((1 << 47) - 1), cls[s], n[s], l[s], base[s], pos[s])))
         k = len(rows)
         if k:
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(k, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_())]], names)
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary()), *[pa.nulls(k, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.int32())]], names)
 
     for _, values, bounds, one, two in _sets(batches):
         cls, df = order.name(one, two), order.frequency(values)
@@ -207,7 +214,8 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
                 at = np.argsort(f, kind="stable")
                 v, f = v[at], f[at]
             p, l = prefix_and_l(n, f)
-            held.append((v[:p], np.full(p, c, np.uint64), np.full(p, n, np.int32), np.full(p, l, np.int32), f[:p], np.arange(p) <= p - l))
+            place = np.arange(p, dtype=np.int32)
+            held.append((v[:p], np.full(p, c, np.uint64), np.full(p, n, np.int32), np.full(p, l, np.int32), f[:p], place <= p - l, place))
             size += p
         if size >= FLUSH_ROWS:
             yield from flush()
@@ -216,13 +224,16 @@ def _prefixes(batches: Iterable[pa.RecordBatch], order: Order, n_buckets: int) -
         yield from flush()
 
 
-def _pack(token: np.ndarray, cls: np.ndarray, n: np.ndarray, l: np.ndarray, base: np.ndarray) -> bytes:
-    """Rows as columns: counts, 47 bits of each token, in its order, above a bit for base, number of each row's class; then name, n and l
-    of each class."""
+def _pack(token: np.ndarray, cls: np.ndarray, n: np.ndarray, l: np.ndarray, base: np.ndarray, pos: np.ndarray) -> bytes:
+    """Rows as columns: counts, 47 bits of each token, in its order, above a bit for base, place in its set, as far as 16 bits
+    tell, number of each row's class; then name, n and l of each class."""
     low = (token << np.uint64(1) | base).view(np.uint8).reshape(-1, 8)[:, :6]
     names, first, number = np.unique(cls, return_index=True, return_inverse=True)
     width = "<u2" if len(names) < 1 << 16 else "<u4"
-    return b"".join((np.array([len(token), len(names)], "<u8").tobytes(), low.tobytes(), number.astype(width).tobytes(), names.tobytes(), n[first].astype("<i4").tobytes(), l[first].astype("<i4").tobytes()))
+    sizes = np.array([len(token), len(names)], "<u8")
+    place = np.minimum(pos, (1 << 16) - 1).astype("<u2")
+    columns = (sizes, low, place, number.astype(width), names, n[first].astype("<i4"), l[first].astype("<i4"))
+    return b"".join(c.tobytes() for c in columns)
 
 
 def _unpack(blob: bytes) -> tuple[np.ndarray, ...]:
@@ -230,28 +241,31 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, ...]:
     low = np.zeros((k, 8), np.uint8)
     low[:, :6] = np.frombuffer(blob, np.uint8, 6 * k, 16).reshape(k, 6)
     width, at = (2 if m < 1 << 16 else 4), 16 + 6 * k
+    place = np.frombuffer(blob, "<u2", k, at)
+    at += 2 * k
     number = np.frombuffer(blob, f"<u{width}", k, at)
     at += width * k
     names = np.frombuffer(blob, "<u8", m, at)
     at += 8 * m
-    return low.view("<u8").ravel(), names[number], names, np.frombuffer(blob, "<i4", m, at), np.frombuffer(blob, "<i4", m, at + 4 * m)
+    n, l = np.frombuffer(blob, "<i4", m, at), np.frombuffer(blob, "<i4", m, at + 4 * m)
+    return low.view("<u8").ravel(), names[number], place, names, n, l
 
 
 def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
     """Groups of classes that share shingles of one bucket; groups of the same classes are one, with how often it came."""
-    token, cls, names, n, l = (np.concatenate(x) for x in zip(*map(_unpack, blobs), strict=True))
+    token, cls, pos, names, n, l = (np.concatenate(x) for x in zip(*map(_unpack, blobs), strict=True))
     at = np.argsort(token, kind="stable")
-    base, token, cls = (token[at] & np.uint64(1)).astype(bool), token[at] >> np.uint64(1), cls[at]
+    base, token, cls, pos = (token[at] & np.uint64(1)).astype(bool), token[at] >> np.uint64(1), cls[at], pos[at]
     new = np.concatenate(([True], token[1:] != token[:-1]))
     run = np.cumsum(new) - 1
     many = np.bincount(run)[run] > 1
-    token, cls, base = token[many], cls[many], base[many]
+    token, cls, base, pos = token[many], cls[many], base[many], pos[many]
     if not len(token):
         return None
     at = np.lexsort((cls, token))
-    token, cls, base = token[at], cls[at], base[at]
+    token, cls, base, pos = token[at], cls[at], base[at], pos[at]
     own = np.concatenate(([True], (token[1:] != token[:-1]) | (cls[1:] != cls[:-1])))
-    token, cls, base = token[own], cls[own], base[own]
+    token, cls, base, pos = token[own], cls[own], base[own], pos[own]
     start = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
     size = np.diff(np.append(start, len(token)))
     with np.errstate(over="ignore"):
@@ -259,13 +273,16 @@ def _group(blobs: list[bytes]) -> pa.RecordBatch | None:
     members, start, size = members[size > 1], start[size > 1], size[size > 1]
     if not len(members):
         return None
+    # np.unique gives the first of equal groups: the one whose shingle comes first in the order, in all classes alike
+    at = np.argsort(pos[start], kind="stable")
+    members, start, size = members[at], start[at], size[at]
     g, first, times = np.unique(members, return_index=True, return_counts=True)
     start, size = start[first], size[first]
     rows = np.repeat(start - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(size.sum())
     names, where = np.unique(names, return_index=True)
     c = cls[rows]
     of = where[np.searchsorted(names, c)]
-    return pa.RecordBatch.from_arrays([pa.array(_as_long(np.repeat(g, size))), pa.array(_as_long(c)), pa.array(n[of]), pa.array(l[of]), pa.array(np.repeat(times, size).astype(np.int32)), pa.array(base[rows])], ["g", "cls", "n", "l", "times", "base"])
+    return pa.RecordBatch.from_arrays([pa.array(_as_long(np.repeat(g, size))), pa.array(_as_long(c)), pa.array(n[of]), pa.array(l[of]), pa.array(np.repeat(times, size).astype(np.int32)), pa.array(base[rows]), pa.array(pos[rows].astype(np.int32))], GROUP_NAMES)
 
 
 def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -274,7 +291,8 @@ def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         plain = batch.filter(pc.is_null(batch.column("blob")))
         if plain.num_rows:
-            yield pa.RecordBatch.from_arrays([*[plain.column(c) for c in ("g", "cls", "n", "l")], pa.array(np.zeros(plain.num_rows, np.int32)), plain.column("base")], ["g", "cls", "n", "l", "times", "base"])
+            zero = pa.array(np.zeros(plain.num_rows, np.int32))
+            yield pa.RecordBatch.from_arrays([*[plain.column(c) for c in ("g", "cls", "n", "l")], zero, plain.column("base"), plain.column("pos")], GROUP_NAMES)
         batch = batch.filter(pc.is_valid(batch.column("blob")))
         for b, blob in zip(batch.column("bucket").to_pylist(), batch.column("blob"), strict=True):
             if b != bucket and held:
@@ -352,17 +370,17 @@ class Join:
         return rows.select("doc_id", F.when(F.col("n") > 0, cls).alias("cls"), "n", *[f"b{i}" for i in range(BITMAP)])
 
     def groups(self) -> DataFrame:
-        """g, cls, n, l, times, base: classes that share the shingles which g stands for, so many times.
+        """g, cls, n, l, times, base, pos: classes that share the shingles which g stands for, so many times.
 
-        base tells whether the first of them is in the class's prefix for l = 1. Two sets that link share such a shingle, so
-        pairs are made at those alone and counted at all.
+        base tells whether the first of them is in the class's prefix for l = 1, pos how many shingles of the class come
+        before it. Two sets that link share such a shingle, so pairs are made at those alone and counted at all.
         """
         order, n_buckets = self.spark.sparkContext.broadcast(self.order), self.n_buckets
-        made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int, base boolean")
+        made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int, base boolean, pos int")
         parts = max(n_partitions(self.spark), n_buckets)
         found = made.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_groups, GROUPS)
         # a frequent shingle comes with times 0 from each task that met the class; equal groups of several buckets add up
-        once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"), F.max("base").alias("base"))
+        once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"), F.max("base").alias("base"), F.min("pos").alias("pos"))
         return written(once, self.folder, "groups")
 
     def sets(self, classes: DataFrame, name: str) -> DataFrame:
@@ -415,10 +433,11 @@ class Join:
         they share, and those below l go. Large groups so give each member a few candidates, small ones every pair.
         """
         placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
-        orders = [F.min_by(F.struct("cls", "comp", "n"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
+        orders = [F.min_by(F.struct("cls", "comp", "n", "pos"), F.xxhash64("cls", F.lit(turn * HEADS + i))) for i in range(HEADS)]
         heads = placed.groupBy("g").agg(F.array_distinct(F.array(*orders)).alias("heads"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high")
-        others = F.filter("heads", lambda h: (h["comp"] != F.col("comp")) & (100 * F.least(h["n"], F.col("n")) >= SHARE * F.greatest(h["n"], F.col("n"))))
-        headed = placed.join(heads, "g").select("cls", "times", F.explode(others).alias("h")).groupBy("cls", F.col("h.cls").alias("other")).agg(F.sum("times").alias("times"))
+        others = F.filter("heads", lambda h: h["comp"] != F.col("comp"))
+        met = placed.alias("x").join(heads, "g").select("x.*", F.explode(others).alias("y"))
+        headed = met.filter(F.expr(_may_link("", "y."))).select("cls", "times", F.col("y").alias("h")).groupBy("cls", F.col("h.cls").alias("other")).agg(F.sum("times").alias("times"))
         rank = F.row_number().over(Window.partitionBy("cls").orderBy(F.col("times").desc(), "other"))
         pairs = headed.withColumn("r", rank).filter(F.col("r") <= HEADS).select(F.least("cls", "other").alias("a"), F.greatest("cls", "other").alias("b")).distinct()
         pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
@@ -432,11 +451,15 @@ class Join:
         return counted.filter(f"shared >= need AND 100 * small >= {SHARE} * large").select("a", "b")
 
     def _rest(self, groups: DataFrame, labels: DataFrame, tried: DataFrame | None, rows: DataFrame) -> DataFrame:
-        """Every candidate pair between two components; in large groups only pairs whose bitmaps leave room for a link."""
+        """Every candidate pair between two components, made where the first shingle that they share may be.
+
+        Copies with many edits of their own share none before these, so groups of a frequent shingle do not pair them. In
+        large groups the sets' bitmaps must leave room for a link, too.
+        """
         placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
         mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count(F.lit(1)).alias("d")).filter("low <> high").select("g", "d")
-        placed = written(placed.join(mixed, "g").select("g", "cls", "n", "comp", "d"), self.folder, "mixed")
-        apart = f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND 100 * least(x.n, y.n) >= {SHARE} * greatest(x.n, y.n)"
+        placed = written(placed.join(mixed, "g").select("g", "cls", "n", "pos", "comp", "d"), self.folder, "mixed")
+        apart = f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND {_may_link('x.', 'y.')}"
         few = placed.filter(F.col("d") <= LARGE)
         pairs = few.alias("x").join(few.alias("y"), F.expr(apart)).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))
         bits = [f"b{i}" for i in range(BITMAP)]

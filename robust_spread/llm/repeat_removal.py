@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -20,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import claim_memory, drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, text_or_empty, written
-from .shingles import _powers, mix
+from .shingles import mix
 
 LENGTH, GRAM, QGRAM = 200, 32, 8
 BATCH_BYTES, FLUSH_ROWS, BUCKET_BYTES = 1 << 20, 1 << 18, 32 << 20
@@ -29,6 +30,7 @@ SORT_BYTES = 4 << 20
 LANES = 4096
 PLACE_BITS = np.uint64(28)
 NULL_ID = -(1 << 63)
+_BASE = 0x9E3779B97F4A7C15
 _BYTE = np.random.default_rng(5).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
 #: Of each stretch: bucket, cross-task blob of stretches, or a stretch known to be repeated as a whole.
 STRETCHES = "bucket int, blob binary, id long, t long, lo int, hi int"
@@ -38,6 +40,21 @@ COLUMNS = (("g", "<u8"), ("x", "<u8"), ("lo", "<u4"), ("n", "<u2"), ("whole", "u
 SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
 
+@lru_cache(maxsize=1)
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    def table(base: int) -> np.ndarray:
+        out = np.ones(n, np.uint64)
+        size, step = 1, np.uint64(base)
+        while size < n:
+            more = min(size, n - size)
+            np.multiply(out[:more], step, out=out[size : size + more])
+            size, step = size + more, step * step
+        return out
+
+    with np.errstate(over="ignore"):
+        return table(_BASE), table(pow(_BASE, -1, 1 << 64))
+
+
 def stretches(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, ...]:
     """(g, x, first, last, text): hash of the anchor's q-gram, hash of the stretch around it with the anchor's place, first
     and last start of the strings that hold it as their anchor, number of the text. Strings do not cross texts."""
@@ -103,7 +120,7 @@ def _repeated(g: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.RecordBatch]:
     names = [c.split()[0] for c in STRETCHES.split(", ")]
     shift = np.uint64(65 - n_buckets.bit_length())
-    claim_memory("shingles", _powers.cache_clear)
+    claim_memory("stretches", _powers.cache_clear)
     held, ids, ts, size, docs = [], [], [], 0, 0
 
     def flush() -> Iterator[pa.RecordBatch]:

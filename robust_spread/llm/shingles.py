@@ -2,36 +2,23 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 
 WORDS = 5
 _RNG = np.random.default_rng(20240117)
-#: A random number per byte; A-Z share those of a-z. A multiplier per place in a shingle.
-_BYTE = _RNG.integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
-_BYTE[65:91] = _BYTE[97:123]
+#: A random number for each byte at each of a word's first NEAR places; A-Z share those of a-z. A multiplier per place in a
+#: shingle.
+NEAR = 64
+_TABLE = _RNG.integers(0, 1 << 63, (NEAR, 256), np.uint64) * np.uint64(2) + _RNG.integers(0, 2, (NEAR, 256), np.uint64)
+_TABLE[:, 65:91] = _TABLE[:, 97:123]
+_TABLE = _TABLE.ravel()
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
 _PLACE = _RNG.integers(1, 1 << 63, 64, np.uint64) * np.uint64(2) + np.uint64(1)
-_BASE = 0x9E3779B97F4A7C15
 IS_SPACE = np.zeros(256, bool)
 IS_SPACE[[9, 10, 11, 12, 13, 32]] = True
 
 
-@lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    def table(base: int) -> np.ndarray:
-        out = np.ones(n, np.uint64)
-        size, step = 1, np.uint64(base)
-        while size < n:
-            more = min(size, n - size)
-            np.multiply(out[:more], step, out=out[size : size + more])
-            size, step = size + more, step * step
-        return out
-
-    with np.errstate(over="ignore"):
-        return table(_BASE), table(pow(_BASE, -1, 1 << 64))
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     x = x ^ (x >> np.uint64(32))
     x *= np.uint64(0xD6E8FEB86659FD93)
@@ -58,14 +45,25 @@ def word_places(data: np.ndarray, offsets: np.ndarray, between: np.ndarray = IS_
 
 
 def word_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """A 64-bit hash per word; A-Z count as a-z."""
-    size = 1 << max(16, (len(data) + 1).bit_length())
-    power, inverse = _powers(size)
+    """A 64-bit hash per word; A-Z count as a-z. Each byte adds a random number that its place and value choose, so that no
+    pattern of letters makes two words alike, as it can with a polynomial modulo 2^64."""
+    n = len(data)
+    kind = np.int32 if n < 1 << 31 else np.int64
+    origin = np.zeros(n, kind)
+    origin[start] = start
+    place = np.arange(n, dtype=kind) - np.maximum.accumulate(origin)
+    far = np.flatnonzero(place >= NEAR)
+    at = np.minimum(place, NEAR - 1)
+    at <<= 8
+    at += data
+    total = np.empty(n + 1, np.uint64)
+    total[0] = 0
     with np.errstate(over="ignore"):
-        total = np.empty(len(data) + 1, np.uint64)
-        total[0] = 0
-        np.cumsum(_BYTE[data] * power[: len(data)], out=total[1:])
-        return mix((total[end] - total[start]) * inverse[start] + (end - start).astype(np.uint64))
+        part = _TABLE[at]
+        if len(far):
+            part[far] = mix((place[far].astype(np.uint64) << np.uint64(8) | _LOWER[data[far]]) ^ _TABLE[0])
+        np.cumsum(part, out=total[1:])
+        return mix(total[end] - total[start] + (end - start).astype(np.uint64))
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int = WORDS) -> tuple[np.ndarray, np.ndarray]:
