@@ -65,6 +65,29 @@ def sliced(batches: Iterable[pa.RecordBatch], column: str, most_bytes: int) -> I
             low = high
 
 
+#: Bits of a bitmap of keys that tasks are sent, and of one of its pieces.
+KEY_BITS, PIECE_BITS = 1 << 26, 1 << 15
+
+
+def bitmap(rows: DataFrame, bit: Column) -> DataFrame:
+    """k, bits: the places bit of rows, in pieces of PIECE_BITS bits."""
+    places = rows.select(bit.alias("b")).filter("b IS NOT NULL")
+    return places.groupBy(F.expr(f"b DIV {PIECE_BITS}").alias("k")).agg(F.bitmap_construct_agg(F.col("b") % PIECE_BITS).alias("bits"))
+
+
+def possibly(rows: DataFrame, key: Column, keys: DataFrame) -> DataFrame:
+    """Rows whose key may be among keys (key), by a bitmap of 8 MB at most: the others need not be shuffled or sent to Python.
+
+    It only spares work: however many keys there are, no row with one of them is lost, and others may stay. Null keys go.
+    """
+    bit = lambda c: F.pmod(F.xxhash64(c), F.lit(KEY_BITS))
+    pieces = bitmap(keys, F.when(F.col("key").isNotNull(), bit(F.col("key")))).select(F.struct("k", "bits").alias("_piece"))
+    at = rows.select(F.struct(*[rows[c] for c in rows.columns]).alias("_row"), key.alias("_key")).filter("_key IS NOT NULL")
+    met = at.withColumn("_bit", bit(F.col("_key"))).join(F.broadcast(pieces), F.expr(f"_bit DIV {PIECE_BITS} = _piece.k"))
+    byte = f"cast(conv(hex(substring(_piece.bits, cast(_bit % {PIECE_BITS} DIV 8 AS int) + 1, 1)), 16, 10) AS int)"
+    return met.filter(F.expr(f"shiftright({byte}, cast(_bit % 8 AS int)) & 1 = 1")).select("_row.*")
+
+
 def release_memory() -> None:
     """Gives a worker's freed memory back to the system; workers outlive their tasks."""
     pa.default_memory_pool().release_unused()

@@ -17,10 +17,10 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import claim_memory, drop_shuffle_files, load, n_partitions, release_memory, shared_folder, sliced, string_buffers, written
+from .common import claim_memory, drop_shuffle_files, load, n_partitions, possibly, release_memory, shared_folder, sliced, string_buffers, text_or_empty, written
 from .components import merge_components
 from .shingles import WORDS, mix, shingle_sets
 
@@ -33,7 +33,6 @@ MOST_FREQUENT = 1 << 20
 #: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
 VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
 FLUSH_ROWS, BUCKET_ROWS = 1 << 19, 1 << 19
-FILTER_BITS = 24
 MOST_CLASHES = 100_000
 ROUNDS, HEADS = 3, 6
 
@@ -42,7 +41,7 @@ BITMAP = 32
 #: Groups of more classes compare bitmaps before a pair is made.
 LARGE = 12
 
-SCAN = "doc_id long, cls long, check long, n int, prefix int, token long, df int, " + ", ".join(f"b{i} long" for i in range(BITMAP))
+SCAN = "doc_id long, th long, cls long, check long, n int, prefix int, token long, df int, " + ", ".join(f"b{i} long" for i in range(BITMAP))
 GROUPS = "g long, cls long, n int, l int, times int, base boolean, pos int"
 GROUP_NAMES = [x.split()[0] for x in GROUPS.split(", ")]
 
@@ -112,12 +111,12 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = df >= LEAST_LOCAL
         token, df = token[often], df[often]
         none = pa.nulls(len(token), pa.int64())
-        return pa.RecordBatch.from_arrays([none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32)), *[none] * BITMAP], names)
+        return pa.RecordBatch.from_arrays([none, none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32)), *[none] * BITMAP], names)
 
     for batch, values, bounds, one, two in _sets(batches):
         n = np.diff(bounds)
         none = pa.nulls(len(n), pa.int64())
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32()), *[pa.array(_as_long(np.ascontiguousarray(b))) for b in _bitmaps(values, bounds).T]], names)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("th"), pa.array(_as_long(one)), pa.array(_as_long(two)), pa.array(n.astype(np.int32)), pa.array((n - least_overlap(n) + (n > 0)).astype(np.int32)), none, none.cast(pa.int32()), *[pa.array(_as_long(np.ascontiguousarray(b))) for b in _bitmaps(values, bounds).T]], names)
         for i, c in enumerate(one.tolist()):
             if n[i] and c not in seen:
                 seen.add(c)
@@ -306,13 +305,14 @@ def _groups(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     release_memory()
 
 
-def _wanted_sets(batches: Iterable[pa.RecordBatch], order: Order, wanted: bytes) -> Iterator[pa.RecordBatch]:
-    bits, mask, seen = np.unpackbits(np.frombuffer(wanted, np.uint8)), np.uint64((1 << FILTER_BITS) - 1), set()
+def _named_sets(batches: Iterable[pa.RecordBatch], order: Order) -> Iterator[pa.RecordBatch]:
+    seen: set[int] = set()
     for _, values, bounds, one, two in _sets(batches):
         cls = order.name(one, two)
-        got = [i for i in np.flatnonzero(bits[(cls & mask).astype(np.int64)]).tolist() if bounds[i + 1] > bounds[i] and not (int(cls[i]) in seen or seen.add(int(cls[i])))]
+        got = [i for i, c in enumerate(cls.tolist()) if bounds[i + 1] > bounds[i] and not (c in seen or seen.add(c))]
         if got:
-            yield pa.RecordBatch.from_arrays([pa.array(_as_long(cls[got])), pa.array([values[bounds[i] : bounds[i + 1]].tobytes() for i in got], pa.binary())], ["cls", "shingles"])
+            shingles = pa.array([values[bounds[i] : bounds[i + 1]].tobytes() for i in got], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(_as_long(cls[got])), shingles], ["cls", "shingles"])
         if len(seen) > 1_000_000:
             seen.clear()
 
@@ -331,19 +331,8 @@ def _verify(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     release_memory()
 
 
-def _bitmap(classes: DataFrame) -> bytes:
-    """A bit for each residue of the classes that sets are wanted of: 2 MB whatever their number."""
-    bit = F.col("cls").bitwiseAND((1 << FILTER_BITS) - 1)
-    parts = classes.select(bit.alias("b")).groupBy(F.bitmap_bucket_number("b").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("b")).alias("bits")).collect()
-    out = np.zeros(1 << FILTER_BITS, np.uint8)
-    size = 32768
-    for r in parts:
-        low = (r.k - 1) * size
-        some = np.unpackbits(np.frombuffer(bytes(r.bits), np.uint8), bitorder="little")
-        # bucket numbers start at 1 for positions 1..32768 and at 0 for position 0
-        at = low + np.flatnonzero(some) + 1 if r.k else np.flatnonzero(some)
-        out[at % (1 << FILTER_BITS)] = 1
-    return np.packbits(out).tobytes()
+def _text_hash() -> Column:
+    return F.xxhash64(text_or_empty())
 
 
 class Join:
@@ -355,8 +344,8 @@ class Join:
 
     def classes(self) -> DataFrame:
         """doc_id, cls (null without words), n per row; sets up the order of shingles."""
-        scan = written(self.docs.mapInArrow(_scan, SCAN), self.folder, "scan")
-        rows = scan.filter("token IS NULL").select("doc_id", "cls", "check", "n", "prefix", *[f"b{i}" for i in range(BITMAP)])
+        scan = written(self.docs.withColumn("th", _text_hash()).mapInArrow(_scan, SCAN), self.folder, "scan")
+        rows = scan.filter("token IS NULL").select("doc_id", "th", "cls", "check", "n", "prefix", *[f"b{i}" for i in range(BITMAP)])
         clash = [r.cls for r in rows.filter("n > 0").groupBy("cls").agg(F.min("check").alias("a"), F.max("check").alias("b")).filter("a <> b").select("cls").limit(MOST_CLASHES + 1).collect()]
         if len(clash) > MOST_CLASHES:
             raise ValueError("more clashing classes than 64-bit hashes can give")
@@ -367,7 +356,7 @@ class Join:
         as_unsigned = lambda c: often.column(c).combine_chunks().to_numpy(zero_copy_only=False).astype(np.int64)
         self.order = Order(as_unsigned("token").view(np.uint64), as_unsigned("df"), np.array(clash, np.int64).view(np.uint64))
         cls = F.when(F.col("cls").isin(clash), F.col("check")).otherwise(F.col("cls")) if clash else F.col("cls")
-        return rows.select("doc_id", F.when(F.col("n") > 0, cls).alias("cls"), "n", *[f"b{i}" for i in range(BITMAP)])
+        return rows.select("doc_id", "th", F.when(F.col("n") > 0, cls).alias("cls"), "n", *[f"b{i}" for i in range(BITMAP)])
 
     def groups(self) -> DataFrame:
         """g, cls, n, l, times, base, pos: classes that share the shingles which g stands for, so many times.
@@ -383,10 +372,12 @@ class Join:
         once = found.groupBy("g", "cls").agg(F.first("n").alias("n"), F.first("l").alias("l"), F.greatest(F.sum("times"), F.lit(1)).alias("times"), F.max("base").alias("base"), F.min("pos").alias("pos"))
         return written(once, self.folder, "groups")
 
-    def sets(self, classes: DataFrame, name: str) -> DataFrame:
-        """cls, shingles of classes, and of a few others that fall on the same bits of the filter."""
-        wanted, order = self.spark.sparkContext.broadcast(_bitmap(classes)), self.spark.sparkContext.broadcast(self.order)
-        found = self.docs.mapInArrow(lambda b: _wanted_sets(b, order.value, wanted.value), "cls long, shingles binary")
+    def sets(self, classes: DataFrame, rows: DataFrame, name: str) -> DataFrame:
+        """cls, shingles of classes, and of a few others. Only texts whose hash may be that of a class's first text are read."""
+        order = self.spark.sparkContext.broadcast(self.order)
+        firsts = rows.join(classes, "cls", "left_semi").groupBy("cls").agg(F.min("th").alias("key"))
+        texts = possibly(self.docs, _text_hash(), firsts)
+        found = texts.mapInArrow(lambda b: _named_sets(b, order.value), "cls long, shingles binary")
         return written(found.groupBy("cls").agg(F.first("shingles").alias("shingles")), self.folder, name)
 
     def links(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
@@ -413,7 +404,7 @@ class Join:
             ends = pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
             new = ends if sets is None else ends.join(sets.select("cls"), "cls", "left_anti")
             if sets is None or not new.isEmpty():
-                more = self.sets(new, f"sets{turn}")
+                more = self.sets(new, rows, f"sets{turn}")
                 sets = more if sets is None else sets.unionByName(more.join(sets.select("cls"), "cls", "left_anti"))
                 drop_shuffle_files(self.spark)
             links = self.links(pairs, sets, f"links{turn}")
