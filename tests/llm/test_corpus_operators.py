@@ -1,5 +1,6 @@
 import hashlib
 import itertools
+import math
 import random
 import re
 from collections import Counter, defaultdict
@@ -226,18 +227,14 @@ def test_basis_is_fitted_on_all_windows(spark, monkeypatch):
 
 
 # --- op9 -------------------------------------------------------------------------------------------------------------
-def test_model_sums_to_one_and_equals_a_dictionary_form(spark):
-    texts = ["abab abc", "ab ba.\nabc", "Abc 12", None, ""]
-    table = np.exp(-ngram_quality.train(documents(spark, texts), shared_folder(spark, "t")).astype(np.float64))
-    sums = table.reshape(-1, ngram_quality.SYMBOLS).sum(axis=1)
-    assert np.allclose(sums, 1, atol=1e-4)
-    # counts by hand, the same discounts, recursion over orders
-    cls = ngram_quality.CLASS
-    counts = [Counter() for _ in range(5)]
+def kneser_ney(texts):
+    """p(window) of an interpolated modified Kneser-Ney model over bytes, by dictionaries and recursion over orders."""
+    order = ngram_quality.ORDER
+    counts = [Counter() for _ in range(order + 1)]
     for t in filter(None, texts):
-        s = [int(cls[10])] * 3 + [int(cls[b]) for b in t.encode()]
-        counts[4].update(tuple(s[k - 3 : k + 1]) for k in range(3, len(s)))
-    for n in (3, 2, 1):
+        s = b"\n" * (order - 1) + t.encode()
+        counts[order].update(s[k - order + 1 : k + 1] for k in range(order - 1, len(s)))
+    for n in range(order - 1, 0, -1):
         counts[n].update(g[1:] for g in counts[n + 1])
 
     def disc(n):
@@ -248,21 +245,85 @@ def test_model_sums_to_one_and_equals_a_dictionary_form(spark):
         d = (1 - 2 * y * k[2] / k[1], 2 - 3 * y * k[3] / k[2], 3 - 4 * y * k[4] / k[3] if k[3] else 0.0)
         return tuple(min(max(x, 0.05), c - 0.05) for c, x in zip((1, 2, 3), d, strict=True))
 
-    ds = {n: disc(n) for n in (1, 2, 3, 4)}
+    ds = {n: disc(n) for n in range(1, order + 1)}
+    cut = lambda n, c: ds[n][min(c, 3) - 1]
+    followers = {}
+    for n in range(1, order + 1):
+        for g, c in counts[n].items():
+            total, mass = followers.get(g[:-1], (0, 0))
+            followers[g[:-1]] = (total + c, mass + cut(n, c))
 
     def p(g):
         n = len(g)
-        lower = 1 / 64 if n == 1 else p(g[1:])
-        seen = [c for k, c in counts[n].items() if k[:-1] == g[:-1]]
-        if not seen:
+        lower = 1 / 256 if n == 1 else p(g[1:])
+        if g[:-1] not in followers:
             return lower
-        cut = lambda c: ds[n][min(c, 3) - 1]
-        c = counts[n][g]
-        return (max(c - cut(c), 0) if c else 0) / sum(seen) + sum(map(cut, seen)) / sum(seen) * lower
+        (total, mass), c = followers[g[:-1]], counts[n][g]
+        return (max(c - cut(n, c), 0) if c else 0) / total + mass / total * lower
 
-    for g in [*list(counts[4])[:25], (0, 1, 0, 5), (28, 0, 1, 2), (9, 9, 9, 9), (0, 1, 2, 28)]:
-        at = (g[0] << 18) | (g[1] << 12) | (g[2] << 6) | g[3]
-        assert abs(table[at] - p(g)) < 1e-5 * max(1, p(g)), g
+    return p
+
+
+def perplexity_by_hand(p, text):
+    s = b"\n" * (ngram_quality.ORDER - 1) + text.encode()
+    n = ngram_quality.ORDER
+    cost = [-math.log(p(s[k - n + 1 : k + 1])) for k in range(n - 1, len(s))]
+    return math.exp(sum(cost) / len(cost))
+
+
+@pytest.mark.parametrize("most", [1 << 20, 60, 0])
+def test_perplexities_equal_a_dictionary_form(spark, monkeypatch, most):
+    """However few n-grams are sent to tasks, the others are found in their shards."""
+    monkeypatch.setattr(ngram_quality, "MOST_SENT", most)
+    texts = ["abab abc", "ab ba.\nabc", "Abc 12", None, "", "été abab ab abc. abab abc"]
+    folder = shared_folder(spark, "t")
+    orders = ngram_quality.train(documents(spark, texts), folder)
+    model, others = ngram_quality.shared_out(orders, folder)
+    assert bool(others) == (most < 100) and (most or len(model) < 257)
+    asked = ["abab abc", "cab\nab", "x", "", None, "ab" * 40, "Abc 12 été abab", "\n\nab", "abc. abab abq"]
+    docs = documents(spark, asked).withColumn("lang", F.lit("en"))
+    got = {r.doc.doc_id: r.perplexity for r in ngram_quality.score(docs, model, others, folder, ["doc_id"]).collect()}
+    p = kneser_ney(texts)
+    assert len(got) == len(asked) and got[3] is None and got[4] is None
+    for i, t in enumerate(asked):
+        if t:
+            assert abs(got[i] / perplexity_by_hand(p, t) - 1) < 1e-5, t
+    for h in (b"ababa", b"\n\n\n\n\n", b"zzzzz", b"zzzab"):
+        assert abs(sum(p(h + bytes([w])) for w in range(256)) - 1) < 1e-9
+
+
+def test_windows_do_not_cross_texts(monkeypatch):
+    monkeypatch.setattr(ngram_quality, "BATCH_BYTES", 4)
+    texts = [b"abcdefghijk", b"", b"x", b"yz", b"0123456789"]
+    data, at = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
+    want = [int.from_bytes((b"\n" * 5 + t)[k : k + 6], "big") for t in texts for k in range(len(t))]
+    for step in (1, 3, 8, 100):
+        got = [ngram_quality.windows(data, at, low, min(len(data), low + step)) for low in range(0, len(data), step)]
+        assert np.concatenate(got).tolist() == want
+
+
+def test_query_columns_equal_brute_force(spark):
+    """Perplexity, threshold and decision of every row of the small table, from the labels on."""
+    got = {r["doc_id"]: r for r in rows(ngram_quality.op9_ngram_quality(spark, SF))}
+    docs = {r.doc_id: r for r in load(spark, SF, "documents").collect()}
+    held = {r.doc_id for r in load(spark, SF, "labels").select("doc_id").filter(F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(5)) == 0).collect()}
+    trusted = {r.doc_id for r in load(spark, SF, "labels").collect() if r.quality == 1 and not r.toxic}
+    p = kneser_ney([docs[i].text for i in trusted - held])
+    short = [i for i, r in docs.items() if r.text and len(r.text) < 1500]
+    for i in short[:60]:
+        assert abs(got[i]["perplexity"] / perplexity_by_hand(p, docs[i].text) - 1) < 1e-4
+    known = [i for i in trusted & held if docs.get(i) and docs[i].text]
+    tail = lambda x: sorted(x)[math.ceil(ngram_quality.QUANTILE * len(x)) - 1]
+    middle = lambda x: sorted(x)[math.ceil(0.5 * len(x)) - 1]
+    by = {}
+    for i in known:
+        by.setdefault(docs[i].lang, []).append(got[i]["perplexity"])
+    ratio = tail([got[i]["perplexity"] / middle(by[docs[i].lang]) for i in known])
+    of_all = tail([got[i]["perplexity"] for i in known])
+    for i, r in got.items():
+        x = by.get(docs[i].lang)
+        limit = ngram_quality.limit_of(len(x), middle(x), tail(x), ratio) if x else of_all
+        assert abs(r["threshold"] / limit - 1) < 1e-9 and r["kept"] == (r["perplexity"] is None or r["perplexity"] <= limit)
 
 
 def test_classifier_on_held_out_labels(spark):
@@ -272,7 +333,7 @@ def test_classifier_on_held_out_labels(spark):
     got = {r["doc_id"]: r["kept"] for r in rows(ngram_quality.classify(load(spark, d, "documents"), labels.filter("doc_id % 2 = 0")))}
     held = [(r.quality, got[r.doc_id]) for r in labels.filter("doc_id % 2 = 1 AND toxic = 0").collect()]
     good, bad = [k for q, k in held if q == 1], [k for q, k in held if q == 0]
-    assert sum(good) / len(good) > 0.95 and sum(bad) / len(bad) < 0.35
+    assert sum(good) / len(good) > 0.95 and sum(bad) / len(bad) < 0.3
 
 
 def test_classifier_edges(spark):
