@@ -1,14 +1,18 @@
 """Token counts of whole texts; huge texts are encoded in overlapping chunks that are joined where both agree.
 
-A chunk boundary is proven stable at a place p if white space stands before p, an ASCII letter or digit at p, and both
-encodings hold the same tokens around p. Neither the normaliser nor the pre-tokeniser of a word-level BPE looks across
-such a place, so tokens left of it follow from the text before p alone and tokens right of it from the text after p.
-Where an overlap has no such place it is widened, in the end to the whole text before it.
+A chunk boundary is proven stable at a place p if the characters before and at p are ASCII of different kinds (white space
+and marks, letters, digits), the latter a letter or digit, and both encodings hold the same tokens around p. Neither the
+normaliser nor the pre-tokeniser of a file that this module knows (known_kind) looks across such a place, so tokens left of
+it follow from the text before p alone and tokens right of it from the text after p. Where an overlap has no such place it
+is widened, in the end to the whole text before it, and the next chunk is as long as all that is held: work stays in
+proportion to the text, even if it is one word.
 """
 
 from __future__ import annotations
 
+import json
 import re
+import unicodedata
 from array import array
 from collections.abc import Iterable
 from functools import lru_cache
@@ -23,9 +27,12 @@ from .common import claim_memory, load, no_cycle_search, sliced
 CHUNK, OVERLAP, GUARD, BATCH_BYTES, LIMIT = 32_768, 512, 2, 4 << 20, 2048
 #: White space as the pre-tokeniser of byte-level BPE knows it.
 SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
-#: Letters of this range before white space or one of these marks are a chunk, so that a mark makes no other word of them.
-LATIN, MARKS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u02af", ".,!?;:|*$%&#"
-CHUNKS = rf" ?[{LATIN}]+(?=[{SPACE}{MARKS}]|\Z)| ?[^{SPACE}]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+"
+#: Latin letters before white space or one of these marks are a chunk, so that a mark makes no other word of them. Only
+#: letters count that the file's normaliser turns into letters alone (plain_letters).
+LATIN, MARKS = [*range(0x41, 0x5B), *range(0x61, 0x7B), *range(0xC0, 0xD7), *range(0xD8, 0xF7), *range(0xF8, 0x2B0)], ".,!?;:|*$%&#"
+CHUNKS = " ?[{latin}]+(?=[{space}{marks}]|\\Z)| ?[^{space}]+|[{space}]+(?![^{space}])|[{space}]+"
+#: The pattern of words of the word-level file.
+WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 WHITE = frozenset("\t\n\x0b\x0c\r \x85\xa0\u1680\u2028\u2029\u202f\u205f\u3000") | {chr(x) for x in range(0x2000, 0x200B)}
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
@@ -44,15 +51,40 @@ def tokenizer(name: str):
     return found
 
 
+def known_kind(tk) -> bool:
+    """Whether the file's normaliser and pre-tokeniser are of the kinds for which cuts are proven: none, or composition, one
+    space for white space and small letters, then byte-level words or WORDS."""
+    parts = json.loads(tk.to_str())
+    steps = parts["normalizer"]
+    steps = steps["normalizers"] if steps and steps["type"] == "Sequence" else [steps] if steps else []
+    plain = all(x["type"] in ("NFC", "Lowercase") or (x["type"], x.get("pattern"), x.get("content")) == ("Replace", {"Regex": r"\s+"}, " ") for x in steps)
+    words = parts["pre_tokenizer"] or {}
+    if words.get("type") == "Sequence" and len(words["pretokenizers"]) == 2:
+        split, words = words["pretokenizers"]
+        split = (split["type"], split.get("pattern"), split.get("behavior"), split.get("invert")) == ("Split", {"Regex": WORDS}, "Removed", True)
+        fits = split and not words.get("use_regex")
+    else:
+        fits = bool(words.get("use_regex"))
+    return plain and fits and words.get("type") == "ByteLevel" and not words.get("add_prefix_space") and parts["model"]["type"] == "BPE" and not parts["model"].get("dropout")
+
+
+def plain_letters(tk) -> str:
+    """Those of LATIN that the normaliser turns into letters alone; capital I with a dot, say, becomes a letter and a mark."""
+    normal = tk.normalizer.normalize_str if tk.normalizer else str
+    return "".join(c for c in map(chr, LATIN) if all(unicodedata.category(x)[0] == "L" for x in normal(c)))
+
+
 class Encoder:
     """BPE with a bounded memory of the ids of chunks: no token, and nothing that a normaliser does, spans two of them.
 
-    Chunks seen once are young and soon forgotten; those seen again are kept longer.
+    Chunks seen once are young and soon forgotten; those seen again are kept longer. Texts with special strings, and all
+    texts of a file of another kind, are encoded as they are.
     """
 
     def __init__(self, name: str, most_young: int = 300_000, most_old: int = 500_000):
         self.tk, self.most_young, self.most_old, self.young, self.old = tokenizer(name), most_young, most_old, {}, {}
-        self.chunks = re.compile(CHUNKS).findall
+        self.known = known_kind(self.tk)
+        self.chunks = re.compile(CHUNKS.format(latin=plain_letters(self.tk), space=SPACE, marks=MARKS)).findall
         self.special = [t.content for t in self.tk.get_added_tokens_decoder().values()]
         line = self.tk.encode("a\nb", add_special_tokens=False).ids
         self.line = line[1] if len(line) == 3 and self.tk.encode("\n", add_special_tokens=False).ids == line[1:2] else None
@@ -93,7 +125,7 @@ class Encoder:
             return self._ids(texts)
 
     def _ids(self, texts: list[str]) -> list[bytes]:
-        whole = [any(s in x for s in self.special) for x in texts]
+        whole = [not self.known or any(s in x for s in self.special) for x in texts]
         parts = [[] if w else self.chunks(x) for x, w in zip(texts, whole, strict=True)]
         flat = list(chain.from_iterable(parts))
         got = list(map(self.old.get, flat))
@@ -123,6 +155,13 @@ def _placed(tk, text: str, low: int, high: int) -> tuple[list[int], list[int], l
     return e.ids, [low + a for a, _ in offsets], [low + b for _, b in offsets]
 
 
+def _apart(before: str, here: str) -> bool:
+    """Whether no word spans these neighbours: an apostrophe may begin one with letters, other marks and digits do not."""
+    if not (before.isascii() and here.isascii() and here.isalnum()):
+        return False
+    return before in " \n\t" + MARKS or before.isdigit() and here.isalpha() or before.isalpha() and here.isdigit()
+
+
 def _stable(text: str, left: tuple, right: tuple, low: int, high: int) -> tuple[int, int] | None:
     """Token numbers (in left, in right) of the first token at a stable place in [low, high), nearest to the middle."""
     (ids, starts, ends), (ids2, starts2, ends2) = left, right
@@ -133,7 +172,7 @@ def _stable(text: str, left: tuple, right: tuple, low: int, high: int) -> tuple[
         if p <= low:
             break
         j = there.get(p)
-        if j is None or j < GUARD or not text[p - 1] in " \n\t" or not (text[p].isascii() and text[p].isalnum()):
+        if j is None or j < GUARD or not _apart(text[p - 1], text[p]):
             continue
         if k + GUARD > len(ids) or j + GUARD > len(ids2):
             continue
@@ -145,7 +184,7 @@ def _stable(text: str, left: tuple, right: tuple, low: int, high: int) -> tuple[
 
 def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
     """Ids of text, the same as those of one encoding of all of it."""
-    if len(text) <= chunk:
+    if len(text) <= chunk or not known_kind(tk):
         return tk.encode(text, add_special_tokens=False).ids
     done: list[int] = []
     held, held_low, high = _placed(tk, text, 0, chunk), 0, chunk
@@ -153,8 +192,8 @@ def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> li
         wide = overlap
         while True:
             low, end = max(held_low, high - wide), min(len(text), high - wide + max(chunk, 2 * wide))
-            if low == held_low:  # nothing agreed: encode both chunks as one
-                end = min(len(text), high + chunk)
+            if low == held_low:  # nothing agreed: encode both chunks as one, twice as long
+                end = min(len(text), high + max(chunk, high - held_low))
                 held, high = _placed(tk, text, held_low, end), end
                 break
             after = _placed(tk, text, low, end)

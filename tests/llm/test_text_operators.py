@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 import zlib
 from collections import defaultdict
@@ -35,6 +36,43 @@ def test_huge_texts_join_to_the_same_ids(spark):
         assert token_counts.encode_huge(tk, t, 300, 8) == tk.encode(t, add_special_tokens=False).ids
 
 
+ODD = [*"aAbzé\u0301\u0307İıſßΣςσ'\"’.,!?;:|*$%&#()-_=+<>/ \n\t\r\x0b\x1c\x85\xa0\u200b\u3000019٣²中日😀\u200d≠\u0338ÅKÀ×ʯʰǅﬁẞ", "'s", "'LL", "İ!", "the", "ing", "i\u0307", "<|endoftext|>", "<|ENDOFTEXT|>"]
+
+
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_ids_of_odd_texts_equal_the_library(name):
+    encode, tk, rng = token_counts.Encoder(name), token_counts.tokenizer(name), random.Random(3)
+    assert token_counts.known_kind(tk) and len(token_counts.plain_letters(tk)) > 500
+    texts = ["".join(rng.choice(ODD) for _ in range(rng.randint(1, 12))) for _ in range(20_000)]
+    texts += [f"{chr(c)}! a{chr(c)} {chr(c)}.b" for c in [*range(0xD800), *range(0xE000, 0x110000, 17)]]
+    for low in range(0, len(texts), 20_000):
+        some = texts[low : low + 20_000]
+        for t, got, want in zip(some, encode(some), tk.encode_batch_fast(some, add_special_tokens=False), strict=True):
+            assert np.frombuffer(got, "<u4").tolist() == want.ids, t
+
+
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_long_words_join_to_the_same_ids(name):
+    tk, rng = token_counts.tokenizer(name), random.Random(4)
+    for t in ["".join(rng.choice("abcdefgh") for _ in range(300_000)), "".join(rng.choice(ODD) for _ in range(60_000)), "中" * 70_000]:
+        assert token_counts.encode_huge(tk, t) == tk.encode(t, add_special_tokens=False).ids
+    for _ in range(40):
+        t = "".join(rng.choice(ODD) for _ in range(2000))
+        assert token_counts.encode_huge(tk, t, 64, 8) == tk.encode(t, add_special_tokens=False).ids
+
+
+def test_files_of_another_kind_are_not_cut():
+    from tokenizers import Tokenizer, models, normalizers, pre_tokenizers
+
+    tk = Tokenizer(models.BPE())
+    tk.pre_tokenizer = pre_tokenizers.Whitespace()
+    assert not token_counts.known_kind(tk)
+    tk = token_counts.tokenizer("byte_bpe_50k.json")
+    other = Tokenizer.from_str(tk.to_str())
+    other.normalizer = normalizers.NFKC()
+    assert token_counts.known_kind(tk) and not token_counts.known_kind(other)
+
+
 def test_shards_hold_what_the_library_gives(spark, texts):
     tk = token_counts.tokenizer("byte_bpe_50k.json")
     ids = [None, *range(-5, len(texts) - 6)]
