@@ -13,6 +13,7 @@ from __future__ import annotations
 import heapq
 import re
 import zlib
+from array import array
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
@@ -28,6 +29,8 @@ WORDS = re.compile(f"{SPACE}*[^{SPACE}\n]+|{SPACE}+|\n").findall
 #: Words longer than this are searched one by one.
 LONG = 40
 SCHEMA = "doc_id long, n_pieces long, score double, ids_crc32 long, nbest_scores array<double>, nbest_pieces array<long>, nbest_crc32 array<long>, round_trip boolean"
+#: Bytes that a word or a list takes in a table beside its characters, and one path of a list.
+ENTRY, LIST_ENTRY = 320, 130
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -45,6 +48,12 @@ class Pieces:
 
         model = sentencepiece.SentencePieceProcessor(model_file=name if os.path.isabs(name) else _tokenizer_assets.path(name))
         n = model.get_piece_size()
+        for probe in ("a  b ", " ﬁ Ⅷ e\u0301", "x\n\ny\t\u3000z"):
+            if model.normalize(probe) != marked(probe):
+                raise ValueError("the model rewrites texts before it cuts them")
+        #: Ids take 16 bits where all fit.
+        self.kind = "<u2" if n <= 1 << 16 else "<u4"
+        self.width = np.dtype(self.kind).itemsize
         #: A character without a piece goes as its UTF-8 bytes at the cost of one piece beyond the vocabulary; the model
         #: file's placeholder scores of pieces that are only space marks count as much.
         self.unknown = -float(n)
@@ -58,6 +67,8 @@ class Pieces:
                 self.byte[int(p[3:5], 16)] = i
                 self.text[i] = bytes([int(p[3:5], 16)])
             elif not (model.is_control(i) or model.is_unknown(i) or model.is_unused(i)):
+                if SPACE in p[1:] and p.strip(SPACE) or "\n" in p[1:]:
+                    raise ValueError("a piece spans words")
                 self.score[p], self.id[p] = max(model.get_score(i), self.unknown), i
                 self.text[i] = p.replace(SPACE, " ").encode()
         for b in range(128):  # of one byte: a piece like others
@@ -101,22 +112,53 @@ class Pieces:
         return out
 
     def n_best(self, word: str, n: int) -> list[tuple[float, bytes]]:
-        """(score, ids as 16-bit numbers) of the n best paths, best first, equal ones by their cuts."""
-        best = [0.0] + [-np.inf] * len(word)
-        into: list[list[tuple[int, float]]] = [[]]
+        """(score, ids) of the n best paths, best first; of equal ones that with the longer last piece.
+
+        Memory is in proportion to the word: a place's edges are made when a path comes there, a path is a chain of numbers,
+        and of the ways to go on only the best one and the next best after one taken wait in the queue.
+        """
+        best = np.empty(len(word) + 1)
+        best[0] = 0.0
         for at in range(1, len(word) + 1):
-            into.append(list(self.edges(word, at)))
-            best[at] = max(best[k] + s for k, s in into[at])
+            best[at] = max(float(best[k]) + s for k, s in self.edges(word, at))
         # from the end backwards: what a path has cost so far plus the best score up to its place is its exact total
-        queue = [(-best[-1], (len(word),), 0.0)]
-        out = []
+        places, parents = array("q", [len(word)]), array("q", [-1])
+        ways: dict[int, list[tuple[float, int, float]]] = {}
+
+        def ways_to(at: int) -> list[tuple[float, int, float]]:
+            found = ways.get(at)
+            if found is None:
+                if len(ways) > 4096:
+                    ways.clear()
+                found = ways[at] = sorted((-(s + float(best[k])), k, s) for k, s in self.edges(word, at))
+            return found
+
+        # (minus the total, start of the edge taken, turn, number of the path so far, its score, rank of the edge)
+        queue, turn, out = [], 0, []
+
+        def push(path: int, done: float, rank: int) -> None:
+            nonlocal turn
+            options = ways_to(places[path])
+            if rank < len(options):
+                low, k, _ = options[rank]
+                heapq.heappush(queue, (low - done, k, turn, path, done, rank))
+                turn += 1
+
+        push(0, 0.0, 0)
         while queue and len(out) < n:
-            _, cuts, done = heapq.heappop(queue)
-            if cuts[0] == 0:
-                out.append((done, np.array(self.ids_of(word, list(cuts)), "<u2").tobytes()))
-                continue
-            for k, s in into[cuts[0]]:
-                heapq.heappush(queue, (-(done + s + best[k]), (k, *cuts), done + s))
+            _, k, _, path, done, rank = heapq.heappop(queue)
+            push(path, done, rank + 1)
+            done += ways_to(places[path])[rank][2]
+            places.append(k)
+            parents.append(path)
+            if k:
+                push(len(places) - 1, done, 0)
+            else:
+                cuts, at = [], len(places) - 1
+                while at >= 0:
+                    cuts.append(places[at])
+                    at = parents[at]
+                out.append((done, np.array(self.ids_of(word, cuts), self.kind).tobytes()))
         return out
 
     def firsts(self, words: list[str]) -> list[tuple[float, float, bytes]]:
@@ -194,10 +236,10 @@ class Pieces:
                 np.maximum(second[:m], through, out=second[:m])
         steps = (path >= 0).sum(axis=0)
         flat = path[:step][::-1].T
-        data = np.ascontiguousarray(flat[flat >= 0].astype("<u2")).tobytes()
-        ends = (2 * np.cumsum(steps)).tolist()
+        data = np.ascontiguousarray(flat[flat >= 0].astype(self.kind)).tobytes()
+        ends = (self.width * np.cumsum(steps)).tolist()
         gaps = np.where(np.isfinite(second), total - second, np.inf)
-        return [(t, g, data[e - 2 * s : e]) if np.isfinite(t) else None for t, g, e, s in zip(total.tolist(), gaps.tolist(), ends, steps.tolist(), strict=True)]
+        return [(t, g, data[e - self.width * s : e]) if np.isfinite(t) else None for t, g, e, s in zip(total.tolist(), gaps.tolist(), ends, steps.tolist(), strict=True)]
 
     def decode(self, ids: np.ndarray | list[int]) -> str:
         """Text of ids; bytes that are no UTF-8 give replacement characters."""
@@ -211,31 +253,41 @@ def pieces(name: str) -> Pieces:
 
 
 class Segmenter:
-    """Segments texts with a bounded memory of words: those seen once are forgotten first."""
+    """Segments texts with memories of words of so many bytes, about: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 120_000, most_old: int = 200_000):
-        self.pieces, self.most_young, self.most_old = pieces(name), most_young, most_old
+    def __init__(self, name: str, most_young: int = 24 << 20, most_old: int = 48 << 20, most_lists: int = 24 << 20):
+        self.pieces, self.most_young, self.most_old, self.most_lists = pieces(name), most_young, most_old, most_lists
         self.young: dict = {}
         self.old: dict = {}
         self.lists: dict[tuple[str, int], list] = {}
+        self.young_bytes = self.old_bytes = self.list_bytes = 0
 
     def _list(self, word: str, n: int) -> list[tuple[float, bytes]]:
         found = self.lists.get((word, n))
         if found is None:
-            if len(self.lists) > 100_000:
-                self.lists = {}
+            if self.list_bytes > self.most_lists:
+                self.lists, self.list_bytes = {}, 0
             found = self.lists[word, n] = self.pieces.n_best(word, n)
+            self.list_bytes += ENTRY + LIST_ENTRY * len(found) + (2 + self.pieces.width * len(found)) * len(word)
         return found
 
+    def _bytes(self, words: Iterable[str]) -> int:
+        """About what the words and their best paths take."""
+        return sum(ENTRY + (2 + self.pieces.width) * len(w) for w in words)
+
     def _learn(self, missing: set[str]) -> None:
-        if len(self.old) + len(missing) > self.most_old:
-            self.old = {}
-        if len(self.young) > self.most_young:
-            self.young = {}
         again = missing.intersection(self.young)
+        moved = self._bytes(again)
+        if self.old_bytes + moved > self.most_old:
+            self.old, self.old_bytes = {}, 0
+        self.old_bytes += moved
         for w in again:
             self.old[w] = self.young.pop(w)
+        self.young_bytes -= moved
+        if self.young_bytes > self.most_young:
+            self.young, self.young_bytes = {}, 0
         new = list(missing.difference(again))
+        self.young_bytes += self._bytes(new)
         self.young.update(zip(new, self.pieces.firsts(new), strict=True))
 
     def __call__(self, texts: list[str], n: int = N_BEST) -> list[list[tuple[float, bytes]]]:
@@ -301,10 +353,10 @@ def _digest(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa
         texts = [x or "" for x in batch.column("text").to_pylist()]
         paths = seg(texts, n)
         first = [p[0] for p in paths]
-        same = [seg.pieces.decode(np.frombuffer(p[1], "<u2")) == x.replace(SPACE, " ") for p, x in zip(first, texts, strict=True)]
+        same = [seg.pieces.decode(np.frombuffer(p[1], seg.pieces.kind)) == x.replace(SPACE, " ") for p, x in zip(first, texts, strict=True)]
         crcs = [[zlib.crc32(ids) for _, ids in p] for p in paths]
         yield pa.RecordBatch.from_arrays(
-            [batch.column("doc_id").cast(pa.int64()), pa.array([len(p[1]) // 2 for p in first], pa.int64()), pa.array([p[0] for p in first]), pa.array([c[0] for c in crcs], pa.int64()), pa.array([[s for s, _ in p] for p in paths], pa.list_(pa.float64())), pa.array([[len(x) // 2 for _, x in p] for p in paths], pa.list_(pa.int64())), pa.array(crcs, pa.list_(pa.int64())), pa.array(same)],
+            [batch.column("doc_id").cast(pa.int64()), pa.array([len(p[1]) // seg.pieces.width for p in first], pa.int64()), pa.array([p[0] for p in first]), pa.array([c[0] for c in crcs], pa.int64()), pa.array([[s for s, _ in p] for p in paths], pa.list_(pa.float64())), pa.array([[len(x) // seg.pieces.width for _, x in p] for p in paths], pa.list_(pa.int64())), pa.array(crcs, pa.list_(pa.int64())), pa.array(same)],
             ["doc_id", "n_pieces", "score", "ids_crc32", "nbest_scores", "nbest_pieces", "nbest_crc32", "round_trip"],
         )
     release_memory()
@@ -325,7 +377,7 @@ def _encode(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa
     seg = segmenter(name)
     for batch in sliced(batches, "text", BATCH_BYTES):
         paths = seg([x or "" for x in batch.column("text").to_pylist()], n)
-        rows = [(d, r + 1, s, np.frombuffer(ids, "<u2").astype(np.int32)) for d, p in zip(batch.column("doc_id").to_pylist(), paths, strict=True) for r, (s, ids) in enumerate(p)]
+        rows = [(d, r + 1, s, np.frombuffer(ids, seg.pieces.kind).astype(np.int32)) for d, p in zip(batch.column("doc_id").to_pylist(), paths, strict=True) for r, (s, ids) in enumerate(p)]
         if rows:
             d, r, s, ids = zip(*rows, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(d, pa.int64()), pa.array(r, pa.int32()), pa.array(s), pa.array(ids, pa.list_(pa.int32()))], ["doc_id", "rank", "score", "ids"])
@@ -348,7 +400,7 @@ def decode(paths: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage, the last: what op4 returns."""
+    """Pipeline stage, the last: what segment() returns, a row for each row of docs."""
     return segment(docs)
 
 

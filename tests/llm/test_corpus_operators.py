@@ -3,6 +3,7 @@ import itertools
 import math
 import random
 import re
+import tracemalloc
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -106,6 +107,34 @@ def test_n_best_paths_are_the_best_of_all():
         assert first[0] == two[0][0] and (len(two) < 2 or first[1] == two[0][0] - two[1][0])
 
 
+def test_n_best_of_long_words():
+    """All paths of words of up to 12 characters; a long word takes memory in proportion."""
+    p, rng = piece_nbest.pieces("piece_bpe_32k.model"), random.Random(1)
+    for _ in range(150):
+        w = "".join(rng.choice(["▁", ""])) + "".join(rng.choice("theraingoué中 s😀".replace(" ", "")) for _ in range(rng.randint(1, 12)))
+        paths = [[(0.0, (0,))], *[[] for _ in w]]
+        for at in range(1, len(w) + 1):
+            paths[at] = [(x + s, (*c, at)) for k, s in p.edges(w, at) for x, c in paths[k]]
+        want, got = sorted(paths[-1], key=lambda x: -x[0]), p.n_best(w, 6)
+        assert len(got) == min(6, len(want)) == len({ids for _, ids in got})
+        assert all(abs(x[0] - y[0]) < 1e-6 for x, y in zip(got, want, strict=False))
+        assert p.firsts([w])[0][2] == got[0][1]
+    tracemalloc.start()
+    long = "".join(rng.choice("theraingou") for _ in range(200_000))
+    got = p.n_best(long, 3)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 250 * len(long) and [p.decode(np.frombuffer(ids, p.kind)) for _, ids in got] == [long] * 3
+
+
+def test_n_best_of_tied_paths(monkeypatch):
+    """Equal scores: the path with the longer last piece first, from words and from texts alike."""
+    p = piece_nbest.pieces("piece_bpe_32k.model")
+    for name, value in (("score", {"a": -1.0, "b": -1.0, "ab": -2.0, "ba": -2.0, "aba": -3.0}), ("id", {"a": 1, "b": 2, "ab": 3, "ba": 4, "aba": 5})):
+        monkeypatch.setattr(p, name, value)
+    assert [np.frombuffer(ids, p.kind).tolist() for _, ids in p.n_best("aba", 9)] == [[5], [1, 4], [3, 1], [1, 2, 1]]
+
+
 def test_n_best_of_texts_and_round_trip(spark):
     seg = piece_nbest.Segmenter("piece_bpe_32k.model")
     for t in ["the cat", "a\nb c", "x  y"]:
