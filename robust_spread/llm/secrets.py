@@ -18,6 +18,10 @@ RULES = (
     ("access", 1, r"AKIA[A-Z0-9]+", 0, 20),
     ("hex", 1, r"[0-9a-f]{24,}", 0, 24),
     ("pem", 1, r"-----BEGIN [A-Z ]*PRIVATE KEY-----", 0, 1),
+    ("github", 1, r"gh[pousr]_[A-Za-z0-9]{36,}", 0, 40),
+    ("slack", 1, r"xox[abprs]-[A-Za-z0-9-]{10,}", 0, 15),
+    ("google", 1, r"AIza[A-Za-z0-9_-]{35}", 0, 39),
+    ("jwt", 1, r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", 0, 30),
 )
 BASE = ("assign", "access", "hex")
 FINDINGS = "blob string, kind string, rank int, start long, end long"
@@ -56,7 +60,8 @@ def scan(blobs: DataFrame, rules: tuple = RULES) -> DataFrame:
 def scan_history(history: DataFrame, ledger: str, rules: tuple = RULES, run: str = "0") -> DataFrame:
     """Scans what is new in history (path, text) and appends it to the ledger folder; returns history's (path, blob).
 
-    ledger/seen holds (blob, todo) and ledger/findings the finds, one folder per run; a repeated run overwrites its own.
+    ledger/seen holds (blob, todo) and ledger/findings the finds, one folder per run; a repeated run overwrites its own. A
+    run's pairs count as seen only once its finds are written, so that a run lost before that is made up for by any later one.
     Null text is the empty blob. Rows that repeat a path and text are scanned once. An empty history adds nothing.
     """
     spark = history.sparkSession
@@ -66,13 +71,14 @@ def scan_history(history: DataFrame, ledger: str, rules: tuple = RULES, run: str
     every = F.array(*[F.lit(x) for x in rule_ids(rules)])
     seen = read_seen(spark, ledger, run).groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_set("todo"))).alias("done"))
     todo = blobs.join(seen, "blob", "left").select("blob", "path", F.array_except(every, F.coalesce("done", F.array().cast("array<string>"))).alias("todo")).filter(F.size("todo") > 0)
-    todo = written(todo, ledger, f"seen/run={run}")
+    todo = written(todo, ledger, f"todo/run={run}")
     # a row per path and blob, so one per blob of todo; the join finds both sides dealt alike. Paths whose hashes collide share a text
     place = F.xxhash64("path", "blob").alias("place")
     texts = history.select("path", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob")).select(place, "blob", "text")
     texts = texts.groupBy("place", "blob").agg(F.first("text").alias("text"))
     new = texts.join(todo.select(place, "blob", "todo"), ["place", "blob"]).select("blob", "text", "todo")
     written(scan(new, rules).dropDuplicates(["blob", "kind", "start", "end"]), ledger, f"findings/run={run}")
+    written(todo.select("blob", "todo"), ledger, f"seen/run={run}")
     drop_shuffle_files(spark)
     return at
 
@@ -111,7 +117,10 @@ def findings_by_path(at: DataFrame, findings: DataFrame) -> DataFrame:
 
 
 def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Each document is a path with one version, doc_id its path."""
+    """Each document is a path with one version, doc_id its path; a row for each row, with its blob's finds.
+
+    Null and empty texts are one blob without finds, a null doc_id is a path like others, repeated rows have equal results.
+    """
     ledger = shared_folder(spark, "blob_ledger")
     at = scan_history(load(spark, sf_dir, "documents").select(F.col("doc_id").alias("path"), "text"), ledger)
     found = findings_by_path(at, read_findings(spark, ledger))

@@ -133,6 +133,33 @@ def test_secrets_of_repeated_rows(spark):
     assert all(r["n_assign"] == r["n_access"] == (1 if r["spans"] else 0) for r in got)
 
 
+def test_a_run_lost_before_its_finds_is_made_up_for(spark, monkeypatch):
+    ledger, history = shared_folder(spark, "t"), documents(spark, HARD).selectExpr("doc_id AS path", "text")
+
+    def lost(*_):
+        raise RuntimeError("lost")
+
+    with monkeypatch.context() as m:
+        m.setattr(secrets, "scan", lost)
+        with pytest.raises(RuntimeError):
+            secrets.scan_history(history, ledger, run="1")
+    assert secrets.read_seen(spark, ledger).isEmpty()
+    secrets.scan_history(history, ledger, run="2")
+    fresh = shared_folder(spark, "t")
+    secrets.scan_history(history, fresh)
+    key = lambda r: sorted(map(str, r.items()))
+    assert sorted(rows(secrets.read_findings(spark, ledger)), key=key) == sorted(rows(secrets.read_findings(spark, fresh)), key=key) != []
+
+
+def test_versions_of_a_path_and_further_kinds(spark):
+    texts = ["x ghp_" + "a1B2" * 9 + " y", "xoxb-1234567890-abc", "k AIza" + "aB3_-" * 7, "eyJhbGciOiJI.eyJzdWIiOiIx.abcdefgh12", "none", None]
+    history = spark.createDataFrame([(p, t) for p, t in zip("aabbcc", texts, strict=True)], "path string, text string")
+    ledger = shared_folder(spark, "t")
+    got = rows(secrets.findings_by_path(secrets.scan_history(history, ledger), secrets.read_findings(spark, ledger)))
+    spans = {(r["path"], r["spans"]) for r in got}
+    assert spans == {("a", "github:2:42"), ("a", "slack:0:19"), ("b", "google:2:41"), ("b", "jwt:0:36"), ("c", "")} and len(got) == 6
+
+
 def test_ledger_scans_only_unseen_pairs(spark):
     ledger, base = shared_folder(spark, "t"), secrets.RULES[:3]
     first = spark.createDataFrame([("a", "token=abcdef"), ("b", "none"), ("c", "token=abcdef")], "path string, text string")
@@ -145,7 +172,7 @@ def test_ledger_scans_only_unseen_pairs(spark):
     assert found == {"d": "assign:0:12", "e": "access:0:20", None: ""}
     secrets.scan_history(second, ledger, secrets.RULES, run="2")
     todo = [r["todo"] for r in rows(spark.read.schema("todo array<string>").parquet(f"{ledger}/seen/run=2"))]
-    assert todo == [["pem@1"]] * 3
+    assert todo == [secrets.rule_ids()[3:]] * 3
     assert rows(secrets.findings_by_path(*(secrets.scan_history(second.filter("false"), ledger, run="3"), secrets.read_findings(spark, ledger)))) == []
 
 
@@ -168,6 +195,14 @@ def test_dedup_tells_clashing_digests_apart(spark, texts):
     assert {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in got} == {k: v[:3] for k, v in brute_dedup(list(enumerate(texts))).items()}
 
 
+def test_dedup_stage_keeps_columns_of_any_name(spark):
+    data = [(1, "a b", 1, 2, 3), (2, "ab", 4, 5, 6), (2, "a  b", 7, 8, 9), (2, "a  b", 7, 8, 9), (None, "q", 0, 0, 0), (None, None, 1, 1, 1), (3, " ", 2, 2, 2)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, _sha int, rank int, row int")
+    got = rows(exact_dedup.stage(spark, docs, ""))
+    assert sorted(map(str, (tuple(r.values()) for r in got))) == sorted(map(str, [data[2], data[4], data[6]]))
+    assert exact_dedup.stage(spark, docs.filter("false"), "").columns == docs.columns
+
+
 def test_dedup_with_null_and_repeated_ids(spark):
     docs = documents(spark, ["a b", "ab", "ab", "ab ", "c"], [None, 3, 3, None, None])
     got = rows(exact_dedup.deduplicate(docs))
