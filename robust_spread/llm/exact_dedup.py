@@ -120,16 +120,21 @@ def _told_apart(docs: DataFrame, clashes: DataFrame, digest: Callable[[Column],
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the rows of docs that stay."""
+    """Pipeline stage: the rows of docs that stay, as they are.
+
+    Null, empty and blank texts are one group, null ids come last, and of rows with one id and one normalised text the longest
+    stays, any one of equal ones. Columns may have any names. No rows give no rows.
+    """
     decided = deduplicate(docs)
     stay = decided.filter("kept").select("doc_id", "text_sha256")
-    key = F.sha2(normalised(text_or_empty()), 256)
-    rows = docs.withColumn("_sha", key).alias("d").join(stay.alias("s"), F.expr("d.doc_id <=> s.doc_id AND d._sha = s.text_sha256"), "left_semi")
+    text = text_or_empty()
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id"), F.sha2(normalised(text), 256).alias("sha"), F.char_length(text).alias("points"))
+    rows = rows.alias("d").join(stay.alias("s"), F.expr("d.doc_id <=> s.doc_id AND d.sha = s.text_sha256"), "left_semi")
     repeated = decided.groupBy("doc_id", "text_sha256").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    if not repeated.isEmpty():  # rows with one id and one normalised text: the longest stays
-        rank = F.row_number().over(Window.partitionBy("doc_id", "_sha").orderBy(F.char_length(text_or_empty()).desc()))
-        rows = rows.withColumn("_rank", rank).filter("_rank = 1").drop("_rank")
-    return rows.drop("_sha")
+    if not repeated.isEmpty():
+        rank = F.row_number().over(Window.partitionBy("doc_id", "sha").orderBy(F.desc("points")))
+        rows = rows.withColumn("rank", rank).filter("rank = 1")
+    return rows.select("row.*")
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
