@@ -26,6 +26,8 @@ from .shingles import mix
 LENGTH, GRAM, QGRAM = 200, 32, 8
 BATCH_BYTES, FLUSH_ROWS, BUCKET_BYTES = 1 << 20, 1 << 18, 32 << 20
 SORT_BYTES = 4 << 20
+#: A longer text is searched in segments of so many starts, so that memory does not grow with it.
+SEGMENT = 2 << 20
 #: Rows that need no bucket are dealt out over so many.
 LANES = 4096
 PLACE_BITS = np.uint64(28)
@@ -119,7 +121,6 @@ def _repeated(g: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 
 def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.RecordBatch]:
     names = [c.split()[0] for c in STRETCHES.split(", ")]
-    shift = np.uint64(65 - n_buckets.bit_length())
     claim_memory("stretches", _powers.cache_clear)
     held, ids, ts, size, docs = [], [], [], 0, 0
 
@@ -135,7 +136,10 @@ def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.Reco
             yield pa.RecordBatch.from_arrays([pa.array(lane.astype(np.int32)), pa.nulls(len(cover), pa.binary()), pa.array(di[doc[cover]]), pa.array(dt[doc[cover]]), pa.array(lo[cover].astype(np.int32)), pa.array((lo[cover] + n[cover] + LENGTH).astype(np.int32))], names)
         keep = order[first]
         rows = {"g": g[keep], "x": x[keep], "lo": lo[keep], "n": n[keep], "whole": many[first], "doc": doc[keep]}
-        bucket = (rows["g"] >> shift).astype(np.int64) if n_buckets > 1 else np.zeros(len(keep), np.int64)
+        # an anchor has the least hash around, so its upper bits are mostly alike: buckets are dealt by the lower ones
+        bucket = (rows["g"] & np.uint64(n_buckets - 1)).astype(np.int64)
+        at = np.argsort(bucket, kind="stable")
+        bucket, rows = bucket[at], {k: v[at] for k, v in rows.items()}
         cut = np.searchsorted(bucket, np.arange(n_buckets + 1))
         out = [(b, _pack({k: v[cut[b] : cut[b + 1]] for k, v in rows.items()}, (di, dt))) for b in np.unique(bucket).tolist()]
         k = len(out)
@@ -143,10 +147,12 @@ def _scan(batches: Iterable[pa.RecordBatch], n_buckets: int) -> Iterator[pa.Reco
 
     for batch in sliced(batches, "text", BATCH_BYTES):
         data, offsets = string_buffers(batch.column("text"))
-        g, x, first, last, text = stretches(data, offsets)
-        if len(g):
-            held.append((g, x, first - offsets[text], last - first, text + docs))
-            size += len(g)
+        for low in range(0, len(data), SEGMENT):
+            high = min(len(data), low + SEGMENT + LENGTH - 1)
+            g, x, first, last, text = stretches(data[low:high], np.clip(offsets, low, high) - low)
+            if len(g):
+                held.append((g, x, first + low - offsets[text], last - first, text + docs))
+                size += len(g)
         ids.append(batch.column("id").to_numpy())
         ts.append(batch.column("t").to_numpy())
         docs += batch.num_rows
@@ -203,7 +209,7 @@ def _buckets(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _cut(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Bytes of the stretches asked for."""
+    """Bytes of the stretches that must be sorted."""
     for batch in sliced(batches, "text", BATCH_BYTES):
         rows = []
         for i, t, asks, text in zip(batch.column("id").to_pylist(), batch.column("t").to_pylist(), batch.column("asks").to_pylist(), batch.column("text").to_pylist(), strict=True):

@@ -7,6 +7,7 @@ import tracemalloc
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from common_fixtures import HARD, SF, documents, given
 from pyspark.sql import functions as F
@@ -53,7 +54,9 @@ def brute_repeats(docs, n=200):
     return out
 
 
-def test_repeats_equal_brute_force(spark, monkeypatch):
+@pytest.mark.parametrize("segment", [2 << 20, 333])
+def test_repeats_equal_brute_force(spark, monkeypatch, segment):
+    monkeypatch.setattr(repeat_removal, "SEGMENT", segment)
     rng = random.Random(2)
     long = "".join(rng.choice("abcdé ") for _ in range(900))
     texts = [*HARD, *[t for _, t in given(spark)[:70]], long, "x" + long[100:500] + "y", long[:399], long[250:] + long[:260], "q" * 450, "é" * 230, long, "ab" * 101, long[:199], long[700:] + "zz" + long[700:]]
@@ -62,6 +65,18 @@ def test_repeats_equal_brute_force(spark, monkeypatch):
     assert sorted(got) == sorted(brute_repeats(list(enumerate(texts))))
 
 
+def test_buckets_are_dealt_evenly(spark):
+    names = [c.split()[0] for c in repeat_removal.STRETCHES.split(", ")]
+    texts = [t for _, t in given(spark)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts)), pa.int64())] * 2 + [pa.array(texts)], ["id", "t", "text"])
+    out = pa.Table.from_batches(repeat_removal._scan([batch], 16)).select(names).to_pylist()
+    sizes = Counter()
+    for r in out:
+        if r["blob"] is not None:
+            sizes[r["bucket"]] += len(repeat_removal._unpack(r["blob"])["g"])
+    assert len(sizes) == 16 and max(sizes.values()) < 1.3 * sum(sizes.values()) / 16
+
+
 def test_repeats_with_null_and_repeated_ids(spark):
     t = "".join(random.Random(4).choice("abcdefg") for _ in range(400))
     got = rows(repeat_removal.remove_repeats(documents(spark, [t, t, "p" + t[:250], None], [None, None, 3, 3])))
