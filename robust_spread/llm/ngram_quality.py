@@ -24,7 +24,7 @@ ORDER, LINE = 6, 10
 #: Bytes of text that are worked on at once; n-grams of one task that are held before equal ones are added up.
 BATCH_BYTES, MOST_HELD = 1 << 20, 1 << 20
 #: Bound on the n-grams and contexts that are sent to every task, 12 bytes each.
-MOST_SENT = 1 << 20
+MOST_SENT = 1 << 21
 #: Slots of a task's memory of costs; bits of the filter of contexts that are not sent.
 SLOTS, FILTER_BITS = 1 << 20, 1 << 26
 QUANTILE = 0.99
@@ -190,13 +190,14 @@ def shared_out(orders: dict[int, DataFrame], folder: str) -> tuple[Model | None,
         one = orders[order].groupBy(key.alias("key")).agg(F.first("back").alias("back"), F.count(F.lit(1)).alias("n"))
         each = one if each is None else each.unionByName(one)
     contexts = written(each.join(totals, "key"), folder, "contexts")
-    sizes = contexts.groupBy(F.floor(F.log2("total")).cast("int").alias("e")).agg(F.sum(F.col("n") + 1).alias("n")).collect()
+    steps = F.floor(8 * F.log2("total")).cast("int")  # some hundred rows at most
+    sizes = contexts.groupBy(steps.alias("e")).agg(F.sum(F.col("n") + 1).alias("n"), F.min("total").alias("total")).collect()
     least, room = 1 << 62, MOST_SENT  # the least total that is sent; a context comes no less often than longer ones with it
     for r in sorted(sizes, key=lambda r: -r.e):
         room -= r.n
         if room < 0:
             break
-        least = 1 << r.e
+        least = r.total
     first = orders[1].select("g", "p", "back").collect()  # 256 rows at most
     if not first:
         return None, {}
