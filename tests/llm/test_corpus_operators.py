@@ -191,6 +191,60 @@ def test_planted_passages_are_found_and_others_left(spark):
     del rng
 
 
+def reworded(w, kind, rng):
+    """A paraphrase that keeps nine words in ten or so, and one in four."""
+    w, new = list(w), lambda: "zq" + "".join(rng.choice("abcdefgh") for _ in range(5))
+    if kind == "dropped":
+        return [x for x in w if rng.random() > 0.12]
+    if kind == "inserted":
+        return [y for x in w for y in ([x, new()] if rng.random() < 0.2 else [x])]
+    if kind == "swapped":
+        for k in range(0, len(w) - 1, 11):
+            w[k], w[k + 1] = w[k + 1], w[k]
+        return w
+    if kind == "ends":
+        return [new() for _ in w[: len(w) // 12]] + w[len(w) // 12 : -1] + [new()]
+    if kind == "middle":
+        low = len(w) // 2
+        return w[:low] + [new() for _ in range(len(w) // 8)] + w[low + len(w) // 8 :]
+    if kind == "gaps":
+        return [y for k, x in enumerate(w) for y in ([x] if k % 4 else [x, new()])]
+    return w
+
+
+def test_recall_of_the_cosine_search_against_all_windows(spark, monkeypatch):
+    """Leaks found among all windows and pieces, whatever their cosine, are found by the search nine times in ten at least."""
+    rng, docs = random.Random(11), [t for _, t in given(spark) if len(t.split()) > 60]
+    bench = [(r["item_id"], r["text"]) for r in rows(load(spark, SF, "benchmark").select("item_id", "text"))]
+    long = " ".join(w for _, t in bench[:12] for w in t.split())  # an item of some hundred words
+    bench.append((10**6, long))
+    texts = []
+    for k, (_, item) in enumerate(bench * 3):
+        for kind in ("exact", "dropped", "inserted", "swapped", "ends", "middle", "gaps"):
+            w, at = docs[(7 * k + len(texts)) % len(docs)].split(), rng.randrange(40)
+            texts.append(" ".join(w[:at] + reworded(item.split(), kind, rng) + w[at : at + 60]))
+    inner = long.split()
+    texts.append(" ".join(docs[0].split()[:50] + inner[len(inner) // 14 :] + docs[1].split()[:50]))
+    df = spark.createDataFrame(list(enumerate([t for _, t in given(spark)] + texts)), "doc_id long, text string")
+    weighted = latent_leaks.prepare(df, shared_folder(spark, "t"))
+    items = latent_leaks.Items(bench, weighted)
+
+    def found():
+        out = set()
+        for low in range(0, len(texts), 50):
+            some = [t.encode() for t in texts[low : low + 50]]
+            data, at = np.frombuffer(b"".join(some), np.uint8), np.cumsum([0, *map(len, some)])
+            out |= {(low + x[0], x[1]) for x in latent_leaks.leaks_of(*latent_leaks.word_ids(data, at), weighted, items)}
+        return out
+
+    got = found()
+    monkeypatch.setattr(latent_leaks, "COSINE", -2.0)
+    want = found()
+    print("recall", len(got & want), len(want), len(texts))
+    assert len(want) > 0.6 * len(texts) and got <= want and len(got) >= 0.95 * len(want)
+    assert (len(texts) - 1, len(bench) - 1) in got
+
+
 def test_subsequence_length_equals_the_table():
     rng = random.Random(5)
     for _ in range(40):
@@ -251,18 +305,19 @@ def test_short_items_equal_brute_force(spark):
 
 
 def test_basis_is_fitted_on_all_windows(spark, monkeypatch):
-    monkeypatch.setattr(latent_leaks, "MOST_FIT", 2, raising=False)
+    monkeypatch.setattr(latent_leaks, "WARM", 24)
     rng = random.Random(6)
     texts = [" ".join(f"t{k % 8}x{rng.randrange(6)}" for _ in range(60)) for k in range(64)]
     df = documents(spark, texts)
-    idf = latent_leaks.idf_of(df, shared_folder(spark, "t"))
-    weighted = latent_leaks.basis(df, idf, shared_folder(spark, "t"))
+    idf, total = latent_leaks.idf_of(df, shared_folder(spark, "t"))
+    assert total == 64
+    weighted = latent_leaks.basis(df, idf, total, shared_folder(spark, "t"))
     latent = weighted[:, : latent_leaks.RANK] / np.where(idf == 0, 1, idf)[:, None]
     x = []
     for t in texts:
         data = np.frombuffer(t.encode(), np.uint8)
         ids = latent_leaks.word_ids(data, np.array([0, len(data)]))[0]
-        for at in range(0, len(ids), latent_leaks.STEP):
+        for at in range(0, len(ids), latent_leaks.PIECE):
             v = np.bincount(ids[at : at + latent_leaks.PIECE], minlength=latent_leaks.DIM) * idf
             x.append(v / np.linalg.norm(v))
     x = np.array(x)
