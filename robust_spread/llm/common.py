@@ -14,7 +14,17 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.shared import shared_folder, written
-from ..sources.tables import load
+from ..sources.tables import load as load_table
+
+
+#: Bytes of rows that are sent to Python at once; Spark's own bound counts rows, and texts may be long.
+ARROW_BYTES = 4 << 20
+
+
+def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A table; from then on Spark sends rows to Python in batches of ARROW_BYTES, or of one longer row."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BYTES))
+    return load_table(spark, sf_dir, name)
 
 
 def text_or_empty(name: str = "text") -> Column:
