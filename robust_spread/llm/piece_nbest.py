@@ -114,13 +114,16 @@ class Pieces:
     def n_best(self, word: str, n: int) -> list[tuple[float, bytes]]:
         """(score, ids) of the n best paths, best first; of equal ones that with the longer last piece.
 
-        Memory is in proportion to the word: a place's edges are made when a path comes there, a path is a chain of numbers,
-        and of the ways to go on only the best one and the next best after one taken wait in the queue.
+        Memory is in proportion to the word: a long word's edges are made again when a path comes to a place, a path is a chain
+        of numbers, and of the ways to go on only the best one and the next best after one taken wait in the queue.
         """
-        best = np.empty(len(word) + 1)
-        best[0] = 0.0
+        best = array("d", bytes(8 * (len(word) + 1)))
+        into: list[list[tuple[int, float]]] = [[]]
         for at in range(1, len(word) + 1):
-            best[at] = max(float(best[k]) + s for k, s in self.edges(word, at))
+            edges = list(self.edges(word, at))
+            best[at] = max([best[k] + s for k, s in edges])
+            if len(word) <= LONG:
+                into.append(edges)
         # from the end backwards: what a path has cost so far plus the best score up to its place is its exact total
         places, parents = array("q", [len(word)]), array("q", [-1])
         ways: dict[int, list[tuple[float, int, float]]] = {}
@@ -130,7 +133,8 @@ class Pieces:
             if found is None:
                 if len(ways) > 4096:
                     ways.clear()
-                found = ways[at] = sorted((-(s + float(best[k])), k, s) for k, s in self.edges(word, at))
+                edges = into[at] if len(word) <= LONG else self.edges(word, at)
+                found = ways[at] = sorted([(-(s + best[k]), k, s) for k, s in edges])
             return found
 
         # (minus the total, start of the edge taken, turn, number of the path so far, its score, rank of the edge)
@@ -255,7 +259,7 @@ def pieces(name: str) -> Pieces:
 class Segmenter:
     """Segments texts with memories of words of so many bytes, about: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 24 << 20, most_old: int = 48 << 20, most_lists: int = 24 << 20):
+    def __init__(self, name: str, most_young: int = 44 << 20, most_old: int = 80 << 20, most_lists: int = 32 << 20):
         self.pieces, self.most_young, self.most_old, self.most_lists = pieces(name), most_young, most_old, most_lists
         self.young: dict = {}
         self.old: dict = {}
