@@ -26,15 +26,16 @@ from .shingles import WORDS, mix, shingle_sets
 
 SHARE = 75
 BATCH_BYTES = 1 << 20
-#: Shingles counted before local counts are handed on; least local count handed on; least estimate that counts as frequent.
-WINDOW, LEAST_LOCAL, LEAST_FREQUENT = 4_000_000, 2, 16
+#: Shingles counted before local counts are handed on; one in so many of those that came once is handed on, for as many;
+#: least estimate that counts as frequent.
+WINDOW, SINGLES, LEAST_FREQUENT = 4_000_000, 8, 24
 #: Bound on frequent shingles that tasks are sent: 16 bytes each.
 MOST_FREQUENT = 1 << 20
 #: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
 VERIFY_COST, RARE_CANDIDATES = 100.0, 0.05
 FLUSH_ROWS, BUCKET_ROWS = 1 << 19, 1 << 19
 MOST_CLASHES = 100_000
-ROUNDS, HEADS = 3, 6
+ROUNDS, HEADS = 2, 6
 
 #: 64-bit words of a set's bitmap. Every bit that one set has and the other lacks is a shingle that they do not share.
 BITMAP = 32
@@ -102,14 +103,23 @@ def _sets(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple]:
 
 
 def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row per text with its class, and local counts of shingles that come several times in one window of texts."""
+    """A row per text with its class, and local counts of shingles in a window of texts.
+
+    A shingle that comes once in each of many windows must be known as frequent, too, however many tasks there are: of those
+    that came once a share is handed on, chosen anew in each window, with a weight that makes estimates fair.
+    """
+    from pyspark import TaskContext
+
     names = [x.split()[0] for x in SCAN.split(", ")]
     held, size, seen = [], 0, set()
+    task = TaskContext.get()
+    rng = np.random.default_rng(task.partitionId() if task else 0)
 
     def counts() -> pa.RecordBatch:
         token, df = np.unique(np.concatenate(held), return_counts=True)
-        often = df >= LEAST_LOCAL
-        token, df = token[often], df[often]
+        chosen = mix(token ^ rng.integers(0, 1 << 63, dtype=np.uint64)) % np.uint64(SINGLES) == 0
+        often = (df > 1) | chosen
+        token, df = token[often], np.where(df[often] > 1, df[often], SINGLES)
         none = pa.nulls(len(token), pa.int64())
         return pa.RecordBatch.from_arrays([none, none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32)), *[none] * BITMAP], names)
 

@@ -488,7 +488,7 @@ def brute_components(docs):
 def test_components_equal_brute_force(spark, monkeypatch, case):
     texts = [*HARD, *([t for _, t in given(spark)] if case == "given" else near_copies(3 if case == "near" else 4, size=24))]
     if case == "frequent":  # every shared shingle counts as frequent, every group as large, many small buckets
-        for name, value in (("LEAST_FREQUENT", 2), ("LARGE", 2), ("BUCKET_ROWS", 300), ("FLUSH_ROWS", 500), ("ROUNDS", 1)):
+        for name, value in (("LEAST_FREQUENT", 2), ("SINGLES", 1), ("LARGE", 2), ("BUCKET_ROWS", 300), ("FLUSH_ROWS", 500), ("ROUNDS", 1)):
             monkeypatch.setattr(jaccard_join, name, value)
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in rows(jaccard_join.near_duplicates(documents(spark, texts)))}
     assert got == brute_components(list(enumerate(texts)))
