@@ -32,8 +32,10 @@ def text_or_empty(name: str = "text") -> Column:
 
 
 def drop_shuffle_files(spark: SparkSession) -> None:
-    """Lets Spark's cleaner remove shuffle files of plans that are done; their results are in files by now."""
+    """Lets Spark's cleaner remove shuffle files of plans that are done; their results are in files by now. What the driver
+    no longer needs goes as well."""
     gc.collect()
+    release_memory()
     spark.sparkContext._jvm.System.gc()
 
 
