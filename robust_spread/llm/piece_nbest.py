@@ -277,7 +277,8 @@ class Segmenter:
 
     def _bytes(self, words: Iterable[str]) -> int:
         """About what the words and their best paths take."""
-        return sum(ENTRY + (2 + self.pieces.width) * len(w) for w in words)
+        sizes = list(map(len, words))
+        return ENTRY * len(sizes) + (2 + self.pieces.width) * sum(sizes)
 
     def _learn(self, missing: set[str]) -> None:
         again = missing.intersection(self.young)
@@ -310,12 +311,12 @@ class Segmenter:
             for i, w in zip(missing, names, strict=True):
                 x = self.old.get(w)
                 got[i] = self.young[w] if x is None else x
-        gaps = np.array([x[1] for x in got])
-        scores = np.array([x[0] for x in got])
+        score, gap, ids = zip(*got, strict=True) if got else ((), (), ())
+        scores, gaps, joined = np.array(score), np.array(gap), b"".join(ids)
+        edge = np.concatenate(([0], np.cumsum(np.fromiter(map(len, ids), np.int64, len(ids)))))
         out, at = [], 0
         for p in parts:
             end = at + len(p)
-            best = [x[2] for x in got[at:end]]
             g = gaps[at:end]
             near = np.argpartition(g, n - 2)[: n - 1] if len(g) > n - 1 > 0 else np.arange(len(g))
             # (loss, choice per word): merged word by word, n kept
@@ -326,15 +327,13 @@ class Segmenter:
                 options = self._list(p[i], n)
                 grown = [(loss + options[0][0] - s, (*c, (i, ids)) if j else c) for loss, c in kept for j, (s, ids) in enumerate(options)]
                 kept = heapq.nsmallest(n, grown, key=lambda x: x[0])
-            total, paths, data = float(scores[at:end].sum()), [], b"".join(best)
-            size = np.fromiter(map(len, best), np.int64, len(best))
-            begin = np.cumsum(size) - size
+            total, paths, low, high = float(scores[at:end].sum()), [], int(edge[at]), int(edge[end])
             for loss, choice in kept:
-                parts, done = [], 0
+                spliced, done = [], low
                 for i, x in sorted(choice):
-                    parts += [data[done : begin[i]], x]
-                    done = begin[i] + size[i]
-                paths.append((total - loss, b"".join([*parts, data[done:]])))
+                    spliced += [joined[done : edge[at + i]], x]
+                    done = edge[at + i + 1]
+                paths.append((total - loss, b"".join([*spliced, joined[done:high]])))
             out.append(paths)
             at = end
         return out
