@@ -182,9 +182,9 @@ def _stable(text: str, left: tuple, right: tuple, low: int, high: int) -> tuple[
     return best and best[1:]
 
 
-def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
-    """Ids of text, the same as those of one encoding of all of it."""
-    if len(text) <= chunk or not known_kind(tk):
+def encode_huge(tk, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, known: bool | None = None) -> list[int]:
+    """Ids of text, the same as those of one encoding of all of it. known tells what known_kind(tk) does, which reads the file."""
+    if len(text) <= chunk or not (known_kind(tk) if known is None else known):
         return tk.encode(text, add_special_tokens=False).ids
     done: list[int] = []
     held, held_low, high = _placed(tk, text, 0, chunk), 0, chunk
@@ -217,7 +217,7 @@ def count_batches(batches: Iterable[pa.RecordBatch], name: str, chunk: int, over
             n[i] = len(ids) // 4
         for i, x in enumerate(texts):
             if len(x) > chunk:
-                n[i] = len(encode_huge(tk, x, chunk, overlap))
+                n[i] = len(encode_huge(tk, x, chunk, overlap, encode.known))
         sizes = [len(x.encode()) for x in texts]
         yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(n, pa.int64()), pa.array([x > limit for x in n])], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
