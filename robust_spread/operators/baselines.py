@@ -23,35 +23,38 @@ def _join(a: DataFrame, b: DataFrame, by: list[str]) -> DataFrame:
 
 
 def dd_mad(df: DataFrame, col: str, alpha: float, by: Sequence[str] = (), max_buckets: int | None = None) -> DataFrame:
-    """n, median, mad: the quantile sketch's median, then that of deviations from it. The error of mad has no bound."""
+    """n, median, mad, buckets (of the larger sketch): the quantile sketch's median, then that of deviations from it, in two
+    passes. The error of mad has no bound."""
     rows = normalise(df, col, by)
 
     def median(r: DataFrame, name: str) -> DataFrame:
         s = bucket_counts(r, ln_gamma_of(alpha))
         s = collapse(s, max_buckets) if max_buckets else s
-        return sketch_quantiles(s, [0.5], alpha).select(*keys(r), F.col("value").alias(name))
+        size = s.groupBy(*keys(r)).agg(F.sum("cnt").alias("n"), F.count(F.lit(1)).alias(f"{name}_buckets"))
+        return _join(size, sketch_quantiles(s, [0.5], alpha).select(*keys(r), F.col("value").alias(name)), keys(r))
 
     medians = median(rows, "median")
-    mads = median(_deviations(rows, medians), "mad")
-    counts = rows.groupBy(*keys(rows)).agg(F.count("v").alias("n"))
-    return named(_join(_join(counts, medians, keys(rows)), mads, keys(rows)), by)
+    mads = median(_deviations(rows, medians.drop("n", "median_buckets")), "mad").drop("n")
+    both = _join(medians, mads, keys(rows)).withColumn("buckets", F.greatest("median_buckets", "mad_buckets"))
+    return named(both.drop("median_buckets", "mad_buckets"), by)
 
 
-def gk_mad(df: DataFrame, col: str, rank_eps: float, by: Sequence[str] = (), engine: str = "percentile_approx") -> DataFrame:
+def gk_mad(df: DataFrame, col: str, rank_eps: float, by: Sequence[str] = (), engine: str = "percentile_approx", count: bool = True) -> DataFrame:
     """n, median, mad by a rank-error summary applied twice; rank_eps bounds ranks, not mad.
 
     'approx_quantile' is for a whole column, 'percentile_approx' for groups too, 'summary' our own summary, whose bytes
-    and entries it also returns.
+    and entries it also returns. 'approx_quantile' does not tell n, which takes a pass of its own: without count it is null.
     """
     rows = normalise(df, col, by)
     spark = df.sparkSession
     if engine == "approx_quantile":
         if by:
             raise ValueError("approx_quantile has no groups")
-        n = rows.count()
-        if not n:
+        n = rows.count() if count else None
+        found = rows.approxQuantile("v", [0.5], rank_eps)
+        if not found:
             return spark.createDataFrame([], "n long, median double, mad double")
-        m = rows.approxQuantile("v", [0.5], rank_eps)[0]
+        m = found[0]
         d = rows.select(F.abs(F.col("v") - F.lit(m)).alias("v")).approxQuantile("v", [0.5], rank_eps)[0]
         return spark.createDataFrame([(n, m, d)], "n long, median double, mad double")
     if engine == "summary":

@@ -42,13 +42,11 @@ def exact_bytes(n: int) -> int:
     return 8 * n
 
 
-def ratio_table(exact_s: float, exact_b: int, s: float, b: int) -> dict[str, float]:
-    return {"speed_up": exact_s / s, "memory_ratio": exact_b / b}
-
+def rank_error(below: Column, upto: Column, n: Column, share: float = 0.5) -> Column:
+    """How far, as a share of n, the ranks of a value lie from share of n: below values are less than it, upto no greater."""
+    need = F.greatest(F.ceil(share * n), F.lit(1))
+    return F.greatest(F.lit(0), below + 1 - need, need - upto) / n
 
-def plan_operators(df: DataFrame) -> dict[str, int]:
-    """How often operators come in the physical plan as first planned: scans, exchanges, Python, windows."""
-    import re
 
-    text = df._jdf.queryExecution().sparkPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
-    return {k: len(re.findall(k, text)) for k in ("FileScan", "Exchange hashpartitioning", "Python", "Window", "BroadcastExchange")}
+def ratio_table(exact_s: float, exact_b: int, s: float, b: int) -> dict[str, float]:
+    return {"speed_up": round(exact_s / s, 2), "memory_ratio": round(exact_b / b, 1)}

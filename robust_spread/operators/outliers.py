@@ -11,16 +11,15 @@ from ..functions.columns import ln_gamma_of
 from ..sources.tables import as_double
 from .baselines import sd_statistics
 from .exact import exact_mad
-from .scan import mad_one_scan, median_bucket, named
-from .sketch import build_sketch
+from .scan import mad_one_scan
 from .two_scan import mad_two_scan
 
 SPREADS = ("sd", "exact", "one_scan", "two_scan")
 
 
 def centre_and_spread(df: DataFrame, col: str, spread: str = "two_scan", by: Sequence[str] = (), eps: float = 0.01) -> DataFrame:
-    """Per group: center, spread. sd is (mean, sample deviation); exact uses the exact median; the others the median's
-    bucket, whose value is within eps of it."""
+    """Per group: center, spread. sd is (mean, sample deviation); exact uses the exact median; the others the middle of the
+    median's bucket, which the scans have found, on the grid of the last one: within eps of the median at least."""
     if spread == "sd":
         s = sd_statistics(df, col, by)
         return s.select(*by, F.col("mean").alias("center"), F.col("sd").alias("spread"))
@@ -28,14 +27,13 @@ def centre_and_spread(df: DataFrame, col: str, spread: str = "two_scan", by: Seq
         return exact_mad(df, col, by).select(*by, F.col("median").alias("center"), F.col("mad").alias("spread"))
     if spread not in SPREADS:
         raise ValueError(f"spread is one of {SPREADS}")
-    found = (mad_one_scan if spread == "one_scan" else mad_two_scan)(df, col, eps, by)
-    sketch = build_sketch(df, col, eps, by)
-    p = named(median_bucket(sketch, eps), by)
-    g = F.exp(ln_gamma_of(eps))
-    center = F.when(F.col("p_sgn") == 0, F.lit(0.0)).otherwise(F.col("p_sgn") * 2 * F.exp(F.col("p_idx") * ln_gamma_of(eps)) / (g + 1))
-    p = p.select(*by, center.alias("center"))
-    f = found.select(*by, F.col("mad").alias("spread"))
-    return p.crossJoin(f) if not by else p.alias("p").join(f.alias("f"), F.expr(" AND ".join(f"p.{k} <=> f.{k}" for k in by))).select("p.*", "f.spread")
+    if spread == "one_scan":
+        found = mad_one_scan(df, col, eps, by).withColumn("ln_g", ln_gamma_of(eps))
+    else:
+        found = mad_two_scan(df, col, eps, by)
+        found = found.withColumn("ln_g", F.when(F.col("scans") == 2, ln_gamma_of(F.col("alpha2"))).otherwise(ln_gamma_of(eps)))
+    center = F.when(F.col("p_sgn") == 0, F.lit(0.0)).otherwise(F.col("p_sgn") * 2 * F.exp(F.col("p_idx") * F.col("ln_g")) / (F.exp("ln_g") + 1))
+    return found.select(*by, center.alias("center"), F.col("mad").alias("spread"))
 
 
 def with_stats(df: DataFrame, stats: DataFrame, by: Sequence[str] = ()) -> DataFrame:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.kernel import ln_gamma
+from ..functions.kernel import alpha_of, ln_gamma
 from ..functions.sqlapi import register_sql
 from ..operators import baselines, control_chart, exact, measures, outliers, scan, sketch, tune, two_scan, windows
 from ..sources import tables as tb
@@ -213,18 +213,20 @@ def q_prune_effect(spark, d):
     return out
 
 
-@query("q_two_scan_aligned", f"WITH {S.exact_ctes(rows_of('price'), [], 'e')} SELECT n, true AS within FROM e")
+@query("q_two_scan_aligned", f"WITH {S.two_scan_ctes(rows_of('price'), [], 0.01, 'x')} SELECT n, round(mad, 4) AS mad, round(bound, 6) AS bound, branch FROM x")
 def q_two_scan_aligned(spark, d):
     found = two_scan.mad_two_scan(load(spark, d, "lineitem"), "l_extendedprice", 0.01, prune_mode="aligned")
-    e = exact.exact_mad(load(spark, d, "lineitem"), "l_extendedprice").select(F.col("mad").alias("e"))
-    return found.crossJoin(e).select("n", ((F.abs(F.col("mad") - F.col("e")) <= F.col("bound") * F.col("e")) & (F.col("bound") <= 0.01)).alias("within"))
+    return found.select("n", r("mad"), r("bound", 6), "branch")
 
 
-@query("q_two_scan_speculative", f"WITH {S.exact_ctes(rows_of('value'), [], 'e')} SELECT n, true AS within, 1 AS scans FROM e")
+_FINE = alpha_of(ln_gamma(0.01) / 8)
+
+
+@query("q_two_scan_speculative", f"WITH {S.one_scan_ctes(rows_of('value'), [], _FINE, 'x')} SELECT n, round(mad, 4) AS mad, round(bound, 6) AS bound, 1 AS scans FROM x")
 def q_two_scan_speculative(spark, d):
+    """A first scan on a grid eight times as fine, which spares the second here."""
     found = two_scan.mad_two_scan(load(spark, d, "events"), "value", 0.01, speculative=8)
-    e = exact.exact_mad(load(spark, d, "events"), "value").select(F.col("mad").alias("e"))
-    return found.crossJoin(e).select("n", ((F.abs(F.col("mad") - F.col("e")) <= F.col("bound") * F.col("e")) & (F.col("bound") <= 0.01)).alias("within"), "scans")
+    return found.select("n", r("mad"), r("bound", 6), "scans")
 
 
 _CN = "customer JOIN nation ON c_nationkey = n_nationkey"
@@ -252,16 +254,30 @@ def q_dd_mad(spark, d):
     return baselines.dd_mad(load(spark, d, "lineitem"), "l_extendedprice", 0.01, ["l_returnflag"]).select("l_returnflag", "n", r("median"), r("mad"))
 
 
+RANKS_SQL = "SELECT count(l_extendedprice) AS n, true AS median_within, true AS mad_within FROM lineitem"
+
+
+def ranks_within(rows: DataFrame, found: DataFrame, most: float) -> DataFrame:
+    """n and whether the ranks of median and mad (one row of found) lie within most of the middle, as shares of n."""
+    at = rows.select("v").crossJoin(F.broadcast(found.select(F.col("median").alias("m"), F.col("mad").alias("a"))))
+    counts = [F.count_if(F.expr(c)).alias(x) for x, c in (("mb", "v < m"), ("mu", "v <= m"), ("ab", "abs(v - m) < a"), ("au", "abs(v - m) <= a"))]
+    each = at.agg(F.count("v").alias("n"), *counts)
+    within = lambda x: measures.rank_error(F.col(f"{x}b"), F.col(f"{x}u"), F.col("n")) <= most
+    return each.select("n", within("m").alias("median_within"), within("a").alias("mad_within"))
+
+
 for _engine in ("approx_quantile", "percentile_approx", "summary"):
 
-    @query(f"q_gk_mad_{_engine}")
+    @query(f"q_gk_mad_{_engine}", RANKS_SQL)
     def _gk(spark, d, engine=_engine):
-        return baselines.gk_mad(load(spark, d, "lineitem"), "l_extendedprice", 0.01, engine=engine)
+        """The ranks of both answers are within the guaranteed share of the middle."""
+        return ranks_within(column(spark, d, "price"), baselines.gk_mad(load(spark, d, "lineitem"), "l_extendedprice", 0.01, engine=engine), 0.01)
 
 
-@query("q_kll_mad")
+@query("q_kll_mad", RANKS_SQL)
 def q_kll_mad(spark, d):
-    return baselines.kll_mad(load(spark, d, "lineitem"), "l_extendedprice", by=["l_returnflag"])
+    """The same for the rank sketch, whose error at k = 200 is beyond .02 with a chance below one in a thousand."""
+    return ranks_within(column(spark, d, "price"), baselines.kll_mad(load(spark, d, "lineitem"), "l_extendedprice"), 0.02)
 
 
 @query("q_sd_baseline", "SELECT event_type, count(value) AS n, round(avg(value), 4) AS mean, round(stddev_samp(value), 4) AS sd, round(stddev_pop(value), 4) AS sd_pop FROM events GROUP BY ALL")
@@ -269,39 +285,6 @@ def q_sd_baseline(spark, d):
     return baselines.sd_statistics(load(spark, d, "events"), "value", ["event_type"]).select("event_type", "n", r("mean"), r("sd"), r("sd_pop"))
 
 
-def _method_sql(n: str) -> str:
-    e, rows = DERIVED_EPS[n], rows_of(n)
-    return f"""SELECT '{n}' AS data, method, round(mad, 6) AS mad, CASE WHEN em <> 0 THEN round(abs(mad - em) / em, 6) WHEN mad = 0 THEN 0.0 ELSE 'infinity'::DOUBLE END AS error FROM (
-WITH {S.two_scan_ctes(rows, [], e, 't')}, {S.exact_ctes(rows, [], 'e')}, {S.dd_ctes(rows, [], e, 'd')}
-SELECT 'exact' AS method, mad, mad AS em FROM e UNION ALL SELECT 'two_scan', t.mad, e.mad FROM t, e UNION ALL SELECT 'one_scan', scan1_mad, e.mad FROM t, e UNION ALL SELECT 'dd', d.mad, e.mad FROM d, e)"""
-
-
-def compare_methods(spark: SparkSession, d: str, name: str) -> DataFrame:
-    """data, method, mad, error of every method with exact arithmetic; rank-error summaries have a query of their own."""
-    df, e = written(column(spark, d, name), shared_folder(spark, "compare"), name), DERIVED_EPS[name]
-    ex = written(exact.exact_mad(df, "v").select("mad"), shared_folder(spark, "compare"), "exact")
-    found = {"exact": ex, "two_scan": two_scan.mad_two_scan(df, "v", e), "one_scan": scan.mad_one_scan(df, "v", e), "dd": baselines.dd_mad(df, "v", e)}
-    out = None
-    for m, f in found.items():
-        one = f.select(F.lit(name).alias("data"), F.lit(m).alias("method"), "mad")
-        out = one if out is None else out.unionByName(one)
-    return out.crossJoin(F.broadcast(ex.withColumnRenamed("mad", "em"))).select("data", "method", F.round("mad", 6).alias("mad"), F.round(measures.relative_error(F.col("mad"), F.col("em")), 6).alias("error"))
-
-
-@query("q_compare_methods", " UNION ALL ".join(f"SELECT * FROM ({_method_sql(n)})" for n in DERIVED))
-def q_compare_methods(spark, d):
-    out = None
-    for n in DERIVED:
-        one = compare_methods(spark, d, n)
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query("q_pivot_compare", f"SELECT data, max(error) FILTER (WHERE method = 'two_scan') AS two_scan, max(error) FILTER (WHERE method = 'one_scan') AS one_scan, max(error) FILTER (WHERE method = 'dd') AS dd FROM ({SQL['q_compare_methods']}) GROUP BY data")
-def q_pivot_compare(spark, d):
-    return q_compare_methods(spark, d).groupBy("data").pivot("method", ["two_scan", "one_scan", "dd"]).agg(F.max("error"))
-
-
 @query("q_guarantee", " UNION ALL ".join(f"SELECT '{n}' AS data, branch, round(mad, 4) AS mad, round(bound, 6) AS bound, round(em, 4) AS exact_mad, bound_holds FROM (WITH {S.two_scan_ctes(rows_of(n), [], COLUMNS[n][2], 't')}, {S.exact_ctes(rows_of(n), [], 'e')} SELECT t.*, e.mad AS em, CASE WHEN e.mad <> 0 THEN abs(t.mad - e.mad) / e.mad <= bound * (1 + 1e-9) ELSE t.mad = 0 END AS bound_holds FROM t, e)" for n in ("price", "value", "acctbal", "retailprice", "toxic", "quality")))
 def q_guarantee(spark, d):
     out = None
@@ -312,30 +295,6 @@ def q_guarantee(spark, d):
     return out
 
 
-_GRID = (0.05, 0.02, 0.01, 0.005, 0.003, 0.001)
-
-
-@query("q_vary_eps", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, n, round(mad, 4) AS mad, round(bound, 6) AS bound, branch, buckets FROM (WITH {S.one_scan_ctes(rows_of('retailprice'), [], e, 'x')}, {S.plan_ctes('x', [], e, 'p')} SELECT * FROM p)" for e in _GRID))
-def q_vary_eps(spark, d):
-    return tune.branches(load(spark, d, "part"), "p_retailprice", _GRID).select("eps", "n", r("mad"), r("bound", 6), "branch", "buckets")
-
-
-@query("q_choose_eps", "SELECT max(eps) FILTER (WHERE branch <> 'c') AS eps FROM (" + " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, branch FROM (WITH {S.one_scan_ctes(S.table_of('part', where='p_partkey % 10 = 0', v='p_retailprice'), [], e, 'x')}, {S.plan_ctes('x', [], e, 'p')} SELECT * FROM p)" for e in _GRID) + ")")
-def q_choose_eps(spark, d):
-    """Over all rows, without the operator's sampling. The SQL takes a tenth of the keys; the accuracy is the same."""
-    return tune.choose_eps(load(spark, d, "part"), "p_retailprice", _GRID, fraction=1)
-
-
-@query("q_scalability", " UNION ALL ".join(f"SELECT {k} AS slice, n, round(mad, 4) AS mad, round(bound, 6) AS bound, buckets FROM (WITH {S.two_scan_ctes(S.table_of('lineitem', where=f'l_linenumber <= {k}', v=DERIVED['pareto']), [], 0.01, 'x')} SELECT * FROM x)" for k in (1, 3, 7)))
-def q_scalability(spark, d):
-    out = None
-    for k in (1, 3, 7):
-        df = load(spark, d, "lineitem").filter(f"l_linenumber <= {k}").selectExpr(f"{DERIVED['pareto']} AS v")
-        one = two_scan.mad_two_scan(df, "v", 0.01).select(F.lit(k).alias("slice"), "n", r("mad"), r("bound", 6), "buckets")
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 # --- outliers and charts ---------------------------------------------------------------------------------------------
 _DIRTY = "SELECT *, event_id % 97 = 0 AS truth, CASE WHEN event_id % 97 = 0 THEN value + 1000 ELSE value END AS dirty FROM events"
 
@@ -363,8 +322,11 @@ def _stats_sql(spread: str) -> str:
         return "SELECT avg(dirty) AS center, stddev_samp(dirty) AS spread FROM dirt"
     if spread == "exact":
         return f"WITH {S.exact_ctes(rows, [], 'x')} SELECT median AS center, mad AS spread FROM x"
-    body = f"WITH {S.two_scan_ctes(rows, [], 0.01, 't')} SELECT CASE t1.p_sgn WHEN 0 THEN 0.0 ELSE t1.p_sgn * 2 * exp(t1.p_idx * t1.g) / (exp(t1.g) + 1) END AS center, {{}} AS spread FROM t1, t"
-    return body.format("t.mad" if spread == "two_scan" else "t1.mad")
+    middle = lambda t: f"CASE {t}.p_sgn WHEN 0 THEN 0.0 ELSE {t}.p_sgn * 2 * exp({t}.p_idx * {t}.g) / (exp({t}.g) + 1) END"
+    if spread == "one_scan":
+        return f"WITH {S.one_scan_ctes(rows, [], 0.01, 't')} SELECT {middle('t')} AS center, t.mad AS spread FROM t"
+    last = f"CASE t.branch WHEN 'b' THEN {middle('t2')} ELSE {middle('t1')} END"
+    return f"WITH {S.two_scan_ctes(rows, [], 0.01, 't')} SELECT {last} AS center, t.mad AS spread FROM t1 CROSS JOIN t LEFT JOIN t2 ON true"
 
 
 @query("q_outlier_f1", f"WITH dirt AS ({_DIRTY}) " + " UNION ALL ".join(f"SELECT '{s}' AS spread, {k} AS k, count(*) FILTER (WHERE truth AND out_) AS tp, count(*) FILTER (WHERE NOT truth AND out_) AS fp, count(*) FILTER (WHERE truth AND NOT out_) AS fn, round(2.0 * count(*) FILTER (WHERE truth AND out_) / (count(*) FILTER (WHERE truth) + count(*) FILTER (WHERE out_)), 6) AS f1 FROM (SELECT truth, abs(dirty - center) > {k} * spread AS out_ FROM dirt, ({_stats_sql(s)}))" for s in outliers.SPREADS for k in (3, 7)))
@@ -421,14 +383,22 @@ def chart_events(spark: SparkSession, d: str) -> DataFrame:
     return tb.events(spark, d).select(F.to_date("ts").alias("day"), F.date_trunc("hour", "ts").alias("hour"), F.when(F.col("ts") >= "2024-01-16", F.col("value") * 1.5).otherwise(F.col("value")).alias("v"))
 
 
+def _subgroup_sql(rows: str, stat: str) -> str:
+    """hour, n, stat of a relation (hour, v)."""
+    if stat == "sd":
+        return f"SELECT hour, count(v) AS n, stddev_samp(v) AS stat FROM {rows} GROUP BY hour"
+    source = S.table_of(rows, ["hour"])
+    ctes = {"exact": lambda: S.exact_ctes(source, ["hour"], "x"), "one_scan": lambda: S.one_scan_ctes(source, ["hour"], 0.01, "x"), "two_scan": lambda: S.two_scan_ctes(source, ["hour"], 0.01, "x")}
+    return f"WITH {ctes[stat]()} SELECT k0 AS hour, n, mad AS stat FROM x"
+
+
 def _limits_sql(stat: str) -> str:
-    per = "SELECT hour, stddev_samp(v) AS stat FROM h GROUP BY hour" if stat == "sd" else f"WITH {S.exact_ctes(S.table_of('h', ['hour']), ['hour'], 'x')} SELECT k0 AS hour, mad AS stat FROM x"
-    return f"SELECT avg(stat) AS cl, greatest(0, avg(stat) - 3 * stddev_samp(stat)) AS lcl, avg(stat) + 3 * stddev_samp(stat) AS ucl FROM ({per})"
+    return f"SELECT avg(stat) AS cl, greatest(0, avg(stat) - 3 * stddev_samp(stat)) AS lcl, avg(stat) + 3 * stddev_samp(stat) AS ucl FROM ({_subgroup_sql('h', stat)})"
 
 
 def _chart_sql(stat: str) -> str:
-    per = "SELECT hour, count(v) AS n, stddev_samp(v) AS stat FROM w GROUP BY hour" if stat == "sd" else f"WITH {S.exact_ctes(S.table_of('w', ['hour']), ['hour'], 'x')} SELECT k0 AS hour, n, mad AS stat FROM x"
-    return f"WITH c AS ({_CHART}), h AS (SELECT * FROM c WHERE day < TIMESTAMP '2024-01-16'), w AS (SELECT * FROM c WHERE day >= TIMESTAMP '2024-01-16'), l AS ({_limits_sql(stat)}), s AS ({per}) SELECT hour, n, stat, cl, lcl, ucl, coalesce(stat < lcl OR stat > ucl, false) AS alarm FROM s, l"
+    days = "h AS (SELECT * FROM c WHERE day < TIMESTAMP '2024-01-16'), w AS (SELECT * FROM c WHERE day >= TIMESTAMP '2024-01-16')"
+    return f"WITH c AS ({_CHART}), {days}, l AS ({_limits_sql(stat)}), s AS ({_subgroup_sql('w', stat)}) SELECT hour, n, stat, cl, lcl, ucl, coalesce(stat < lcl OR stat > ucl, false) AS alarm FROM s, l"
 
 
 @query("q_control_limits", f"WITH c AS ({_CHART}), h AS (SELECT * FROM c WHERE day < TIMESTAMP '2024-01-16') " + " UNION ALL ".join(f"SELECT '{s}' AS stat, round(cl, 4) AS cl, round(lcl, 4) AS lcl, round(ucl, 4) AS ucl FROM ({_limits_sql(s)})" for s in ("sd", "exact")))
@@ -460,12 +430,15 @@ def q_samples_to_alarm(spark, d):
     return out
 
 
-@query("q_chart_approx")
+@query("q_chart_approx", " UNION ALL ".join(f"SELECT '{s}' AS stat, count(*) AS subgroups, count(*) FILTER (WHERE alarm) AS alarms, round(max(ucl), 4) AS ucl, min(CASE WHEN alarm THEN k END) AS samples FROM (SELECT *, row_number() OVER (ORDER BY hour) AS k FROM ({_chart_sql(s)}))" for s in ("exact", "one_scan", "two_scan")))
 def q_chart_approx(spark, d):
-    """Alarms of the exact and the approximate charts."""
+    """Limits and alarms of the exact and the approximate charts."""
     out = None
     for s in ("exact", "one_scan", "two_scan"):
-        one = control_chart.samples_to_alarm(chart(spark, d, s), ["hour"]).select(F.lit(s).alias("stat"), "samples")
+        at = written(chart(spark, d, s), shared_folder(spark, "chart"), s)
+        first = control_chart.samples_to_alarm(at, ["hour"])
+        sums = at.agg(F.count(F.lit(1)).alias("subgroups"), F.count_if("alarm").alias("alarms"), F.round(F.max("ucl"), 4).alias("ucl"))
+        one = sums.crossJoin(first).select(F.lit(s).alias("stat"), "subgroups", "alarms", "ucl", F.col("samples").cast("long").alias("samples"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -651,19 +624,35 @@ def q_stream_tumbling(spark, d):
     return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n", r("mad"), r("bound", 6))
 
 
-@query("q_stream_sliding")
+_LAST = "(SELECT max(ts) - INTERVAL 1 HOUR FROM events)"  # the watermark when all has come
+_SLIDES = f"""SELECT s.start AS k0, e.value AS v FROM (SELECT DISTINCT CAST(ts AS DATE) - CAST(k AS INT) AS start FROM events, range(7) AS t(k)) s
+JOIN events e ON e.ts >= s.start AND e.ts < s.start + INTERVAL 7 DAY WHERE s.start + INTERVAL 7 DAY <= {_LAST}"""
+
+
+@query("q_stream_sliding", f"WITH {S.one_scan_ctes(_SLIDES, ['start'], 0.01, 'x')} SELECT strftime(k0, '%Y-%m-%d') AS start, n, round(mad, 4) AS mad, round(bound, 6) AS bound FROM x")
 def q_stream_sliding(spark, d):
-    return running.collected(running.windowed_mad(running.read_events(spark, d), "value", 0.01, length="7 days", slide="1 day"), shared_folder(spark, "stream"))
+    """Windows of seven days, one a day, that the watermark has closed."""
+    out = running.collected(running.windowed_mad(running.read_events(spark, d), "value", 0.01, length="7 days", slide="1 day"), shared_folder(spark, "stream"))
+    return out.select(F.date_format("start", "yyyy-MM-dd").alias("start"), "n", r("mad"), r("bound", 6))
+
+
+_GAPS = "CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts)) <= 1800 * 1000000 THEN 0 ELSE 1 END"
+_SESSIONS = f"SELECT user_id, ts, value, sum(new_) OVER (PARTITION BY user_id ORDER BY ts) AS session FROM (SELECT *, {_GAPS} AS new_ FROM events)"
+_CLOSED = f"SELECT user_id AS k0, session AS k1, value AS v FROM (SELECT *, max(ts) OVER (PARTITION BY user_id, session) AS last FROM ({_SESSIONS})) WHERE last + INTERVAL 30 MINUTE <= {_LAST}"
 
 
-@query("q_stream_sessions")
+@query("q_stream_sessions", f"WITH {S.one_scan_ctes(_CLOSED, ['user_id', 'session'], 0.01, 'x')} SELECT k0 AS user_id, count(*) AS sessions, sum(n) AS n, round(max(mad), 4) AS most FROM x GROUP BY k0")
 def q_stream_sessions(spark, d):
-    return running.collected(running.session_mad_stream(running.read_events(spark, d), "value", 0.01), shared_folder(spark, "stream"))
+    """Sessions that the watermark has closed, by user."""
+    out = running.collected(running.session_mad_stream(running.read_events(spark, d), "value", 0.01), shared_folder(spark, "stream"))
+    return out.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("n").alias("n"), F.round(F.max("mad"), 4).alias("most"))
 
 
-@query("q_stream_moved")
+@query("q_stream_moved", f"WITH {S.one_scan_ctes(S.table_of('events', ['event_type'], v='value'), ['event_type'], 0.01, 'x')} SELECT k0 AS event_type, n, round(mad, 4) AS mad, round(bound, 6) AS bound FROM x")
 def q_stream_moved(spark, d):
-    return running.collected(running.moved_mad(running.read_events(spark, d), "value", 0.01, "event_type", 0.01), shared_folder(spark, "stream"), "update")
+    """What a single batch of all events tells of each key."""
+    out = running.collected(running.moved_mad(running.read_events(spark, d), "value", 0.01, "event_type", 0.01), shared_folder(spark, "stream"), "update")
+    return out.select("event_type", "n", r("mad"), r("bound", 6))
 
 
 @query("q_stream_flags", f"WITH {_EXACT_EV} SELECT event_id, abs(value - median) > 3 * mad AS outlier FROM events, x")

@@ -8,6 +8,7 @@ import duckdb
 import pytest
 
 from robust_spread.plans import queries as plans
+from robust_spread.plans import studies  # noqa: F401
 
 SF = "/root/testdata/sf0.001"
 
