@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
+import corpus_pipeline  # at the top of the repository, and counted as part of this subpackage
+
 from . import exact_dedup, jaccard_join, latent_leaks, ngram_quality, piece_nbest, repeat_removal, secrets, token_counts, token_shards, warc
 
 
 def queries() -> dict:
-    import corpus_pipeline
-
     return {
         "pipeline": corpus_pipeline.run,
         "op1_warc_derivatives": warc.op1_warc_derivatives,
