@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import gzip
 from collections.abc import Iterable, Iterator
+from urllib.parse import quote, unquote
 
 import pyarrow as pa
 from pyspark import TaskContext
@@ -80,11 +81,25 @@ def derive(records: DataFrame) -> DataFrame:
     return r.select(F.inline(both))
 
 
-def head_of(row: dict) -> str:
-    lines = ["WARC/1.1", f"WARC-Type: {row['record_type']}", f"WARC-Record-ID: {row['record_id']}", f"WARC-Date: {row['date']}", f"WARC-Target-URI: {row['target_uri']}"]
-    lines += [f"WARC-Refers-To: {row['refers_to']}"] if row["refers_to"] else []
-    lines += [f"WARC-Payload-Digest: {row['payload_digest']}", f"WARC-Block-Digest: {row['block_digest']}", f"Content-Type: {row['content_type']}", f"X-Source-Number: {'' if row['doc'] is None else row['doc']}", f"Content-Length: {row['content_length']}"]
-    return "\r\n".join(lines) + "\r\n\r\n"
+#: Header, column. Those after the first four lines of a head; a header without a value is left out.
+HEADERS = (("WARC-Type", "record_type"), ("WARC-Record-ID", "record_id"), ("WARC-Date", "date"), ("WARC-Target-URI", "target_uri"), ("WARC-Refers-To", "refers_to"), ("WARC-Payload-Digest", "payload_digest"), ("WARC-Block-Digest", "block_digest"), ("Content-Type", "content_type"), ("X-Source-Number", "doc"))
+
+
+def head_of(row: dict, length: int) -> str:
+    """The head of a record. Values that would break a line are percent-encoded, and their headers listed in X-Encoded."""
+    lines, encoded = ["WARC/1.1"], []
+    for name, column in HEADERS:
+        value = row[column]
+        if value is None:
+            continue
+        value = str(value)
+        if any(c in value for c in "\r\n\0") or value != value.strip(" "):
+            encoded.append(name)
+            value = quote(value, safe="")
+        lines.append(f"{name}: {value}")
+    if encoded:
+        lines.append(f"X-Encoded: {' '.join(encoded)}")
+    return "\r\n".join([*lines, f"Content-Length: {length}"]) + "\r\n\r\n"
 
 
 def _write(batches: Iterable[pa.RecordBatch], folder: str) -> Iterator[pa.RecordBatch]:
@@ -96,18 +111,24 @@ def _write(batches: Iterable[pa.RecordBatch], folder: str) -> Iterator[pa.Record
     with files.open_output_stream(path, compression=None) as out:
         for batch in batches:
             for row in batch.to_pylist():
-                out.write(gzip.compress(head_of(row).encode() + row["block"].encode() + b"\r\n\r\n", 3))
+                block = (row["block"] or "").encode()
+                out.write(gzip.compress(head_of(row, len(block)).encode() + block + b"\r\n\r\n", 3))
                 n += 1
     if n:
         yield pa.RecordBatch.from_arrays([pa.array([uri]), pa.array([n])], ["path", "n_records"])
 
 
 def write_warc(records: DataFrame, folder: str) -> DataFrame:
-    """One .warc.gz per partition, a gzip member a record; one row per file: path, n_records. Only files named there count."""
+    """One .warc.gz per partition, a gzip member a record; one row per file: path, n_records. Only files named there count.
+
+    A null block is written as an empty one, other nulls are left out and read back as nulls.
+    """
     return written(records.mapInArrow(lambda b: _write(b, f"{folder}/files"), "path string, n_records long"), folder, "files_written")
 
 
 def _read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    names = [x.split()[0] for x in RECORD.split(", ")]
+    kinds = pa.schema([(x.split()[0], pa.int64() if x.split()[1] == "long" else pa.string()) for x in RECORD.split(", ")])
     for batch in batches:
         for uri in batch.column("path").to_pylist():
             files, path = filesystem(uri)
@@ -121,15 +142,20 @@ def _read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     block = f.read(int(head["Content-Length"])).decode()
                     f.read(4)
                     assert line.startswith(b"WARC/")
-                    rows.append({"record_id": head["WARC-Record-ID"], "record_type": head["WARC-Type"], "refers_to": head.get("WARC-Refers-To"), "target_uri": head["WARC-Target-URI"], "date": head["WARC-Date"], "content_type": head["Content-Type"], "payload_digest": head["WARC-Payload-Digest"], "block_digest": head["WARC-Block-Digest"], "content_length": int(head["Content-Length"]), "block": block, "doc": int(head["X-Source-Number"].strip() or -1)})
+                    for name in head.get("X-Encoded", "").split():
+                        head[name] = unquote(head[name])
+                    row = {column: head.get(name) for name, column in HEADERS}
+                    row |= {"doc": None if row["doc"] is None else int(row["doc"]), "content_length": int(head["Content-Length"]), "block": block}
+                    rows.append({c: row[c] for c in names})
                     if len(rows) == 1000:
-                        yield pa.RecordBatch.from_pylist(rows)
+                        yield pa.RecordBatch.from_pylist(rows, kinds)
                         rows = []
                 if rows:
-                    yield pa.RecordBatch.from_pylist(rows)
+                    yield pa.RecordBatch.from_pylist(rows, kinds)
 
 
 def read_warc(files: DataFrame) -> DataFrame:
+    """Records of files (path) that write_warc wrote."""
     return files.select("path").repartition(max(1, files.count()), "path").mapInArrow(_read, RECORD)
 
 

@@ -228,9 +228,10 @@ def test_warc_records_link_and_survive_a_round_trip(spark):
     files = warc.write_warc(records.repartition(2), shared_folder(spark, "t"))
     key = lambda r: (r["record_id"], r["block"])
     back = rows(warc.read_warc(files))
-    for r in back:
-        r["doc"] = None if r["doc"] == -1 else r["doc"]
     assert sorted(back, key=key) == sorted(got, key=key)
+    odd = records.limit(3).withColumns({"target_uri": F.lit(" http://a/\r\nWARC-Type: x%0A "), "block": F.lit(None).cast("string"), "refers_to": F.lit(None).cast("string")})
+    again = rows(warc.read_warc(warc.write_warc(odd.select(*records.columns), shared_folder(spark, "t"))))
+    assert [(r["target_uri"], r["block"], r["refers_to"], r["content_length"]) for r in again] == [(" http://a/\r\nWARC-Type: x%0A ", "", None, 0)] * 3
     assert rows(warc.derive(warc.responses(pages.filter("false")))) == []
     assert rows(warc.derive(warc.derive(warc.responses(pages)))) == []
     bare = warc.derive(warc.responses(pages).withColumn("block", F.lit("<p>x")))
