@@ -138,6 +138,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """deduplicate() on all documents."""
     return deduplicate(load(spark, sf_dir, "documents"))
 
 

@@ -408,4 +408,5 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def op4_piece_nbest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """segment() on all documents, with their whole texts: the N_BEST best paths of each."""
     return segment(load(spark, sf_dir, "documents"))

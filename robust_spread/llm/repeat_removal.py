@@ -349,4 +349,5 @@ def remove_repeats(docs: DataFrame, folder: str | None = None) -> DataFrame:
 
 
 def op2_repeat_removal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """remove_repeats() on all documents, with their whole texts."""
     return remove_repeats(load(spark, sf_dir, "documents"))

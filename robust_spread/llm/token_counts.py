@@ -231,4 +231,5 @@ def count_tokens(docs: DataFrame, name: str = "word_bpe_49k.json", chunk: int =
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """count_tokens() on all documents, with their whole texts, for the word-level file."""
     return count_tokens(load(spark, sf_dir, "documents"))

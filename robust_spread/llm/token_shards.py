@@ -205,4 +205,5 @@ def read_shards(shards: DataFrame) -> DataFrame:
 
 
 def op8_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents written to shards and what reading the files back gives; nulls and repeats as in write_shards()."""
     return read_shards(write_shards(load(spark, sf_dir, "documents"), shared_folder(spark, "token_shards")))

@@ -526,6 +526,27 @@ def test_merging_components(spark):
 
 
 # --- pipeline --------------------------------------------------------------------------------------------------------
+def test_pipeline_stages_on_odd_and_empty_tables(spark):
+    """Nulls in every column, empty and repeated rows, ties and columns with names that stages use inside."""
+    import corpus_pipeline
+
+    item = load(spark, SF, "benchmark").first().text
+    texts = [*HARD, item, item, None, "x" * 40_000, " ".join(["word"] * 3000)]
+    data = [(None if k % 7 == 3 else k // 2, t, [None, "en", "de"][k % 3], None, k, k, k, "k") for k, t in enumerate(texts)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, lang string, source string, row long, g long, _key long, cls string").repartition(3)
+    for name, stage in corpus_pipeline.STAGES:
+        assert rows(stage(spark, docs.filter("false"), SF)) == [], name
+        got = stage(spark, docs, SF)
+        if name == "segmentation":
+            assert got.count() == docs.count()
+            continue
+        assert got.columns == docs.columns
+        kept = {str(r) for r in got.collect()}
+        assert kept <= {str(r) for r in docs.collect()} and kept
+        if name == "decontamination":
+            assert not any(r.text == item for r in got.collect()) and got.filter("text IS NULL").count() == docs.filter("text IS NULL").count()
+
+
 def test_pipeline_stages_take_effect(spark):
     import corpus_pipeline
 
