@@ -22,7 +22,9 @@ STREAM_CONF = {
     "spark.sql.streaming.stateStore.providerClass": ROCKSDB,
     # Each store would otherwise reserve 4 MB of disk for its manifest, however little it holds.
     "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
-    # Memory of each store outside the heap; many stores share an executor.
+    # Memory outside the heap: many stores share an executor, and together they take so much.
+    "spark.sql.streaming.stateStore.rocksdb.boundedMemoryUsage": "true",
+    "spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB": "96",
     "spark.sql.streaming.stateStore.rocksdb.writeBufferSizeMB": "4",
     "spark.sql.streaming.stateStore.rocksdb.blockCacheSizeMB": "2",
 }

@@ -366,7 +366,10 @@ def fit(docs: DataFrame, labels: DataFrame, folder: str, quantile: float, column
 
 
 def _judged(scores: DataFrame, limits: dict, of_all: float | None) -> DataFrame:
-    by_lang = scores.sparkSession.createDataFrame(list(limits.items()), "lang string, own double")
+    # a row per language, as literals: rows that the driver sends would go through Python workers, which then stay
+    each = [F.struct(F.lit(k).cast("string").alias("lang"), F.lit(v).cast("double").alias("own")) for k, v in limits.items()]
+    none = F.array().cast("array<struct<lang:string,own:double>>")
+    by_lang = scores.sparkSession.range(1).select(F.inline(F.array(*each) if each else none))
     rows = scores.alias("s").join(F.broadcast(by_lang).alias("l"), F.expr("s.lang <=> l.lang"), "left")
     limit = F.coalesce("l.own", F.lit(of_all).cast("double"))
     kept = F.coalesce(F.col("perplexity") <= limit, F.lit(True))

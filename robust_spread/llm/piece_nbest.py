@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import claim_memory, load, no_cycle_search, release_memory, sliced
 from .shingles import mix
 
-SPACE, N_BEST, BATCH_BYTES = "▁", 4, 2 << 20
+SPACE, N_BEST, BATCH_BYTES = "▁", 4, 1 << 20
 WORDS = re.compile(f"{SPACE}*[^{SPACE}\n]+|{SPACE}+|\n").findall
 #: Words longer than this are searched one by one.
 LONG = 40
@@ -259,7 +259,7 @@ def pieces(name: str) -> Pieces:
 class Segmenter:
     """Segments texts with memories of words of so many bytes, about: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 44 << 20, most_old: int = 80 << 20, most_lists: int = 32 << 20):
+    def __init__(self, name: str, most_young: int = 32 << 20, most_old: int = 56 << 20, most_lists: int = 16 << 20):
         self.pieces, self.most_young, self.most_old, self.most_lists = pieces(name), most_young, most_old, most_lists
         self.young: dict = {}
         self.old: dict = {}
