@@ -239,6 +239,7 @@ def test_recall_of_the_cosine_search_against_all_windows(spark, monkeypatch):
 
     got = found()
     monkeypatch.setattr(latent_leaks, "COSINE", -2.0)
+    monkeypatch.setattr(latent_leaks, "SHARE", -1.0)
     want = found()
     print("recall", len(got & want), len(want), len(texts))
     assert len(want) > 0.6 * len(texts) and got <= want and len(got) >= 0.95 * len(want)
