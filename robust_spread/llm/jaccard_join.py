@@ -28,7 +28,9 @@ SHARE = 75
 BATCH_BYTES = 1 << 20
 #: Shingles counted before local counts are handed on; one in so many of those that came once is handed on, for as many;
 #: least estimate that counts as frequent.
-WINDOW, SINGLES, LEAST_FREQUENT = 4_000_000, 8, 24
+WINDOW, SINGLES, LEAST_FREQUENT = 2_000_000, 8, 24
+#: Rows of counts that are handed on at once: their other columns are null, but take room on the way.
+COUNT_ROWS = 1 << 13
 #: Bound on frequent shingles that tasks are sent: 16 bytes each.
 MOST_FREQUENT = 1 << 20
 #: Cost of verifying a candidate in rows of a prefix; candidates that a shingle not known to be frequent is thought to bring.
@@ -115,13 +117,17 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     task = TaskContext.get()
     rng = np.random.default_rng(task.partitionId() if task else 0)
 
-    def counts() -> pa.RecordBatch:
+    def counts() -> Iterator[pa.RecordBatch]:
         token, df = np.unique(np.concatenate(held), return_counts=True)
         chosen = mix(token ^ rng.integers(0, 1 << 63, dtype=np.uint64)) % np.uint64(SINGLES) == 0
         often = (df > 1) | chosen
         token, df = token[often], np.where(df[often] > 1, df[often], SINGLES)
-        none = pa.nulls(len(token), pa.int64())
-        return pa.RecordBatch.from_arrays([none, none, none, none, none.cast(pa.int32()), none.cast(pa.int32()), pa.array(_as_long(token)), pa.array(df.astype(np.int32)), *[none] * BITMAP], names)
+        held.clear()
+        for low in range(0, len(token), COUNT_ROWS):
+            t, d = token[low : low + COUNT_ROWS], df[low : low + COUNT_ROWS]
+            none = pa.nulls(len(t), pa.int64())
+            small = none.cast(pa.int32())
+            yield pa.RecordBatch.from_arrays([none, none, none, none, small, small, pa.array(_as_long(t)), pa.array(d.astype(np.int32)), *[none] * BITMAP], names)
 
     for batch, values, bounds, one, two in _sets(batches):
         n = np.diff(bounds)
@@ -133,10 +139,10 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 held.append(values[bounds[i] : bounds[i + 1]])
                 size += int(n[i])
         if size >= WINDOW:
-            yield counts()
+            yield from counts()
             held, size, seen = [], 0, set()
     if held:
-        yield counts()
+        yield from counts()
 
 
 class Order:
