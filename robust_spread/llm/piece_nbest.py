@@ -29,6 +29,8 @@ WORDS = re.compile(f"{SPACE}*[^{SPACE}\n]+|{SPACE}+|\n").findall
 #: Words longer than this are searched one by one.
 LONG = 40
 SCHEMA = "doc_id long, n_pieces long, score double, ids_crc32 long, nbest_scores array<double>, nbest_pieces array<long>, nbest_crc32 array<long>, round_trip boolean"
+#: Bytes of a worker's memories of words; of those of a stage, whose executors hold what other stages left.
+MEMORY, STAGE_MEMORY = 104 << 20, 40 << 20
 #: Bytes that a word or a list takes in a table beside its characters, and one path of a list.
 ENTRY, LIST_ENTRY = 320, 130
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -259,8 +261,8 @@ def pieces(name: str) -> Pieces:
 class Segmenter:
     """Segments texts with memories of words of so many bytes, about: those seen once are forgotten first."""
 
-    def __init__(self, name: str, most_young: int = 32 << 20, most_old: int = 56 << 20, most_lists: int = 16 << 20):
-        self.pieces, self.most_young, self.most_old, self.most_lists = pieces(name), most_young, most_old, most_lists
+    def __init__(self, name: str, most: int = MEMORY):
+        self.pieces, self.most_young, self.most_old, self.most_lists = pieces(name), most * 3 // 10, most * 11 // 20, most * 3 // 20
         self.young: dict = {}
         self.old: dict = {}
         self.lists: dict[tuple[str, int], list] = {}
@@ -340,8 +342,8 @@ class Segmenter:
 
 
 @lru_cache(maxsize=2)
-def segmenter(name: str) -> Segmenter:
-    return Segmenter(name)
+def segmenter(name: str, most: int = MEMORY) -> Segmenter:
+    return Segmenter(name, most)
 
 
 def _forget() -> None:
@@ -349,9 +351,9 @@ def _forget() -> None:
     pieces.cache_clear()
 
 
-def _digest(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa.RecordBatch]:
+def _digest(batches: Iterable[pa.RecordBatch], name: str, n: int, most: int) -> Iterator[pa.RecordBatch]:
     claim_memory("words", _forget)
-    seg = segmenter(name)
+    seg = segmenter(name, most)
     for batch in sliced(batches, "text", BATCH_BYTES):
         texts = [x or "" for x in batch.column("text").to_pylist()]
         paths = seg(texts, n)
@@ -365,14 +367,14 @@ def _digest(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa
     release_memory()
 
 
-def segment(docs: DataFrame, name: str = "piece_bpe_32k.model", n: int = N_BEST) -> DataFrame:
+def segment(docs: DataFrame, name: str = "piece_bpe_32k.model", n: int = N_BEST, most: int = MEMORY) -> DataFrame:
     """doc_id, n_pieces, score, ids_crc32 of the best path, the same of all n best, and whether decoding gives the text back.
 
     CRCs are of ids as little-endian 16-bit numbers. Null counts as empty, with one path of no pieces. A text holds fewer
     paths if its lattice does. A space mark in a text reads as a space, and so decodes to one. Of equal scores the order is
     fixed by the words. Rows that repeat an id are rows of their own; other columns are not read.
     """
-    return docs.select("doc_id", "text").mapInArrow(lambda b: _digest(b, name, n), SCHEMA)
+    return docs.select("doc_id", "text").mapInArrow(lambda b: _digest(b, name, n, most), SCHEMA)
 
 
 def _encode(batches: Iterable[pa.RecordBatch], name: str, n: int) -> Iterator[pa.RecordBatch]:
@@ -404,7 +406,7 @@ def decode(paths: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage, the last: what segment() returns, a row for each row of docs."""
-    return segment(docs)
+    return segment(docs, most=STAGE_MEMORY)
 
 
 def op4_piece_nbest(spark: SparkSession, sf_dir: str) -> DataFrame:
