@@ -54,7 +54,7 @@ def test_scans_of_several_accuracies_equal_single_ones(values):
     assert not got
 
 
-@pytest.mark.parametrize("name", ["q_scalability", "q_vary_eps"])
+@pytest.mark.parametrize("name", ["q_scalability", "q_vary_eps", "q_stream_against_batch"])
 def test_studies_keep_no_map_of_all_values(spark, monkeypatch, name):
     """An aggregate whose buffer has every distinct value of a group fills an executor at a gigabyte."""
     monkeypatch.setattr(exact, "_median", lambda *_: pytest.fail("a map of all distinct values"))
