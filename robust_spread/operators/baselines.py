@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.shared import shared_folder, written
 from ..sources.tables import normalise
 from .exact import _deviations
 from .scan import named
@@ -33,7 +34,7 @@ def dd_mad(df: DataFrame, col: str, alpha: float, by: Sequence[str] = (), max_bu
         size = s.groupBy(*keys(r)).agg(F.sum("cnt").alias("n"), F.count(F.lit(1)).alias(f"{name}_buckets"))
         return _join(size, sketch_quantiles(s, [0.5], alpha).select(*keys(r), F.col("value").alias(name)), keys(r))
 
-    medians = median(rows, "median")
+    medians = written(median(rows, "median"), shared_folder(df.sparkSession, "dd"), "medians")  # both passes need it
     mads = median(_deviations(rows, medians.drop("n", "median_buckets")), "mad").drop("n")
     both = _join(medians, mads, keys(rows)).withColumn("buckets", F.greatest("median_buckets", "mad_buckets"))
     return named(both.drop("median_buckets", "mad_buckets"), by)

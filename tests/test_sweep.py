@@ -1,13 +1,17 @@
 """Studies on many values: exact medians by narrowing, two scans of several accuracies at once, sets beyond any bucket limit."""
 
+import glob
+import os
 import random
 
+import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from robust_spread.functions import kernel as K
 from robust_spread.operators import exact, sweep, two_scan
 from robust_spread.plans import queries as plans
-from robust_spread.plans import studies  # noqa: F401
+from robust_spread.plans import studies
 from robust_spread.sources.tables import normalise
 
 SF = "/root/testdata/sf0.001"
@@ -54,8 +58,23 @@ def test_scans_of_several_accuracies_equal_single_ones(values):
     assert not got
 
 
-@pytest.mark.parametrize("name", ["q_scalability", "q_vary_eps", "q_stream_against_batch"])
+@pytest.mark.parametrize("name", ["q_scalability", "q_vary_eps", "q_stream_against_batch", "q_compare_methods"])
 def test_studies_keep_no_map_of_all_values(spark, monkeypatch, name):
     """An aggregate whose buffer has every distinct value of a group fills an executor at a gigabyte."""
     monkeypatch.setattr(exact, "_median", lambda *_: pytest.fail("a map of all distinct values"))
     plans.QUERIES[name](spark, SF)
+
+
+def test_comparison_has_no_limit_on_buckets(spark, tmp_path):
+    """A set that takes more buckets than SETS states gives what the SQL gives."""
+    for f in glob.glob(f"{SF}/*.parquet"):
+        if "customer" not in f:
+            os.symlink(f, tmp_path / os.path.basename(f))
+    wide = spark.range(3000).select(F.col("id").alias("c_custkey"), F.exp((F.col("id") - 1500) * 0.013 + 0.001).alias("c_acctbal"))
+    wide.coalesce(1).write.parquet(f"{tmp_path}/customer.parquet")
+    found = plans.QUERIES["q_compare_methods"](spark, str(tmp_path)).filter("data = 'acctbal'")
+    got = {tuple(r) for r in found.select("method", "buckets").collect()}
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW customer AS SELECT * FROM '{tmp_path}/customer.parquet/*.parquet'")
+    want = set(con.execute(f"SELECT method, buckets FROM ({studies._method_sql(0.01, ['acctbal'])})").fetchall())
+    assert got == want and max(b for _, b in got if b) > 1024
