@@ -65,14 +65,15 @@ def test_studies_keep_no_map_of_all_values(spark, monkeypatch, name):
     plans.QUERIES[name](spark, SF)
 
 
-def test_comparison_has_no_limit_on_buckets(spark, tmp_path):
+def test_comparison_has_no_limit_on_buckets(spark, tmp_path, monkeypatch):
     """A set that takes more buckets than SETS states gives what the SQL gives."""
     for f in glob.glob(f"{SF}/*.parquet"):
         if "customer" not in f:
             os.symlink(f, tmp_path / os.path.basename(f))
     wide = spark.range(3000).select(F.col("id").alias("c_custkey"), F.exp((F.col("id") - 1500) * 0.013 + 0.001).alias("c_acctbal"))
     wide.coalesce(1).write.parquet(f"{tmp_path}/customer.parquet")
-    found = plans.QUERIES["q_compare_methods"](spark, str(tmp_path)).filter("data = 'acctbal'")
+    monkeypatch.setattr(studies, "SETS", {"acctbal": studies.SETS["acctbal"]})
+    found = plans.QUERIES["q_compare_methods"](spark, str(tmp_path))
     got = {tuple(r) for r in found.select("method", "buckets").collect()}
     con = duckdb.connect()
     con.execute(f"CREATE VIEW customer AS SELECT * FROM '{tmp_path}/customer.parquet/*.parquet'")
