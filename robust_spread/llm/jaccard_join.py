@@ -413,6 +413,7 @@ class Join:
         for turn in range(ROUNDS + 1):
             pairs = self._candidates(groups, labels, tried, turn) if turn < ROUNDS else self._rest(groups, labels, tried, rows)
             pairs = written(pairs, self.folder, f"pairs{turn}")
+            drop_shuffle_files(self.spark)
             if pairs.isEmpty():
                 if turn == ROUNDS:
                     break
@@ -424,6 +425,7 @@ class Join:
                 sets = more if sets is None else sets.unionByName(more.join(sets.select("cls"), "cls", "left_anti"))
                 drop_shuffle_files(self.spark)
             links = self.links(pairs, sets, f"links{turn}")
+            drop_shuffle_files(self.spark)
             labels = merge_components(labels, links, self.folder, f"merge{turn}")
             tried = pairs if tried is None else tried.unionByName(pairs)
             drop_shuffle_files(self.spark)
@@ -466,6 +468,7 @@ class Join:
         placed = groups.filter("base").join(labels.select(F.col("node").alias("cls"), "comp"), "cls")
         mixed = placed.groupBy("g").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count(F.lit(1)).alias("d")).filter("low <> high").select("g", "d")
         placed = written(placed.join(mixed, "g").select("g", "cls", "n", "pos", "comp", "d"), self.folder, "mixed")
+        drop_shuffle_files(self.spark)
         apart = f"x.g = y.g AND x.cls < y.cls AND x.comp <> y.comp AND {_may_link('x.', 'y.')}"
         few = placed.filter(F.col("d") <= LARGE)
         pairs = few.alias("x").join(few.alias("y"), F.expr(apart)).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))
@@ -479,7 +482,9 @@ class Join:
         room = f"{SHARE + 100} * ({common}) >= greatest({least('x', 'y')}, {least('y', 'x')})"
         pairs = pairs.unionByName(many.alias("x").join(many.alias("y"), F.expr(f"{apart} AND {room}")).select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b"))).distinct()
         pairs = pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti")
-        return self._counted(written(pairs, self.folder, "rest"), groups)
+        pairs = written(pairs, self.folder, "rest")
+        drop_shuffle_files(self.spark)
+        return self._counted(pairs, groups)
 
 
 def near_duplicates(docs: DataFrame, folder: str | None = None) -> DataFrame:
