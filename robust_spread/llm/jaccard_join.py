@@ -20,7 +20,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import claim_memory, drop_shuffle_files, load, n_partitions, possibly, release_memory, shared_folder, sliced, string_buffers, text_or_empty, written
+from .common import claim_memory, drop_shuffle_files, load, n_partitions, possibly, release_memory, shared_folder, shrink_heaps, sliced, string_buffers, text_or_empty, written
 from .components import merge_components
 from .shingles import WORDS, mix, shingle_sets
 
@@ -352,7 +352,10 @@ def _text_hash() -> Column:
 
 
 class Join:
-    """The join of one table of texts: docs (doc_id, text). Equal input gives equal classes, so passes can be repeated."""
+    """The join of one table of texts: docs (doc_id, text). Equal input gives equal classes, so passes can be repeated.
+
+    Passes of Python begin on small heaps: what the joins before them have left there would stand beside Python's memory.
+    """
 
     def __init__(self, docs: DataFrame, folder: str | None = None):
         self.docs, self.spark = docs.select("doc_id", "text"), docs.sparkSession
@@ -360,6 +363,7 @@ class Join:
 
     def classes(self) -> DataFrame:
         """doc_id, cls (null without words), n per row; sets up the order of shingles."""
+        shrink_heaps(self.spark)
         scan = written(self.docs.withColumn("th", _text_hash()).mapInArrow(_scan, SCAN), self.folder, "scan")
         rows = scan.filter("token IS NULL").select("doc_id", "th", "cls", "check", "n", "prefix", *[f"b{i}" for i in range(BITMAP)])
         clash = [r.cls for r in rows.filter("n > 0").groupBy("cls").agg(F.min("check").alias("a"), F.max("check").alias("b")).filter("a <> b").select("cls").limit(MOST_CLASHES + 1).collect()]
@@ -380,6 +384,7 @@ class Join:
         base tells whether the first of them is in the class's prefix for l = 1, pos how many shingles of the class come
         before it. Two sets that link share such a shingle, so pairs are made at those alone and counted at all.
         """
+        shrink_heaps(self.spark)
         order, n_buckets = self.spark.sparkContext.broadcast(self.order), self.n_buckets
         made = self.docs.mapInArrow(lambda b: _prefixes(b, order.value, n_buckets), "bucket int, blob binary, g long, cls long, n int, l int, base boolean, pos int")
         parts = max(n_partitions(self.spark), n_buckets)
@@ -390,6 +395,7 @@ class Join:
 
     def sets(self, classes: DataFrame, rows: DataFrame, name: str) -> DataFrame:
         """cls, shingles of classes, and of a few others. Only texts whose hash may be that of a class's first text are read."""
+        shrink_heaps(self.spark)
         order = self.spark.sparkContext.broadcast(self.order)
         firsts = rows.join(classes, "cls", "left_semi").groupBy("cls").agg(F.min("th").alias("key"))
         texts = possibly(self.docs, _text_hash(), firsts)
@@ -398,6 +404,7 @@ class Join:
 
     def links(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
         """Those of pairs (a, b) that link."""
+        shrink_heaps(self.spark)
         side = lambda key, out: sets.select(F.col("cls").alias(key), F.col("shingles").alias(out))
         full = pairs.join(side("a", "x"), "a").join(side("b", "y"), "b")
         return written(full.select("a", "b", "x", "y").mapInArrow(_verify, "a long, b long"), self.folder, name)
